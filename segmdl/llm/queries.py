@@ -5,7 +5,7 @@ from __future__ import annotations
 from segmdl import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from . import op1_packing, op4_mixing, op5_media, op6_token_counts, op7_quality, op8_chat
+from . import op1_packing, op2_jaccard, op4_mixing, op5_media, op6_token_counts, op7_quality, op8_chat, op9_suffix_dedup
 from .common import table
 
 PATHS = (_tokenizer_assets.path("byte_bpe_50k.json"), _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
@@ -15,6 +15,10 @@ def op1_packing_query(spark: SparkSession, sf_dir: str) -> DataFrame:
     return op1_packing.pack_documents(table(spark, sf_dir, "documents"), PATHS)
 
 
+def op2_jaccard_query(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return op2_jaccard.jaccard_components(table(spark, sf_dir, "documents"))
+
+
 def op4_mixing_query(spark: SparkSession, sf_dir: str) -> DataFrame:
     return op4_mixing.mix_counts(table(spark, sf_dir, "documents"))
 
@@ -35,14 +39,20 @@ def op8_chat_query(spark: SparkSession, sf_dir: str) -> DataFrame:
     return op8_chat.rotate(table(spark, sf_dir, "conversations"))
 
 
+def op9_suffix_query(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return op9_suffix_dedup.suffix_dedup(table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict:
     return {
         "op1_best_fit_packing": op1_packing_query,
+        "op2_jaccard_join": op2_jaccard_query,
         "op4_mix_sources": op4_mixing_query,
         "op5_media_columns": op5_media_query,
         "op6_token_counts": op6_token_counts_query,
         "op7_quality_rules": op7_quality_query,
         "op8_chat_rotation": op8_chat_query,
+        "op9_suffix_dedup": op9_suffix_query,
     }
 
 
