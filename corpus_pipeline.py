@@ -1,4 +1,67 @@
-"""Placeholder order of the corpus pipeline."""
+"""From documents to packed training sequences, in five stages.
 
-STAGES: list = []
+Each stage takes (spark, docs, sf_dir) and works on all that its predecessor kept; all but the last return the columns of documents.
+"""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from segmdl.llm import op1_packing, op2_jaccard, op4_mixing, op9_suffix_dedup, op10_cotraining
+from segmdl.llm.common import Scratch, table
+from segmdl.llm.queries import PATHS
+
+
+def quality_classifier(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Without the documents that the co-trained classifier rejects."""
+    judged = op10_cotraining.cotrained_quality(docs, table(spark, sf_dir, "labels"))
+    rejected = judged.where("not kept").select(F.col("doc_id").alias("_id")).distinct()
+    return docs.join(rejected, docs["doc_id"] == rejected["_id"], "left_anti")
+
+
+def ngram_jaccard_join(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of each group of near copies the document with the smallest id."""
+    groups = op2_jaccard.jaccard_components(docs)
+    other = groups.where("doc_id <> component_id").select(F.col("doc_id").alias("_id")).distinct()
+    return docs.join(other, docs["doc_id"] == other["_id"], "left_anti")
+
+
+def suffix_array_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Without the bytes of long repeated strings; n_chars follows. A document without text left goes."""
+    cut = op9_suffix_dedup.without_repeats(docs)
+    columns = [F.when(F.col("text").isNotNull(), F.length("text")).otherwise(F.col(c)).cast("long").alias(c) if c == "n_chars" else F.col(c) for c in cut.columns]
+    return cut.select(*columns).where(F.col("text").isNull() | (F.col("text") != ""))
+
+
+def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Every document as often as the target mix of sources takes it."""
+    return op4_mixing.mixed_rows(docs)
+
+
+def best_fit_packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pieces of tokens with their places in sequences."""
+    return op1_packing.pack_documents(docs, PATHS)
+
+
+STAGES = [
+    ("quality classifier", quality_classifier),
+    ("n-gram Jaccard join", ngram_jaccard_join),
+    ("suffix-array dedup", suffix_array_dedup),
+    ("mixing sources", mix_sources),
+    ("best-fit packing", best_fit_packing),
+]
+
+#: The first stage is a trained model and the last a tokenizer: no SQL says that; tests hold the stages against plain versions.
 ORACLE_SQL = None
+
+
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All stages over documents; each stage's rows are a written table before the next reads them."""
+    scratch = Scratch(spark, "pipeline")
+    docs = table(spark, sf_dir, "documents")
+    for k, (_, stage) in enumerate(STAGES):
+        docs = stage(spark, docs, sf_dir)
+        if k < len(STAGES) - 1:
+            docs = scratch.save(docs, f"stage-{k}")
+    return docs

@@ -77,13 +77,27 @@ def thresholds(sized: DataFrame, targets: DataFrame, scratch: Scratch) -> DataFr
     return state.select("src", "times", (F.col("low") + F.when(nearer, 1).otherwise(0)).alias("limit"))
 
 
-def mix_counts(docs: DataFrame, weights: tuple = (5, 2, 1), cap: int = 3, seed: str = "mix") -> DataFrame:
-    """doc_id, size, source_size, target, taken of every row of docs (doc_id, text, source)."""
-    scratch = Scratch(docs.sparkSession, "mixing")
+def source_limits(docs: DataFrame, weights: tuple, cap: int, seed: str, scratch: Scratch) -> tuple[DataFrame, DataFrame]:
+    """doc_id, source, size, h of every row; and src, source_size, target, times, limit of every source."""
     rows = clean_columns(docs, "doc_id", "text", "source")
     sized = scratch.save(rows.select("doc_id", "source", word_count(F.col("text")).alias("size"), document_hash(F.col("doc_id"), seed).alias("h")), "sizes")
     targets = scratch.save(capped_targets(sized.groupBy("source").agg(F.sum("size").alias("source_size")), weights, cap), "targets")
     limits = thresholds(sized, targets, scratch)
-    per = targets.join(limits, targets["source"].eqNullSafe(limits["src"]), "left").select(F.col("source").alias("src"), "source_size", F.coalesce("target", F.lit(0.0)).alias("target"), F.coalesce("times", F.lit(0)).alias("times"), F.coalesce("limit", F.lit(0)).alias("limit"))
+    per = targets.join(limits, targets["source"].eqNullSafe(limits["src"]), "left").select(F.col("source").alias("src"), "source_size", F.coalesce("target", F.lit(0.0)).alias("target"), F.coalesce("times", F.lit(0)).cast("int").alias("times"), F.coalesce("limit", F.lit(0)).alias("limit"))
+    return sized, scratch.save(per, "limits")
+
+
+def mix_counts(docs: DataFrame, weights: tuple = (5, 2, 1), cap: int = 3, seed: str = "mix") -> DataFrame:
+    """doc_id, size, source_size, target, taken of every row of docs (doc_id, text, source)."""
+    sized, per = source_limits(docs, weights, cap, seed, Scratch(docs.sparkSession, "mixing"))
     taken = F.col("size") * (F.col("times") + F.when(F.col("h") < F.col("limit"), 1).otherwise(0))
     return sized.join(per, sized["source"].eqNullSafe(per["src"])).select("doc_id", "size", "source_size", "target", taken.cast("long").alias("taken"))
+
+
+def mixed_rows(docs: DataFrame, weights: tuple = (5, 2, 1), cap: int = 3, seed: str = "mix") -> DataFrame:
+    """docs with every row as often as the mix takes it; rows without words are not taken. Only the table of sources is joined."""
+    _, per = source_limits(docs, weights, cap, seed, Scratch(docs.sparkSession, "mixing"))
+    per = per.select("src", F.col("times").alias("_times"), F.col("limit").alias("_limit"))
+    times = F.when(word_count(docs["text"]) > 0, F.col("_times") + F.when(document_hash(docs["doc_id"], seed) < F.col("_limit"), 1).otherwise(0)).otherwise(0)
+    rows = docs.join(per, docs["source"].eqNullSafe(per["src"])).withColumn("_n", times).where("_n > 0")
+    return rows.select(*[docs[c] for c in docs.columns], F.explode(F.sequence(F.lit(1), F.col("_n"))).alias("_k")).drop("_k")

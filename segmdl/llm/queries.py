@@ -5,7 +5,7 @@ from __future__ import annotations
 from segmdl import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from . import op1_packing, op2_jaccard, op4_mixing, op5_media, op6_token_counts, op7_quality, op8_chat, op9_suffix_dedup
+from . import op1_packing, op2_jaccard, op3_html, op4_mixing, op5_media, op6_token_counts, op7_quality, op8_chat, op9_suffix_dedup, op10_cotraining
 from .common import table
 
 PATHS = (_tokenizer_assets.path("byte_bpe_50k.json"), _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
@@ -19,6 +19,10 @@ def op2_jaccard_query(spark: SparkSession, sf_dir: str) -> DataFrame:
     return op2_jaccard.jaccard_components(table(spark, sf_dir, "documents"))
 
 
+def op3_html_query(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return op3_html.main_texts(table(spark, sf_dir, "pages"))
+
+
 def op4_mixing_query(spark: SparkSession, sf_dir: str) -> DataFrame:
     return op4_mixing.mix_counts(table(spark, sf_dir, "documents"))
 
@@ -43,16 +47,22 @@ def op9_suffix_query(spark: SparkSession, sf_dir: str) -> DataFrame:
     return op9_suffix_dedup.suffix_dedup(table(spark, sf_dir, "documents"))
 
 
+def op10_cotraining_query(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return op10_cotraining.cotrained_quality(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def queries() -> dict:
     return {
         "op1_best_fit_packing": op1_packing_query,
         "op2_jaccard_join": op2_jaccard_query,
+        "op3_html_extraction": op3_html_query,
         "op4_mix_sources": op4_mixing_query,
         "op5_media_columns": op5_media_query,
         "op6_token_counts": op6_token_counts_query,
         "op7_quality_rules": op7_quality_query,
         "op8_chat_rotation": op8_chat_query,
         "op9_suffix_dedup": op9_suffix_query,
+        "op10_quality_classifier": op10_cotraining_query,
     }
 
 
