@@ -56,12 +56,12 @@ def compare(df, con, sql: str) -> str | None:
     return f"{sum(mine.values())} rows against {sum(theirs.values())}; only here {sum(a.values())}: {list(a)[:2]}; only in SQL {sum(b.values())}: {list(b)[:2]}"
 
 
-def session(cpus: int = 8):
+def session(cpus: int = int(os.environ.get("TEST_CPUS", "8"))):
     from pyspark.sql import SparkSession
 
     return (
         SparkSession.builder.master(f"local[{cpus}]").config("spark.sql.shuffle.partitions", "8").config("spark.ui.enabled", "false")
-        .config("spark.driver.memory", "8g").config("spark.sql.session.timeZone", "UTC").config("spark.ui.showConsoleProgress", "false").getOrCreate()
+        .config("spark.driver.memory", os.environ.get("TEST_MEMORY", "8g")).config("spark.sql.session.timeZone", "UTC").config("spark.ui.showConsoleProgress", "false").getOrCreate()
     )
 
 
