@@ -26,45 +26,76 @@ from pyspark.sql import functions as F
 from .common import Scratch, clean_columns, components, mix, shingle_set, word_hashes
 
 WIDTH, PERCENT = 5, 80
-#: Bounds the broadcast order: so many frequent shingles at most, 8 bytes each.
-MOST_FREQUENT = 1 << 19
+#: A shingle that more rows have is crowded and comes late in the order; which ones are is kept in 2**SLOT_BITS bits (16 MB).
+CROWD, SLOT_BITS, BUCKET_BITS = 8, 27, 12
 
 
 def _rows(docs: DataFrame) -> DataFrame:
     return clean_columns(docs, "doc_id", "text").select("doc_id", F.coalesce("text", F.lit("")).alias("text")).where("doc_id is not null")
 
 
-def frequent_shingles(docs: DataFrame, width: int, most: int, scratch: Scratch) -> np.ndarray:
-    """Shingles so frequent that at most `most` can be as frequent; only the order of shingles depends on them, no result.
+def frequent_shingles(docs: DataFrame, width: int, scratch: Scratch) -> np.ndarray:
+    """A bit table of fixed size: the slots (first SLOT_BITS bits of the hash) of shingles that more than CROWD rows have.
 
-    Tasks count what they hold and send what they hold several times."""
+    Only the order of shingles depends on it, the same for all documents, so neither its size nor shared slots touch the result.
+    Tasks send sorted blocks of 32-bit hashes by their first bits, four bytes a shingle and few rows."""
+    spark = docs.sparkSession
+    low_bits, parts = 32 - BUCKET_BITS, int(spark.conf.get("spark.sql.shuffle.partitions"))
 
-    def run(batches):
+    def blocks(batches):
         held: list[np.ndarray] = []
-        size = total = 0
+        size = 0
+
+        def sent():
+            v = np.sort(np.concatenate(held))
+            ends = np.searchsorted(v >> np.uint32(low_bits), np.arange((1 << BUCKET_BITS) + 1))
+            has = np.flatnonzero(np.diff(ends))
+            return pa.RecordBatch.from_arrays([pa.array(has.astype(np.int32)), pa.array([v[ends[k] : ends[k + 1]].tobytes() for k in has.tolist()], pa.binary())], ["bucket", "block"])
+
+        for text in texts_of(batches):
+            s = (shingle_set(word_hashes(text), width) >> np.uint64(32)).astype(np.uint32)
+            held.append(s)
+            size += len(s)
+            if size > 1 << 21:
+                yield sent()
+                held, size = [], 0
+        if held:
+            yield sent()
 
-        def counted():
-            keys, n = np.unique(np.concatenate(held), return_counts=True)
-            often = n >= 3
-            return pa.RecordBatch.from_arrays([pa.array(keys[often].view(np.int64)), pa.array(n[often].astype(np.int64))], ["key", "n"])
+    def crowded(batches):
+        last, held = None, []
+
+        def table():
+            v = np.sort(np.concatenate(held))
+            often = v[: len(v) - CROWD][v[CROWD:] == v[: len(v) - CROWD]] if len(v) > CROWD else v[:0]
+            bits = np.zeros(1 << (SLOT_BITS - BUCKET_BITS), np.uint8)
+            bits[(often >> np.uint32(32 - SLOT_BITS)) & np.uint32(len(bits) - 1)] = 1
+            return pa.RecordBatch.from_arrays([pa.array([last], pa.int32()), pa.array([np.packbits(bits).tobytes()], pa.binary())], ["bucket", "bits"])
 
         for batch in batches:
-            for text in batch.column(0).to_pylist():
-                s = shingle_set(word_hashes(text), width)
-                held.append(s)
-                size, total = size + len(s), total + len(s)
-                if size > 1 << 21:
-                    yield counted()
-                    held, size = [], 0
+            for bucket, block in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                if bucket != last:
+                    if held:
+                        yield table()
+                    last, held = bucket, []
+                held.append(np.frombuffer(block, np.uint32))
         if held:
-            yield counted()
-        yield pa.RecordBatch.from_arrays([pa.array([None], pa.int64()), pa.array([total], pa.int64())], ["key", "n"])
+            yield table()
 
-    counts = scratch.save(_rows(docs).select("text").mapInArrow(run, "key long, n long").groupBy("key").agg(F.sum("n").alias("n")), "frequent")
-    total = counts.where("key is null").agg(F.sum("n")).first()[0] or 0
-    least = max(24, total // most + 1)  # no more than `most` shingles can occur so often
-    keys = counts.where((F.col("key").isNotNull()) & (F.col("n") >= least)).select("key").toArrow()["key"].to_numpy()
-    return np.sort(keys.view(np.uint64))
+    sent = _rows(docs).select("text").mapInArrow(blocks, "bucket int, block binary")
+    got = sent.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(crowded, "bucket int, bits binary").toArrow()
+    out = np.zeros((1 << BUCKET_BITS, 1 << (SLOT_BITS - BUCKET_BITS - 3)), np.uint8)  # 16 MB, whatever the input
+    for bucket, bits in zip(got["bucket"].to_pylist(), got["bits"].to_pylist(), strict=True):
+        out[bucket] = np.frombuffer(bits, np.uint8)
+    return out.ravel()
+
+
+def texts_of(batches, column: int = 0, step: int = 200):
+    """The texts of Arrow batches, a few at a time as Python strings."""
+    for batch in batches:
+        c = batch.column(column)
+        for i in range(0, len(c), step):
+            yield from c.slice(i, step).to_pylist()
 
 
 def signatures(docs: DataFrame, frequent: np.ndarray, width: int, percent: int) -> DataFrame:
@@ -72,19 +103,16 @@ def signatures(docs: DataFrame, frequent: np.ndarray, width: int, percent: int)
     shared = docs.sparkSession.sparkContext.broadcast(frequent)
 
     def run(batches):
-        often = shared.value
-        for batch in batches:
+        table = shared.value
+        for batch in (b.slice(i, 500) for b in batches for i in range(0, b.num_rows, 500)):
             cols: list[list] = [[], [], [], [], []]
             for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 s = shingle_set(word_hashes(text), width)
                 n = len(s)
                 keep = n - -(-n * percent // 100) + 1 if n else 0
-                if len(often) and n:
-                    at = np.minimum(np.searchsorted(often, s), len(often) - 1)
-                    hot = often[at] == s
-                    order = np.concatenate((s[~hot], s[hot]))
-                else:
-                    order = s
+                slot = s >> np.uint64(64 - SLOT_BITS)
+                hot = (table[slot >> np.uint64(3)] >> (7 - (slot & np.uint64(7))).astype(np.uint8) & 1).astype(bool)
+                order = np.concatenate((s[~hot][:keep], s[hot]))
                 one = mix(s + np.uint64(0x1234567))
                 for col, value in zip(cols, (doc_id, n, int(one.sum(dtype=np.uint64).view(np.int64)) if n else 0, int(np.bitwise_xor.reduce(mix(one ^ np.uint64(0xABCDEF987))).view(np.int64)) if n else 0, order[:keep].view(np.int64)), strict=True):
                     col.append(value)
@@ -119,8 +147,12 @@ def sets_of(docs: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
     return _rows(docs).select("doc_id", "text", slot(F.col("doc_id")).alias("slot")).mapInArrow(run, "id long, items array<long>")
 
 
-def measured(pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    """pairs (a, b) with the size of their intersection and union; one set travels to the pair, the other meets it."""
+def measured(docs: DataFrame, pairs: DataFrame, scratch: Scratch, name: str, width: int) -> DataFrame:
+    """pairs (a, b) with the sizes of their intersection c and union u, from the texts of just those documents.
+
+    The set of b travels to the pair and meets that of a."""
+    pairs = scratch.save(pairs, f"pairs-{name}")
+    sets = scratch.save(sets_of(docs, pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct(), width), f"sets-{name}")
     one = sets.select(F.col("id").alias("b"), F.col("items").alias("y"))
     two = sets.select(F.col("id").alias("a"), F.col("items").alias("x"))
     both = pairs.join(one, "b").join(two, "a")
@@ -128,37 +160,55 @@ def measured(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     return common.select("a", "b", F.col("c").cast("long").alias("c"), (F.col("nx") + F.col("ny") - F.col("c")).cast("long").alias("u"))
 
 
-def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT, levels: int = 3) -> DataFrame:
+def least_shared(na, nb, percent: int):
+    """Prefix shingles that sets of these sizes share at least if they are within the distance.
+
+    The one whose prefix ends first in the order has all but `size - prefix` of the common shingles inside both prefixes."""
+    up = lambda x, y: F.floor((x + y - 1) / y)
+    common = up((na + nb) * percent, F.lit(100 + percent))
+    return F.greatest(F.lit(1), common - (up(F.greatest(na, nb) * percent, F.lit(100)) - 1))
+
+
+def plausible(pairs: DataFrame, keys: DataFrame, percent: int) -> DataFrame:
+    """Pairs (a, b, na, nb) that share as many prefix shingles as they must; keys: (id, ks), the shared prefix shingles of each document."""
+    one, two = keys.select(F.col("id").alias("a"), F.col("ks").alias("x")), keys.select(F.col("id").alias("b"), F.col("ks").alias("y"))
+    both = pairs.join(one, "a").join(two, "b")
+    return both.where(F.size(F.array_intersect("x", "y")) >= least_shared(F.col("na"), F.col("nb"), percent)).select("a", "b")
+
+
+def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT, levels: int = 2) -> DataFrame:
     """doc_id, n_shingles, component_id of every row of docs (doc_id, text)."""
     scratch = Scratch(docs.sparkSession, "jaccard")
     save = scratch.save
-    frequent = frequent_shingles(docs, width, MOST_FREQUENT, scratch)
+    frequent = frequent_shingles(docs, width, scratch)
     sigs = save(signatures(docs, frequent, width, percent), "signatures")
-    scratch.drop("frequent")
     nonempty = sigs.where("n > 0")
     reps = nonempty.groupBy("k1", "k2", "n").agg(F.min("doc_id").alias("rep"))
     member = save(nonempty.select("doc_id", "n", "k1", "k2").join(reps, ["k1", "k2", "n"]).select("doc_id", "n", "rep"), "members")
     only = member.select(F.col("rep").alias("doc_id")).distinct()
-    posted = nonempty.join(only, "doc_id", "left_semi").select(F.explode("keys").alias("key"), F.col("doc_id").alias("id"))
-    # Regions: prefix shingles of two documents at least.
+    posted = nonempty.join(only, "doc_id", "left_semi").select(F.posexplode("keys").alias("pos", "key"), F.col("doc_id").alias("id"), "n")
+    # Of two near sets the smaller one has the first common shingle within a shorter prefix still.
+    posted = posted.select("key", "id", (F.col("pos") <= F.col("n") - F.ceil(F.col("n") * (2 * percent) / (100 + percent))).alias("early"))
+    # Regions: prefix shingles of two documents at least, one of which has it early.
     shared = save(posted.withColumn("m", F.count("*").over(Window.partitionBy("key"))).where("m > 1"), "regions")
     central = shared.groupBy("id").agg(F.sum("m").alias("weight"))
     central = central.join(member.where("doc_id = rep").select(F.col("doc_id").alias("id"), "n").distinct(), "id")
-    shared = save(shared.join(central, "id").select("key", "id", "n", "weight"), "weighted")
+    shared = save(shared.join(central, "id").select("key", "id", "n", "weight", "early"), "weighted")
     scratch.drop("regions")
-    sets = save(sets_of(docs, shared.select("id").distinct(), width), "sets")
+    keys = save(shared.groupBy("id").agg(F.collect_list("key").alias("ks")), "keys")  # within a document's own prefix
     sizes_fit = (F.least("na", "nb") * 100 >= F.greatest("na", "nb") * percent)
     linked = F.col("c") * 100 >= F.col("u") * percent
     far = (100 - percent) / 100 + 1e-9
     links, comp = None, None
-    live = shared.select("key", "id", "n", "weight", F.col("id").alias("comp"), F.lit(None).cast("double").alias("d"), F.lit(None).cast("long").alias("p"))
+    of_key = Window.partitionBy("key")
+    live = shared.withColumn("any", F.max("early").over(of_key)).where("any").select("key", "id", "n", "weight", "early", F.col("id").alias("comp"), F.lit(None).cast("double").alias("d"), F.lit(None).cast("long").alias("p"))
     for level in range(levels):
         # The pivot: most central; from the second level on, of another component than the region's last pivot.
         best = live.where("p is null or comp <> p").groupBy("key").agg(F.max_by(F.struct("id", "n", "comp"), F.struct("weight", F.negative("id"))).alias("v"))
-        star = live.join(best, "key").select("key", "id", "n", "weight", "comp", F.col("d").alias("last_d"), F.col("v.id").alias("pivot"), F.col("v.n").alias("pn"), F.col("v.comp").alias("pc"))
+        star = live.join(best, "key").select("key", "id", "n", "weight", "early", "comp", F.col("d").alias("last_d"), F.col("v.id").alias("pivot"), F.col("v.n").alias("pn"), F.col("v.comp").alias("pc"))
         star = save(star, f"star-{level}")
-        tried = star.where("comp <> pc").select(F.col("pivot").alias("a"), F.col("id").alias("b"), F.col("pn").alias("na"), F.col("n").alias("nb")).where(sizes_fit).select("a", "b").distinct()
-        dist = save(measured(tried, sets), f"dist-{level}")
+        tried = star.where("comp <> pc").select(F.col("pivot").alias("a"), F.col("id").alias("b"), F.col("pn").alias("na"), F.col("n").alias("nb")).where(sizes_fit).distinct()
+        dist = save(measured(docs, plausible(tried, keys, percent), scratch, f"{level}", width), f"dist-{level}")
         new = dist.where(linked).select("a", "b")
         links = save(new if links is None else links.unionByName(new), f"links-{level}")
         comp = save(components(links, scratch, f"cc{level}"), f"comp-{level}")
@@ -166,20 +216,29 @@ def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCE
         now = now.join(comp.select(F.col("node").alias("pivot"), F.col("comp").alias("c2")), "pivot", "left").withColumn("pc", F.coalesce("c2", "pivot")).drop("c2")
         known = dist.select(F.col("a").alias("pivot"), F.col("b").alias("id"), (1 - F.col("c") / F.col("u")).alias("d"))
         now = now.join(known, ["pivot", "id"], "left")
-        parts = Window.partitionBy("key")
-        now = now.withColumn("many", F.min("comp").over(parts) < F.max("comp").over(parts)).where("many")
-        live = save(now.select("key", "id", "n", "weight", "comp", F.when(F.col("id") == F.col("pivot"), 0.0).otherwise(F.col("d")).alias("d"), F.col("pc").alias("p")), f"live-{level}")
-        if level:
-            scratch.drop(f"star-{level - 1}", f"live-{level - 1}")
+        now = now.withColumn("many", (F.min("comp").over(of_key) < F.max("comp").over(of_key)) & F.max("early").over(of_key)).where("many")
+        live = save(now.select("key", "id", "n", "weight", "early", "comp", F.when(F.col("id") == F.col("pivot"), 0.0).otherwise(F.col("d")).alias("d"), F.col("pc").alias("p")), f"live-{level}")
+        scratch.drop(f"sets-{level}", *([f"star-{level - 1}", f"live-{level - 1}"] if level else []))
         if live.isEmpty():
             break
     else:
-        a, b = live.alias("l"), live.alias("r")
+        sized = live.withColumn("m", F.count("*").over(of_key))
         near = F.col("l.d").isNull() | F.col("r.d").isNull() | (F.abs(F.col("l.d") - F.col("r.d")) <= far)
-        fits = F.least("l.n", "r.n") * 100 >= F.greatest("l.n", "r.n") * percent
-        rest = a.join(b, (F.col("l.key") == F.col("r.key")) & (F.col("l.comp") < F.col("r.comp")) & fits & near)
-        rest = rest.select(F.col("l.id").alias("a"), F.col("r.id").alias("b")).distinct()
-        new = measured(rest, sets).where(linked).select("a", "b")
+        # l is the larger set, r the smaller one; of equal sizes l has the smaller id.
+        fits = (F.col("r.n") * 100 >= F.col("l.n") * percent) & ((F.col("l.n") > F.col("r.n")) | ((F.col("l.n") == F.col("r.n")) & (F.col("l.id") < F.col("r.id"))))
+        meet = (F.col("l.key") == F.col("r.key")) & (F.col("l.comp") != F.col("r.comp")) & fits & near
+        pair = [F.col("l.id").alias("a"), F.col("r.id").alias("b"), F.col("l.n").alias("na"), F.col("r.n").alias("nb")]
+        few = sized.where(F.col("m") <= CROWD)
+        few = few.alias("l").join(few.where("early").alias("r"), meet).select(*pair).distinct()
+        # In crowded regions the pairs are sifted as they meet, and each is kept in its first common region only.
+        many = sized.where(F.col("m") > CROWD).join(keys, "id")
+        own = many.groupBy("id").agg(F.collect_list("key").alias("es_all"), F.collect_list(F.when(F.col("early"), F.col("key"))).alias("es"))
+        many = many.join(own, "id")
+        first = F.element_at(F.array_intersect("r.es", "l.es_all"), 1) == F.col("l.key")
+        sifted = (F.size(F.array_intersect("r.ks", "l.ks")) >= least_shared(F.col("l.n"), F.col("r.n"), percent)) & first
+        many = many.alias("l").join(many.where("early").alias("r"), meet & sifted).select("l.id", "r.id").toDF("a", "b")
+        rest = plausible(few, keys, percent).unionByName(many).distinct()
+        new = measured(docs, rest, scratch, "all", width).where(linked).select("a", "b")
         links = save(links.unionByName(new), "links-all")
         comp = save(components(links, scratch, "cc-all"), "comp-all")
     out = member.join(comp.select(F.col("node").alias("rep"), "comp"), "rep", "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("comp", "rep").alias("component_id"))
