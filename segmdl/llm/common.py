@@ -34,11 +34,18 @@ def shared_dir(spark: SparkSession) -> str:
     return cache["scratch"]
 
 
+def bounded_batches(spark: SparkSession) -> None:
+    """Arrow batches of at most so many rows and bytes (settings that a running session may change): texts can be long."""
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "1000")
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(16 << 20))
+
+
 class Scratch:
     """Parquet tables in the shared folder that cut lineage: executors may be lost at any time, the tables stay."""
 
     def __init__(self, spark: SparkSession, owner: str):
         self.spark = spark
+        bounded_batches(spark)
         self.root = f"{shared_dir(spark)}/segmdl-{owner}-{uuid.uuid4().hex}"
 
     def save(self, df: DataFrame, name: str) -> DataFrame:
@@ -135,10 +142,13 @@ def shingle_set(words: np.ndarray, width: int = 5) -> np.ndarray:
     if not n:
         return words
     span = min(n, width)
-    total = np.full(n - span + 1, span * 0x2545F4914F6CDD1D & (1 << 64) - 1, np.uint64)
-    for j in range(span):
-        total = total + mix(words[j : n - span + 1 + j] + np.uint64(_ROLES[j % 5])) * np.uint64(_ROLES[(j + 2) % 5])
-    return np.unique(mix(total))
+    total = words[: n - span + 1] * np.uint64(_ROLES[0])
+    for j in range(1, span):
+        total += words[j : n - span + 1 + j] * np.uint64(_ROLES[j % 5] + 2 * (j // 5))
+    total = np.sort(mix(total + np.uint64(span)))
+    new = np.ones(len(total), bool)
+    np.not_equal(total[1:], total[:-1], out=new[1:])
+    return total[new]
 
 
 # --- connected components ---------------------------------------------------------------------------------------
