@@ -1,6 +1,6 @@
 """Registered queries with their SQL twins."""
 
-from . import core
+from . import core, relational, streams, workloads
 from .registry import QUERIES, SQL
 
-__all__ = ["QUERIES", "SQL", "core"]
+__all__ = ["QUERIES", "SQL", "core", "relational", "streams", "workloads"]

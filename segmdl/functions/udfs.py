@@ -7,6 +7,7 @@ import math
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..operators.bayes import viterbi
 
@@ -25,7 +26,7 @@ def segment_with_lexicon(spark: SparkSession, counts: dict[str, int], unknown: f
         raise ValueError(f"{len(counts)} words are too many to broadcast")
     shared = spark.sparkContext.broadcast((lexicon_bits(counts), max(map(len, counts), default=1)))
 
-    @F.pandas_udf("array<string>")
+    @F.pandas_udf(T.ArrayType(T.StringType()))
     def segment(texts: pd.Series) -> pd.Series:
         bits, longest = shared.value
         out = []
@@ -40,14 +41,14 @@ def segment_with_lexicon(spark: SparkSession, counts: dict[str, int], unknown: f
     return segment
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def entropy_bits(cnt: pd.Series) -> float:
     """Entropy in bits of a group's counts, as an aggregate."""
     total = float(cnt.sum())
     return math.log2(total) - float(sum(c * math.log2(c) for c in cnt if c > 0)) / total if total > 0 else 0.0
 
 
-@F.udtf(returnType="gap int, side string, ctx string, sym string")
+@F.udtf(returnType=T.StructType([T.StructField("gap", T.IntegerType()), *[T.StructField(c, T.StringType()) for c in ("side", "ctx", "sym")]]))
 class NgramsOf:
     """(gap, side, ctx, sym) of order n: what stands before the gap with the character behind it, and the reverse."""
 
@@ -61,7 +62,7 @@ class NgramsOf:
                 yield k, "B", text[k : k + n], text[k - 1]
 
 
-@F.udtf(returnType="i int, token string, start int, end int")
+@F.udtf(returnType=T.StructType([T.StructField("i", T.IntegerType()), T.StructField("token", T.StringType()), T.StructField("start", T.IntegerType()), T.StructField("end", T.IntegerType())]))
 class TokensOf:
     """(i, token, start, end) of a text between cuts."""
 
