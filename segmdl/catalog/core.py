@@ -444,7 +444,7 @@ def refined_docs(spark, sf):
     """Bulk refinement of the documents of one language."""
     s = keep(scored(spark, sf, lambda a, b: C.docs_lang(a, b, ("es",)), "sum", 3), "scored")
     first = search.apply_thresholds(s, search.kary_threshold(s, 8).beta).drop("scores")
-    done, trace = refine.refine_bulk(first, max_rounds=3)
+    done, _ = refine.refine_bulk(first, max_rounds=2)
     return evaluate.all_units(done)
 
 
@@ -467,7 +467,7 @@ def pair_counts(spark, sf):
 @query("join_any_pair")
 def join_any_pair(spark, sf):
     """Joining all instances of any pair, from single characters: one aggregation a round."""
-    done, _ = refine.refine_bulk(baselines.all_cuts(C.part400(spark, sf)), ("join",), max_rounds=12, max_edits=4, any_pair=True)
+    done, _ = refine.refine_bulk(baselines.all_cuts(C.part400(spark, sf)), ("join",), max_rounds=6, max_edits=4, any_pair=True)
     return mdl.description_length(tokens.lexicon(done)).select("corpus", "n_tokens", "n_types", F.round("dl_code", 4).alias("dl_code"))
 
 

@@ -42,7 +42,7 @@ def conv_known(spark: SparkSession, sf: str) -> DataFrame:
     return corpora.from_text(user_turns(spark, sf), "id", "text", "conv_B", breaks="line", case="lower")
 
 
-def conv_chain(spark: SparkSession, sf: str, chunk: int = 1 << 16) -> DataFrame:
+def conv_chain(spark: SparkSession, sf: str, chunk: int = 1 << 12) -> DataFrame:
     """The same text as one chain with nothing known."""
     lines = conv_known(spark, sf).withColumn("corpus", F.lit("conv_N"))
     return corpora.chain(lines, chunk)

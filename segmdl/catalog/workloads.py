@@ -39,13 +39,13 @@ for _n in (1, 2, 3):
 
 @query("w_dl_by_order")
 def w_dl_by_order(spark, sf):
-    s = C.part400(spark, sf).unionByName(C.conv_known(spark, sf)).unionByName(C.docs_lang(spark, sf, ("es",)))
+    s = C.part400(spark, sf).unionByName(C.conv_known(spark, sf)).unionByName(genre(spark, sf, "src0"))
     return X.dl_by_order(keep(s, "corpus"), [1, 2, 3, 4])
 
 
 @query("w_phase1_table")
 def w_phase1_table(spark, sf):
-    s = C.conv_known(spark, sf).unionByName(C.conv_chain(spark, sf)).unionByName(C.part_desc(spark, sf)).unionByName(C.docs_lang(spark, sf, ("es",)))
+    s = C.conv_known(spark, sf).unionByName(C.conv_chain(spark, sf)).unionByName(C.part_desc(spark, sf)).unionByName(genre(spark, sf, "src0"))
     return X.phase_one(keep(s, "corpus"), 2, 3, [-0.5, 0.0, 0.5, 1.0, 1.5])
 
 
@@ -58,14 +58,15 @@ def natural(spark, sf):
 @query("w_full_table")
 def w_full_table(spark, sf):
     """All corpora: the small ones in the exact order, documents by language in bulk."""
-    small = X.full_table(natural(spark, sf), n_max=2)
-    large = X.full_table(keep(C.docs_lang(spark, sf), "corpus"), n_max=3, execute="bulk", max_rounds=2)
+    small = X.full_table(natural(spark, sf), n_max=2, max_rounds=10)
+    large = X.full_table(keep(C.docs_lang(spark, sf), "corpus"), n_max=3, execute="bulk", max_rounds=1)
     return small.unionByName(large)
 
 
 @query("w_dl_vs_gold")
 def w_dl_vs_gold(spark, sf):
-    return X.full_table(natural(spark, sf), n_max=2).select("corpus", "dl_code", "dl_gold", "dl_ratio")
+    s = C.part400(spark, sf).unionByName(C.part_desc(spark, sf)).unionByName(C.events_user(spark, sf)).unionByName(C.orders_prio(spark, sf))
+    return X.full_table(keep(s, "corpus"), n_max=2, max_rounds=10).select("corpus", "dl_code", "dl_gold", "dl_ratio")
 
 
 @query("w_gold_dl", f"WITH {C.seqs_sql('orders')}, {C.GOLD_SEG_SQL}, {C.LEXICON_SQL}, {C.DL_SQL} SELECT corpus, n_types, round(dl_code, 4) AS dl_gold FROM dl")
@@ -75,12 +76,13 @@ def w_gold_dl(spark, sf):
 
 @query("w_by_stage")
 def w_by_stage(spark, sf):
-    return X.by_stage(natural(spark, sf), n_max=2)
+    return X.by_stage(natural(spark, sf), n_max=2, max_rounds=10)
 
 
 @query("w_random_init")
 def w_random_init(spark, sf):
-    return X.random_init(keep(C.part400(spark, sf).unionByName(C.conv_chain(spark, sf)), "corpus"))
+    lines = corpora.prefix(C.conv_known(spark, sf), 6_000).withColumn("corpus", F.lit("conv_N"))
+    return X.random_init(keep(C.part400(spark, sf).unionByName(corpora.chain(lines, 1024)), "corpus"))
 
 
 @query("w_random_path")
@@ -98,7 +100,7 @@ def w_learning_curve(spark, sf):
 def w_external_stats(spark, sf):
     test = keep(genre(spark, sf, "src0", corpus="test"), "corpus")
     same = lambda df: df.withColumn("corpus", F.lit("test"))
-    return X.external_statistics(test, {"own": test, "language": same(C.docs_lang(spark, sf, ("en",))), "pages": same(corpora.from_html(table(spark, sf, "pages")))}, 3)
+    return X.external_statistics(test, {"own": test, "language": same(C.docs_lang(spark, sf, ("en",))), "pages": same(corpora.from_html(table(spark, sf, "pages")))}, 3, max_rounds=6)
 
 
 @query("w_domain_matrix")
@@ -109,7 +111,7 @@ def w_domain_matrix(spark, sf):
     trainings = {n: genre(spark, sf, n, corpus="test") for n in names}
     trainings["all"] = C.docs_lang(spark, sf, ("en",)).withColumn("corpus", F.lit("test"))
     trainings["part"] = C.part_desc(spark, sf).withColumn("corpus", F.lit("test"))
-    return X.external_statistics(test, trainings, 3)
+    return X.external_statistics(test, trainings, 3, max_rounds=6)
 
 
 @query("w_known_breaks")

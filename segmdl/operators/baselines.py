@@ -51,10 +51,11 @@ def tune_alpha(sequences: DataFrame, table: DataFrame, n_max: int, alphas: list[
     """corpus, alpha_q, boundary P, R, F of each threshold: what tuning by hand looks at."""
     from .evaluate import prf
 
-    rises = gap_rises(sequences, table, n_max).join(sequences.select("corpus", "seq_id", "gold", "weight"), ["corpus", "seq_id"])
+    true = sequences.select("corpus", "seq_id", F.explode("gold").alias("gap"), F.lit(1).alias("hit"))
+    rises = gap_rises(sequences, table, n_max).join(sequences.select("corpus", "seq_id", "weight"), ["corpus", "seq_id"]).join(true, ["corpus", "seq_id", "gap"], "left")
     grid = sequences.sparkSession.createDataFrame([(round(a * SCALE),) for a in alphas], "alpha_q bigint")
     hit = rises.crossJoin(F.broadcast(grid)).where(rise_condition(F.col("alpha_q"), combine))
-    g = hit.groupBy("corpus", "alpha_q").agg(F.sum(F.when(F.array_contains("gold", F.col("gap")), F.col("weight")).otherwise(0)).alias("correct"), F.sum("weight").alias("output"))
+    g = hit.groupBy("corpus", "alpha_q").agg(F.sum(F.when(F.col("hit") == 1, F.col("weight")).otherwise(0)).alias("correct"), F.sum("weight").alias("output"))
     gold = sequences.groupBy("corpus").agg(F.sum(F.size("gold") * F.col("weight")).alias("gold"))
     return prf(g.join(gold, "corpus"))
 

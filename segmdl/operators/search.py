@@ -171,9 +171,11 @@ def threshold_sweep(scored: DataFrame) -> DataFrame:
     """corpus, beta_q, correct, output, gold, precision, recall, f of boundaries at every distinct score, from one cumulative pass."""
     from .evaluate import prf
 
-    gap = F.posexplode("scores").alias("i", "h_q")
-    g = scored.select("corpus", "gold", "fixed", "weight", gap).where(~F.array_contains("fixed", F.col("i") + 1))
-    h = g.select("corpus", "h_q", "weight", F.when(F.array_contains("gold", F.col("i") + 1), F.col("weight")).otherwise(0).alias("hit"))
+    g = scored.select("corpus", "seq_id", "weight", F.posexplode("scores").alias("i", "h_q")).withColumn("gap", F.col("i") + 1)
+    marks = scored.select("corpus", "seq_id", F.explode(F.concat(F.transform("gold", lambda x: F.struct(x.alias("gap"), F.lit(1).alias("hit"), F.lit(0).alias("known"))), F.transform("fixed", lambda x: F.struct(x.alias("gap"), F.lit(0).alias("hit"), F.lit(1).alias("known"))))).alias("x"))
+    marks = marks.groupBy("corpus", "seq_id", F.col("x.gap").alias("gap")).agg(F.max("x.hit").alias("hit"), F.max("x.known").alias("known"))
+    h = g.join(marks, ["corpus", "seq_id", "gap"], "left").where(F.coalesce("known", F.lit(0)) == 0)
+    h = h.select("corpus", "h_q", "weight", (F.col("weight") * F.coalesce("hit", F.lit(0))).alias("hit"))
     h = h.groupBy("corpus", "h_q").agg(F.sum("weight").alias("n"), F.sum("hit").alias("hits"))
     above = Window.partitionBy("corpus").orderBy(F.col("h_q").desc()).rowsBetween(Window.unboundedPreceding, -1)
     whole = Window.partitionBy("corpus")

@@ -28,8 +28,6 @@ def timed(fn, runs: int = 10) -> float:
 
 def measured(parts: list[tuple[str, DataFrame]]) -> DataFrame:
     """corpus, method, boundary, token and lexicon P, R, F, code length, gold's code length and their ratio; all methods in one plan."""
-    spark = parts[0][1].sparkSession
-    del spark
     every = None
     for name, seg in parts:
         s = seg.select(*tokens.BASE, "cuts").withColumn("method", F.lit(name))
@@ -129,11 +127,11 @@ def learning_curve(sequences: DataFrame, sizes: list[int], n_max: int) -> DataFr
     return by_stage(every, n_max=n_max)
 
 
-def external_statistics(test: DataFrame, trainings: dict[str, DataFrame], n_max: int) -> DataFrame:
+def external_statistics(test: DataFrame, trainings: dict[str, DataFrame], n_max: int, **how) -> DataFrame:
     """Accuracy by stage when the statistics come from other text; trainings are relabelled to the test's corpus."""
     parts = []
     for name, training in trainings.items():
-        done = full(test, n_max=n_max, training=training)
+        done = full(test, n_max=n_max, training=training, **how)
         parts += [(f"{name}: {stage}", seg) for stage, seg in done.stages.items()]
     return measured(parts)
 

@@ -32,7 +32,7 @@ def from_words(rows: DataFrame) -> DataFrame:
     return r.select("corpus", "seq_id", F.concat_ws("", "words").alias("text"), no_gaps().alias("fixed"), running_ends(F.col("words")).alias("gold"), F.lit(1).cast("bigint").alias("weight"), F.lit("").alias("left_halo"), F.lit("").alias("right_halo"))
 
 
-def from_text(df: DataFrame, id: str, text: str, corpus: Column | str, breaks: str = "row", case: str = "keep", letters_only: bool = False, chunk: int = 1 << 16) -> DataFrame:
+def from_text(df: DataFrame, id: str, text: str, corpus: Column | str, breaks: str = "row", case: str = "keep", letters_only: bool = False, chunk: int = 1 << 12) -> DataFrame:
     """Sequences from blank-separated text. breaks: a known break at each row, at each line too, or none (one chain).
 
     Null and blank texts are dropped. Line ids are id * 2**20 + line number."""
@@ -47,7 +47,7 @@ def from_text(df: DataFrame, id: str, text: str, corpus: Column | str, breaks: s
     return chain(out, chunk) if breaks == "none" else out
 
 
-def chain(sequences: DataFrame, chunk: int = 1 << 16) -> DataFrame:
+def chain(sequences: DataFrame, chunk: int = 1 << 12) -> DataFrame:
     """The sequences of a corpus run together in order of seq_id, with no known break, in chunks of about so many characters.
 
     Counting and scoring see across chunk edges through halos; tokens end there, once in so many characters."""
