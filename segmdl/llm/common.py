@@ -40,6 +40,25 @@ def bounded_batches(spark: SparkSession) -> None:
     spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(16 << 20))
 
 
+def released(run):
+    """A function over Arrow batches that gives its memory back when its partition ends: workers are used again by other stages."""
+
+    def wrapped(batches):
+        yield from run(batches)
+        import ctypes
+
+        import pyarrow
+
+        process_cache().pop("powers", None)
+        pyarrow.default_memory_pool().release_unused()
+        try:
+            ctypes.CDLL(None).malloc_trim(0)
+        except (OSError, AttributeError):  # another C library
+            return
+
+    return wrapped
+
+
 class Scratch:
     """Parquet tables in the shared folder that cut lineage: executors may be lost at any time, the tables stay."""
 

@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, clean_columns
+from .common import Scratch, clean_columns, released
 
 BINS = 24
 VIEWS = {"text": 16, "meta": 8}
@@ -87,7 +87,7 @@ def features(docs: DataFrame, labels: DataFrame | None) -> DataFrame:
             two = pa.array([meta_view(*r) for r in rows], pa.list_(pa.int32()))
             yield pa.RecordBatch.from_arrays([batch.column(0), one, two], ["doc_id", "text", "meta"])
 
-    made = d.mapInArrow(run, "doc_id long, text array<int>, meta array<int>")
+    made = d.mapInArrow(released(run), "doc_id long, text array<int>, meta array<int>")
     if labels is None:
         return made.select("*", F.lit(None).cast("int").alias("label"), F.lit(0).alias("fold"))
     given = clean_columns(labels, "doc_id", "quality").where("quality is not null").groupBy(F.col("doc_id").alias("l_id")).agg(F.when(F.avg("quality") >= 0.5, 1).otherwise(0).alias("label"))
@@ -143,7 +143,7 @@ def add_counts(rows: DataFrame, models: dict, sure: float) -> dict[str, np.ndarr
         out = [(v, *map(int, at), int(t[tuple(at)])) for v, t in total.items() for at in np.argwhere(t)]
         yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in out], k) for i, k in enumerate((pa.string(), pa.int32(), pa.int32(), pa.int32(), pa.int64()))], ["view", "label", "feature", "bin", "n"])
 
-    got = rows.select("text", "meta", "label", "fold").mapInArrow(run, COUNTS).groupBy("view", "label", "feature", "bin").agg(F.sum("n").alias("n")).collect()
+    got = rows.select("text", "meta", "label", "fold").mapInArrow(released(run), COUNTS).groupBy("view", "label", "feature", "bin").agg(F.sum("n").alias("n")).collect()
     counts = {v: np.zeros((2, w, BINS)) for v, w in VIEWS.items()}  # at most 2 * 20 * BINS rows come back
     for r in got:
         counts[r["view"]][r["label"], r["feature"], r["bin"]] = r["n"]
@@ -191,7 +191,7 @@ def scored(rows: DataFrame, judge: Judge) -> DataFrame:
             z = judge({v: matrix(batch.column(1 + i), w) for i, (v, w) in enumerate(VIEWS.items())})
             yield pa.RecordBatch.from_arrays([batch.column(0), *[pa.array(np.round(1 / (1 + np.exp(-np.clip(s, -30, 30))), 6)) for s in z]], ["doc_id", "text_score", "meta_score", "score"])
 
-    return rows.select("doc_id", "text", "meta").mapInArrow(run, SCORED)
+    return rows.select("doc_id", "text", "meta").mapInArrow(released(run), SCORED)
 
 
 def cotrained_quality(docs: DataFrame, labels: DataFrame | None, rounds: int = 3, sure: float = 6.0, threshold: float = 0.2, fit_rows: int = FIT_ROWS) -> DataFrame:

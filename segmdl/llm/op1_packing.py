@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import Scratch, clean_columns, process_cache
+from .common import Scratch, clean_columns, released
 from .op6_token_counts import encode_chunked, slices, tokenizer
 
 CAPACITY, END = 2048, 0
@@ -33,8 +33,9 @@ class Encoder:
     split alike. Characters on which their Unicode tables may differ, and the special string, go to the .json tokenizer."""
 
     def __init__(self, path: str, fast_path: str | None = None, pattern: str | None = None):
-        self.slow, self.fast, self.odd = tokenizer(path), None, None
+        self.path, self.fast, self.odd = path, None, None
         if fast_path:
+            import json
             import re
 
             import tiktoken
@@ -42,23 +43,17 @@ class Encoder:
             with open(fast_path, "rb") as lines:
                 ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, lines)}
             self.fast = tiktoken.Encoding("packing", pat_str=pattern, mergeable_ranks=ranks, special_tokens={})
-            special = "|".join(re.escape(x.content) for x in self.slow.get_added_tokens_decoder().values())
+            with open(path, encoding="utf-8") as f:
+                special = "|".join(re.escape(x["content"]) for x in json.load(f)["added_tokens"])
             self.odd = re.compile(rf"[^\x00-\x1b\x20-\x84\x86-\u02af\u0391-\u03a1\u0410-\u044f\u2010-\u2027]|{special}")
 
     def __call__(self, text: str) -> np.ndarray:
         if self.fast and not self.odd.search(text):
             return self.fast.encode_to_numpy(text, disallowed_special=()).astype("<u4", copy=False)
-        ids = [i for part in encode_chunked(self.slow, text) for i in part]
+        ids = [i for part in encode_chunked(tokenizer(self.path), text) for i in part]
         return np.array(ids, "<u4")
 
 
-def encoder(paths: tuple) -> Encoder:
-    cache = process_cache()
-    if ("encoder", paths) not in cache:
-        cache["encoder", paths] = Encoder(*paths)
-    return cache["encoder", paths]
-
-
 def cut_lengths(n: int, capacity: int) -> list[int]:
     """Lengths of the pieces of n tokens: whole sequences but for the first, which takes the rest."""
     return ([n % capacity] if n % capacity else []) + [capacity] * (n // capacity)
@@ -71,7 +66,7 @@ def token_pieces(docs: DataFrame, paths: tuple, capacity: int = CAPACITY, end: i
     """The pieces of each row of docs (doc_id, text), end token included; keep_ids adds the ids (array<int>)."""
 
     def run(batches):
-        encode = encoder(paths)
+        encode = Encoder(*paths)
         for batch in batches:
             ids, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
             for a, b in slices(texts, 1 << 21):
@@ -95,7 +90,7 @@ def token_pieces(docs: DataFrame, paths: tuple, capacity: int = CAPACITY, end: i
     schema = PIECES + (", ids array<int>" if keep_ids else "")
     names = [x.split()[0] for x in schema.split(", ")]
     rows = clean_columns(docs, "doc_id", "text").select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
-    return rows.mapInArrow(run, schema)
+    return rows.mapInArrow(released(run), schema)
 
 
 def plan_slots(histogram: dict[int, int], capacity: int) -> list[tuple[int, int, int, int, int, int]]:

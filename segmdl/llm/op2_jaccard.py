@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import Scratch, clean_columns, components, mix, shingle_set, word_hashes
+from .common import Scratch, clean_columns, components, mix, released, shingle_set, word_hashes
 
 WIDTH, PERCENT = 5, 80
 #: A shingle that more rows have is crowded and comes late in the order; which ones are is kept in 2**SLOT_BITS bits (16 MB).
@@ -56,7 +56,7 @@ def frequent_shingles(docs: DataFrame, width: int, scratch: Scratch) -> np.ndarr
             s = (shingle_set(word_hashes(text), width) >> np.uint64(32)).astype(np.uint32)
             held.append(s)
             size += len(s)
-            if size > 1 << 21:
+            if size > 1 << 20:
                 yield sent()
                 held, size = [], 0
         if held:
@@ -82,8 +82,8 @@ def frequent_shingles(docs: DataFrame, width: int, scratch: Scratch) -> np.ndarr
         if held:
             yield table()
 
-    sent = _rows(docs).select("text").mapInArrow(blocks, "bucket int, block binary")
-    got = sent.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(crowded, "bucket int, bits binary").toArrow()
+    sent = _rows(docs).select("text").mapInArrow(released(blocks), "bucket int, block binary")
+    got = sent.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(released(crowded), "bucket int, bits binary").toArrow()
     out = np.zeros((1 << BUCKET_BITS, 1 << (SLOT_BITS - BUCKET_BITS - 3)), np.uint8)  # 16 MB, whatever the input
     for bucket, bits in zip(got["bucket"].to_pylist(), got["bits"].to_pylist(), strict=True):
         out[bucket] = np.frombuffer(bits, np.uint8)
@@ -98,8 +98,8 @@ def texts_of(batches, column: int = 0, step: int = 200):
             yield from c.slice(i, step).to_pylist()
 
 
-def signatures(docs: DataFrame, frequent: np.ndarray, width: int, percent: int) -> DataFrame:
-    """doc_id, n, set identity (k1, k2) and prefix shingles of every row."""
+def signatures(docs: DataFrame, frequent: np.ndarray, width: int, percent: int):
+    """doc_id, n, set identity (k1, k2) and prefix shingles of every row; and the broadcast that goes when they are kept."""
     shared = docs.sparkSession.sparkContext.broadcast(frequent)
 
     def run(batches):
@@ -118,7 +118,7 @@ def signatures(docs: DataFrame, frequent: np.ndarray, width: int, percent: int)
                     col.append(value)
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.list_(pa.int64())), strict=True)], ["doc_id", "n", "k1", "k2", "keys"])
 
-    return _rows(docs).mapInArrow(run, "doc_id long, n long, k1 long, k2 long, keys array<long>")
+    return _rows(docs).mapInArrow(released(run), "doc_id long, n long, k1 long, k2 long, keys array<long>"), shared
 
 
 SLOTS = 1 << 22
@@ -144,7 +144,7 @@ def sets_of(docs: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
                 items = [shingle_set(word_hashes(t), width).view(np.int64) for t in texts.slice(a, 500).to_pylist()]
                 yield pa.RecordBatch.from_arrays([pa.array(ids[a : a + 500], pa.int64()), pa.array(items, pa.list_(pa.int64()))], ["id", "items"])
 
-    return _rows(docs).select("doc_id", "text", slot(F.col("doc_id")).alias("slot")).mapInArrow(run, "id long, items array<long>")
+    return _rows(docs).select("doc_id", "text", slot(F.col("doc_id")).alias("slot")).mapInArrow(released(run), "id long, items array<long>")
 
 
 def measured(docs: DataFrame, pairs: DataFrame, scratch: Scratch, name: str, width: int) -> DataFrame:
@@ -181,7 +181,9 @@ def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCE
     scratch = Scratch(docs.sparkSession, "jaccard")
     save = scratch.save
     frequent = frequent_shingles(docs, width, scratch)
-    sigs = save(signatures(docs, frequent, width, percent), "signatures")
+    made, shared_order = signatures(docs, frequent, width, percent)
+    sigs = save(made, "signatures")
+    shared_order.destroy()
     nonempty = sigs.where("n > 0")
     reps = nonempty.groupBy("k1", "k2", "n").agg(F.min("doc_id").alias("rep"))
     member = save(nonempty.select("doc_id", "n", "k1", "k2").join(reps, ["k1", "k2", "n"]).select("doc_id", "n", "rep"), "members")

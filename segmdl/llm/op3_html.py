@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import Scratch, clean_columns
+from .common import Scratch, clean_columns, released
 
 # What the names of elements say.
 RAW = ("script", "style", "noscript", "template", "iframe", "svg", "textarea", "select", "object", "canvas", "math", "title")
@@ -177,7 +177,7 @@ def occurrence_vectors(pages: DataFrame) -> DataFrame:
             if rows:
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.string(), pa.int64(), pa.int32(), pa.int64(), pa.float64(), pa.int64(), pa.int64()), strict=True)], [x.split()[0] for x in TOKENS.split(", ")])
 
-    return pages.select("host", "key", "html").mapInArrow(run, TOKENS).groupBy("host", "token", "kind").agg(F.sum("pages").alias("pages"), F.sum("places").alias("places"), F.sum("va").alias("va"), F.sum("vb").alias("vb"))
+    return pages.select("host", "key", "html").mapInArrow(released(run), TOKENS).groupBy("host", "token", "kind").agg(F.sum("pages").alias("pages"), F.sum("places").alias("places"), F.sum("va").alias("va"), F.sum("vb").alias("vb"))
 
 
 def templates(vectors: DataFrame, share: float = 0.5, least_pages: int = 3, strong_share: float = 0.9, strong_pages: int = 8) -> DataFrame:
@@ -215,4 +215,4 @@ def main_texts(pages: DataFrame, **how) -> DataFrame:
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(out, pa.string()), pa.array(n, pa.int64())], ["page_id", "url", "text", "n_chars"])
 
     joined = p.join(found, "host", "left").select("page_id", "url", "host", "html", "template")
-    return joined.mapInArrow(run, "page_id long, url string, text string, n_chars long")
+    return joined.mapInArrow(released(run), "page_id long, url string, text string, n_chars long")

@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import clean_columns
+from .common import clean_columns, released
 
 WIDTH, UNIT = 64, 192
 
@@ -150,7 +150,7 @@ def media_columns(docs: DataFrame, fmt: str = "ppm", keep: bool = True) -> DataF
 
     names = [x.split()[0] for x in MEDIA.split(", ")]
     kinds = [{"long": pa.int64(), "binary": pa.binary(), "string": pa.string()}[x.split()[1]] for x in MEDIA.split(", ")]
-    return clean_columns(docs, "doc_id", "text").select("doc_id", F.coalesce("text", F.lit("")).alias("text")).mapInArrow(run, MEDIA)
+    return clean_columns(docs, "doc_id", "text").select("doc_id", F.coalesce("text", F.lit("")).alias("text")).mapInArrow(released(run), MEDIA)
 
 
 def media_digest(docs: DataFrame, fmt: str = "ppm") -> DataFrame:

@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import clean_columns, process_cache, quiet_tokenizers
+from .common import clean_columns, process_cache, quiet_tokenizers, released
 
 CHUNK, OVERLAP, GUARD = 1 << 16, 1 << 9, 40
 
@@ -123,4 +123,4 @@ def token_counts(docs: DataFrame, path: str, limit: int = 1024, chunk: int = CHU
 
     text = F.coalesce("text", F.lit(""))
     rows = clean_columns(docs, "doc_id", "text").select("doc_id", F.octet_length(text).cast("long").alias("n_bytes"), text.alias("text"))
-    return rows.mapInArrow(run, "doc_id long, n_bytes long, n_tokens long").withColumn("over_limit", F.col("n_tokens") > limit)
+    return rows.mapInArrow(released(run), "doc_id long, n_bytes long, n_tokens long").withColumn("over_limit", F.col("n_tokens") > limit)

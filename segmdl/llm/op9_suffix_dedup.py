@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, clean_columns, mix, prefix_hash, slice_hash, union_all
+from .common import Scratch, clean_columns, mix, prefix_hash, released, slice_hash, union_all
 
 LENGTH, GRAM, SAMPLE = 400, 32, 64
 #: Variants of one anchor that one task compares; more are compared by an aggregation of their stretches.
@@ -156,7 +156,7 @@ def scan(docs: DataFrame, batches: int, length: int, gram: int) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([cat(g, np.int64), cat(row, np.int64), cat(at, np.int32), cat(first, np.int32), cat(last, np.int32), cat(batch, np.int32), pa.array(whose, pa.int64()), pa.array(size, pa.int64()), pa.array(sha, pa.string())], ["g", "row", "at", "first", "last", "batch", "doc_id", "n_bytes", "sha"])
 
     rows = docs.select("row", "doc_id", "text", F.pmod(F.xxhash64("doc_id"), F.lit(batches)).cast("int").alias("batch"))
-    return rows.mapInArrow(run, "g long, row long, at int, first int, last int, batch int, doc_id long, n_bytes long, sha string")
+    return rows.mapInArrow(released(run), "g long, row long, at int, first int, last int, batch int, doc_id long, n_bytes long, sha string")
 
 
 def run_contexts(texts: DataFrame, anchors: DataFrame, length: int) -> DataFrame:
@@ -178,7 +178,7 @@ def run_contexts(texts: DataFrame, anchors: DataFrame, length: int) -> DataFrame
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in cols[:6]] + [pa.array(cols[6], pa.binary())], ["g", "lo", "hi", "h", "row", "first", "context"])
 
     joined = texts.join(lists, "row").select("row", "text", "runs")
-    return joined.mapInArrow(run, "g long, lo long, hi long, h long, row long, first long, context binary")
+    return joined.mapInArrow(released(run), "g long, lo long, hi long, h long, row long, first long, context binary")
 
 
 def stretch_hashes(g: int, lo: int, hi: int, context: bytes, length: int) -> np.ndarray:
@@ -226,7 +226,7 @@ def compare_variants(variants: DataFrame, length: int) -> DataFrame:
         if held:
             yield flush(held)
 
-    return variants.select("g", "lo", "hi", "h", "cnt", "context").repartition("g").sortWithinPartitions("g").mapInArrow(run, VARIANT)
+    return variants.select("g", "lo", "hi", "h", "cnt", "context").repartition("g").sortWithinPartitions("g").mapInArrow(released(run), VARIANT)
 
 
 def compare_many(variants: DataFrame, length: int) -> DataFrame:
@@ -240,7 +240,7 @@ def compare_many(variants: DataFrame, length: int) -> DataFrame:
                 cols = [np.full(k, x) for x in (g, lo, hi, h, cnt)] + [s, np.arange(k)]
                 yield pa.RecordBatch.from_arrays([pa.array(c.astype(np.int64)) for c in cols], ["g", "lo", "hi", "h", "cnt", "s", "k"])
 
-    rows = variants.select("g", "lo", "hi", "h", "cnt", "context").mapInArrow(run, "g long, lo long, hi long, h long, cnt long, s long, k long")
+    rows = variants.select("g", "lo", "hi", "h", "cnt", "context").mapInArrow(released(run), "g long, lo long, hi long, h long, cnt long, s long, k long")
     twice = rows.groupBy("s").agg(F.sum("cnt").alias("n")).where("n > 1").select("s")
     hit = rows.join(twice, "s").groupBy("g", "lo", "hi", "h").agg(F.collect_list(F.col("k").cast("int")).alias("ks"))  # at most length - gram + 1
     return hit.select("g", "lo", "hi", "h", F.flatten(F.transform("ks", lambda k: F.array(k, k + length))).alias("spans"))
@@ -316,7 +316,7 @@ def suffix_dedup(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, batche
                 rows.append((doc_id, len(raw), int((r[:, 1] - r[:, 0]).sum()), len(r), hashlib.sha256(kept_bytes(raw, r)).hexdigest()))
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (*[pa.int64()] * 4, pa.string()), strict=True)], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
-    cut = texts.join(spans, "row").select("doc_id", "text", "spans").mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    cut = texts.join(spans, "row").select("doc_id", "text", "spans").mapInArrow(released(run), "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
     rest = whole.join(spans.select("row"), "row", "left_anti").select("doc_id", "n_bytes", F.lit(0).cast("long").alias("n_removed"), F.lit(0).cast("long").alias("n_spans"), F.col("sha").alias("kept_sha256"))
     return cut.unionByName(rest)
 
@@ -341,4 +341,5 @@ def without_repeats(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, bat
 
     s = spans.select(F.col("row").alias("_row"), F.col("spans").alias("_spans"))
     joined = docs.join(s, row_key(docs) == s["_row"], "left")
+    cut = cut.asNondeterministic()  # evaluated once, not again in filters above
     return joined.select(*[cut(docs["text"], s["_spans"]).alias("text") if c == "text" else docs[c] for c in docs.columns])
