@@ -9,22 +9,20 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from segmdl.llm import op1_packing, op2_jaccard, op4_mixing, op9_suffix_dedup, op10_cotraining
-from segmdl.llm.common import Scratch, table
+from segmdl.llm.common import Scratch, table, without_ids
 from segmdl.llm.queries import PATHS
 
 
 def quality_classifier(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Without the documents that the co-trained classifier rejects."""
     judged = op10_cotraining.cotrained_quality(docs, table(spark, sf_dir, "labels"))
-    rejected = judged.where("not kept").select(F.col("doc_id").alias("_id")).distinct()
-    return docs.join(rejected, docs["doc_id"] == rejected["_id"], "left_anti")
+    return without_ids(docs, "doc_id", Scratch(spark, "rejected").save(judged.where("not kept").select("doc_id"), "ids"))
 
 
 def ngram_jaccard_join(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of each group of near copies the document with the smallest id."""
     groups = op2_jaccard.jaccard_components(docs)
-    other = groups.where("doc_id <> component_id").select(F.col("doc_id").alias("_id")).distinct()
-    return docs.join(other, docs["doc_id"] == other["_id"], "left_anti")
+    return without_ids(docs, "doc_id", Scratch(spark, "copies").save(groups.where("doc_id <> component_id").select("doc_id"), "ids"))
 
 
 def suffix_array_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -88,6 +88,31 @@ def clean_columns(df: DataFrame, *names: str) -> DataFrame:
     return df.select(*[df[n] if n in have else F.lit(None).alias(n) for n in names])
 
 
+#: Bits of the table that says which rows a join can concern.
+TABLE_BITS = 23
+
+
+def marked(rows: DataFrame, key, ids: DataFrame) -> DataFrame:
+    """rows with _hit: false where key is surely none of ids (one column of longs), so that only the others travel to a join.
+
+    The bit table has 2**TABLE_BITS bits, at most 131,072 rows of a broadcast, whatever the input; when it fills up, all rows travel."""
+    slot = lambda c: F.pmod(F.xxhash64(c), F.lit(1 << TABLE_BITS))
+    s = ids.select(slot(F.col(ids.columns[0])).alias("_s"))
+    words = s.groupBy(F.shiftright("_s", 6).alias("_w")).agg(F.expr("bit_or(shiftleft(1L, cast(_s & 63 as int)))").alias("_bits"))
+    out = rows.withColumn("_slot", slot(key))
+    out = out.join(F.broadcast(words), F.shiftright("_slot", 6) == F.col("_w"), "left")
+    hit = F.expr("coalesce(shiftright(_bits, cast(_slot & 63 as int)) & 1L, 0L) = 1L")
+    return out.withColumn("_hit", hit).drop("_slot", "_w", "_bits")
+
+
+def without_ids(rows: DataFrame, column: str, ids: DataFrame) -> DataFrame:
+    """rows whose column is none of ids; a null is none. Rows that the bit table clears stay where they are."""
+    ids = ids.select(F.col(ids.columns[0]).alias("_id")).distinct()
+    m = marked(rows, rows[column], ids)
+    rest = m.where("_hit").join(ids, F.col(column) == F.col("_id"), "left_anti")
+    return m.where("not _hit").unionByName(rest).drop("_hit")
+
+
 def word_count(text) -> F.Column:
     """Number of maximal runs of non-separators; null counts as none. One linear pass in the JVM."""
     squeezed = F.trim(F.translate(F.coalesce(text, F.lit("")), "\t\n\x0b\x0c\r", "     "))

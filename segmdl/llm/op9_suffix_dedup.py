@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, clean_columns, mix, prefix_hash, released, slice_hash, union_all
+from .common import Scratch, clean_columns, marked, mix, prefix_hash, released, slice_hash, union_all
 
 LENGTH, GRAM, SAMPLE = 400, 32, 64
 #: Variants of one anchor that one task compares; more are compared by an aggregation of their stretches.
@@ -177,7 +177,8 @@ def run_contexts(texts: DataFrame, anchors: DataFrame, length: int) -> DataFrame
                     cols[6].extend(raw[a : b + length] for a, b in zip(first.tolist(), last.tolist(), strict=True))
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in cols[:6]] + [pa.array(cols[6], pa.binary())], ["g", "lo", "hi", "h", "row", "first", "context"])
 
-    joined = texts.join(lists, "row").select("row", "text", "runs")
+    near = marked(texts, texts["row"], anchors.select("row")).where("_hit").drop("_hit")
+    joined = near.join(lists, "row").select("row", "text", "runs")
     return joined.mapInArrow(released(run), "g long, lo long, hi long, h long, row long, first long, context binary")
 
 
@@ -254,7 +255,7 @@ def repeated_spans(docs: DataFrame, scratch: Scratch, length: int = LENGTH, gram
     family = SuffixFamily(scratch)
     for k in range(batches):
         family.add(scanned.where(F.col("batch") == k).select("g", "row", "at", "first", "last"))
-    runs = scratch.save(run_contexts(texts, family.candidates(), length), "runs")
+    runs = scratch.save(run_contexts(texts, scratch.save(family.candidates(), "candidates"), length), "runs")
     key = ["g", "lo", "hi", "h"]
     kinds = scratch.save(runs.groupBy(*key).agg(F.count("*").alias("cnt"), F.min(F.struct("row", "first")).alias("x")).select(*key, "cnt", F.col("x.row").alias("row"), F.col("x.first").alias("first")), "kinds")
     per = kinds.groupBy("g").agg(F.count("*").alias("v")).where("v > 1")
@@ -316,7 +317,8 @@ def suffix_dedup(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, batche
                 rows.append((doc_id, len(raw), int((r[:, 1] - r[:, 0]).sum()), len(r), hashlib.sha256(kept_bytes(raw, r)).hexdigest()))
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (*[pa.int64()] * 4, pa.string()), strict=True)], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
-    cut = texts.join(spans, "row").select("doc_id", "text", "spans").mapInArrow(released(run), "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    near = marked(texts, texts["row"], spans.select("row")).where("_hit").drop("_hit")
+    cut = near.join(spans, "row").select("doc_id", "text", "spans").mapInArrow(released(run), "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
     rest = whole.join(spans.select("row"), "row", "left_anti").select("doc_id", "n_bytes", F.lit(0).cast("long").alias("n_removed"), F.lit(0).cast("long").alias("n_spans"), F.col("sha").alias("kept_sha256"))
     return cut.unionByName(rest)
 
@@ -340,6 +342,8 @@ def without_repeats(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, bat
         return pd.Series(out, dtype=object)
 
     s = spans.select(F.col("row").alias("_row"), F.col("spans").alias("_spans"))
-    joined = docs.join(s, row_key(docs) == s["_row"], "left")
+    m = marked(docs.withColumn("_key", row_key(docs)), F.col("_key"), s.select("_row"))
+    rest = m.where("_hit").join(s, F.col("_key") == F.col("_row"), "left")
     cut = cut.asNondeterministic()  # evaluated once, not again in filters above
-    return joined.select(*[cut(docs["text"], s["_spans"]).alias("text") if c == "text" else docs[c] for c in docs.columns])
+    done = rest.select(*[cut(F.col("text"), F.col("_spans")).alias("text") if c == "text" else F.col(c) for c in docs.columns])
+    return m.where("not _hit").select(*docs.columns).unionByName(done)
