@@ -6,18 +6,21 @@ never built: two commutative sums of page hashes, weighted by the count, stand f
 nest by their order in the page: template tokens that a page shows out of the template's order are not taken for template there. What is left are the
 slots, the data of a page. Of these the main text takes those inside the article (or main) element, or all where there is none, without
 navigation, headers, footers, sidebars, notices, adverts, forms and reader comments, which markup names.
-A chunk inside the article counts as template only if nearly all pages of a well-covered host have it.
+Nothing inside the article is ever taken for template, and a template never empties a page: what would be left empty is read by markup alone.
+Pages whose text by markup is the same are one content and count once, however many copies a host has.
 
-Null html is empty; a page without url belongs to a host of its own name; a host with too few pages has no template and is read by markup alone;
-repeated pages count as often as they stand; broken markup is read on; extra columns are ignored; an empty table gives no rows.
+Null html is empty; a page without url belongs to a host of its own name; a host with too few contents has no template and is read by markup alone;
+every page gives a row, copies too; broken markup is read on; extra columns are ignored; an empty table gives no rows.
 """
 
 from __future__ import annotations
 
+import hashlib
 import html as entities
 import re
 import zlib
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -122,19 +125,19 @@ class Page:
             text.append(tail[: tail.index("<")] if re.search(r"<[a-zA-Z/!][^>]*\Z", tail) else tail)
         flush()
 
-    def main_text(self, template: dict[int, tuple[float, bool]]) -> str:
-        """template: token -> (its place in the template, strong enough inside an article)."""
-        last, out = -1.0, []
+    def main_text(self, template: dict[int, float]) -> str:
+        """template: token -> its place in the template."""
+        last, out, marked = -1.0, [], []
         for _, token, words, main, noise in self.chunks:
             if noise or (self.has_main and not main):
                 continue
-            known = template.get(token)
-            if known is not None and known[0] >= last:
-                if known[1] or not main:
-                    last = known[0]
-                    continue
+            marked.append(words)
+            known = None if main else template.get(token)
+            if known is not None and known >= last:
+                last = known
+                continue
             out.append(words)
-        return " ".join(out)
+        return " ".join(out or marked)
 
 
 def hashed(text: str) -> int:
@@ -149,24 +152,46 @@ def host_of(url) -> F.Column:
 TOKENS = "host string, token long, kind int, pages long, places double, va long, vb long"
 
 
-def occurrence_vectors(pages: DataFrame) -> DataFrame:
-    """host, token, kind, pages, mean place and the two sums that stand for the occurrence vector. Tasks add up what they hold."""
+#: A token of a page: its hash, kind, count and first place.
+ENTRY = np.dtype([("token", "<i8"), ("kind", "<i4"), ("n", "<i4"), ("place", "<i4")])
+
+
+def contents(pages: DataFrame) -> DataFrame:
+    """host, content, size and the tokens of each different content of a host, packed. Copies go in their task and as they are summed."""
 
     def run(batches):
         for batch in batches:
             held: dict = {}
-            for host, key, source in zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True):
+            for host, source in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 page = Page(source)
+                text = page.main_text({}).encode("utf-8", "surrogatepass")
                 count: dict = {}
-                for place, token in page.tags:
-                    x = count.setdefault((token, 0), [0, place])
-                    x[0] += 1
-                for place, token, *_ in page.chunks:
-                    x = count.setdefault((token, 1), [0, place])
-                    x[0] += 1
-                size = max(1, len(page.tags) + len(page.chunks))
-                count[0, 2] = [1, 0]  # the page itself
-                for (token, kind), (n, place) in count.items():
+                for kind, tokens in ((0, page.tags), (1, page.chunks)):
+                    for place, token, *_ in tokens:
+                        x = count.setdefault((token, kind), [0, place])
+                        x[0] += 1
+                packed = np.array([(*k, *v) for k, v in count.items()], ENTRY).tobytes()
+                key = host, int.from_bytes(hashlib.blake2b(text, digest_size=8).digest(), "little", signed=True)
+                new = max(1, len(page.tags) + len(page.chunks)), packed
+                held[key] = min(held.get(key, new), new)
+            columns = zip(*((*k, *v) for k, v in held.items()), strict=True) if held else ([], [], [], [])
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, (pa.string(), pa.int64(), pa.int64(), pa.binary()), strict=True)], ["host", "content", "size", "tokens"])
+
+    made = pages.select("host", "html").mapInArrow(released(run), "host string, content long, size long, tokens binary")
+    # Copies may differ outside their text; the least one stands for all, whatever the order of rows.
+    return made.groupBy("host", "content").agg(F.min(F.struct("size", "tokens")).alias("v")).select("host", "content", "v.size", "v.tokens")
+
+
+def occurrence_vectors(pages: DataFrame) -> DataFrame:
+    """host, token, kind, contents that have it (as pages), mean place and the two sums that stand for the occurrence vector. Tasks add up what they hold."""
+
+    def run(batches):
+        for batch in batches:
+            held: dict = {}
+            for host, key, size, packed in zip(*(batch.column(i).to_pylist() for i in range(4)), strict=True):
+                entries = np.frombuffer(packed, ENTRY).tolist()
+                entries.append((0, 2, 1, 0))  # the page itself
+                for token, kind, n, place in entries:
                     mark = (key ^ n * 0x9E3779B97F4A7C15) * 0xBF58476D1CE4E5B9 & (1 << 64) - 1
                     x = held.setdefault((host, token, kind), [0, 0.0, 0, 0])
                     x[0] += 1
@@ -177,28 +202,26 @@ def occurrence_vectors(pages: DataFrame) -> DataFrame:
             if rows:
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.string(), pa.int64(), pa.int32(), pa.int64(), pa.float64(), pa.int64(), pa.int64()), strict=True)], [x.split()[0] for x in TOKENS.split(", ")])
 
-    return pages.select("host", "key", "html").mapInArrow(released(run), TOKENS).groupBy("host", "token", "kind").agg(F.sum("pages").alias("pages"), F.sum("places").alias("places"), F.sum("va").alias("va"), F.sum("vb").alias("vb"))
+    return contents(pages).mapInArrow(released(run), TOKENS).groupBy("host", "token", "kind").agg(F.sum("pages").alias("pages"), F.sum("places").alias("places"), F.sum("va").alias("va"), F.sum("vb").alias("vb"))
 
 
-def templates(vectors: DataFrame, share: float = 0.5, least_pages: int = 3, strong_share: float = 0.9, strong_pages: int = 8) -> DataFrame:
-    """host, template: array of (token, place, strong) for the chunks of the classes that enough pages share. A token that half the
+def templates(vectors: DataFrame, share: float = 0.5, least_pages: int = 3) -> DataFrame:
+    """host, template: array of (place, token) for the chunks of the classes that enough different contents share. A token that half the
     pages have is one of at most twice an average page's tokens, which bounds the array."""
     sizes = vectors.where("kind = 2").select("host", F.col("pages").alias("all_pages"))
     seen = vectors.where("kind < 2").join(sizes, "host").where((F.col("pages") >= least_pages) & (F.col("pages") >= F.col("all_pages") * share))
     # A class with its own tags or more than one token is large enough to be a template and no chance repeat.
     of_class = Window.partitionBy("host", "pages", "va", "vb")
     seen = seen.withColumn("class_size", F.count("*").over(of_class)).withColumn("begin", F.min(F.col("places") / F.col("pages")).over(of_class))
-    strong = (F.col("pages") >= F.col("all_pages") * strong_share) & (F.col("all_pages") >= strong_pages)
     chosen = seen.where((F.col("kind") == 1) & (F.col("class_size") > 1))
-    return chosen.groupBy("host").agg(F.sort_array(F.collect_list(F.struct((F.col("places") / F.col("pages")).alias("place"), "token", strong.alias("strong")))).alias("template"))
+    return chosen.groupBy("host").agg(F.sort_array(F.collect_list(F.struct((F.col("places") / F.col("pages")).alias("place"), "token"))).alias("template"))
 
 
 def main_texts(pages: DataFrame, **how) -> DataFrame:
     """page_id, url, text, n_chars of every row of pages (page_id, url, html)."""
     scratch = Scratch(pages.sparkSession, "html")
     p = clean_columns(pages, "page_id", "url", "html").select("page_id", "url", F.coalesce("html", F.lit("")).alias("html"), host_of(F.col("url")).alias("host"))
-    keyed = p.select("host", F.xxhash64("page_id", "url").alias("key"), "html")
-    found = scratch.save(templates(scratch.save(occurrence_vectors(keyed), "vectors"), **how), "templates")
+    found = scratch.save(templates(scratch.save(occurrence_vectors(p), "vectors"), **how), "templates")
     scratch.drop("vectors")
 
     def run(batches):
@@ -209,7 +232,7 @@ def main_texts(pages: DataFrame, **how) -> DataFrame:
                 if host not in cache:
                     if len(cache) > 1000:
                         cache.clear()
-                    cache[host] = {t["token"]: (t["place"], t["strong"]) for t in (template.as_py() or [])}
+                    cache[host] = {t["token"]: t["place"] for t in (template.as_py() or [])}
                 out.append(Page(source).main_text(cache[host]))
                 n.append(len(out[-1]))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(out, pa.string()), pa.array(n, pa.int64())], ["page_id", "url", "text", "n_chars"])

@@ -202,6 +202,27 @@ def test_template_deduction_without_marks(spark):
     assert got == {k: f"Own words {k} here" for k in range(9)}
 
 
+@pytest.mark.parametrize("copies", [3, 8, 9, 1000])
+@pytest.mark.parametrize("shape", ["<article><h2>Summary</h2><p>{own}</p><p>By the desk, all rights reserved</p></article>", "<div>{own}</div>"])
+def test_no_article_text_goes_as_template(spark, copies, shape):
+    """Equal pages, also with heads and navigation of their own, and blocks that all articles of a host share."""
+    page = lambda k, own: f"<html><head><title>{k}</title></head><body><nav>Here {k}</nav>{shape.format(own=own)}</body></html>"
+    rows = [(k, f"http://same.example/{k}", page(k, "Told once")) for k in range(copies)]
+    rows += [(10**4 + k, f"http://mixed.example/{k}", page(0, "Told once" if k < copies - 1 else "Told apart")) for k in range(copies)]
+    rows += [(10**5 + k, f"http://partly.example/{k}", page(0, f"Told {k} times")) for k in range(copies)]
+    got = {r.page_id: r.text for r in op3_html.main_texts(spark.createDataFrame(rows, "page_id bigint, url string, html string")).collect()}
+    whole = lambda own: f"Summary {own} By the desk, all rights reserved" if "article" in shape else own
+    want = {k: "Told once" for k in range(copies)} | {10**4 + k: "Told once" if k < copies - 1 else "Told apart" for k in range(copies)} | {10**5 + k: f"Told {k} times" for k in range(copies)}
+    assert got == {k: whole(own) for k, own in want.items()}
+
+
+def test_template_never_empties_a_page(spark):
+    bodies = [f"<div>Welcome to the site</div><div>{'Own words ' + str(k) if k else ''}</div><div>All rights reserved</div>" for k in range(9)]
+    rows = [(k, f"http://h.example/{k}", b) for k, b in enumerate(bodies)]
+    got = {r.page_id: r.text for r in op3_html.main_texts(spark.createDataFrame(rows, "page_id bigint, url string, html string")).collect()}
+    assert got == {0: "Welcome to the site All rights reserved"} | {k: f"Own words {k}" for k in range(1, 9)}
+
+
 def test_main_text_of_given_pages(spark, sf):
     import html
     import re
