@@ -20,9 +20,8 @@ def quality_classifier(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Dat
 
 
 def ngram_jaccard_join(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of near copies the document with the smallest id."""
-    groups = op2_jaccard.jaccard_components(docs)
-    return without_ids(docs, "doc_id", Scratch(spark, "copies").save(groups.where("doc_id <> component_id").select("doc_id"), "ids"))
+    """Of each group of near copies the document with the smallest id; of copies without ids one."""
+    return op2_jaccard.without_near_copies(docs)
 
 
 def suffix_array_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

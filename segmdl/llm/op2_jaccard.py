@@ -14,6 +14,9 @@ Most documents lie at distance 1 from any given document, so pivots are found wh
 Copies (equal sets) are represented by their smallest id throughout. Links inside a component may be left out, links that
 connect components never are. Null and empty texts have no shingles and no links; equal rows share a set; repeated doc_ids are merged by
 the id; extra columns are ignored; an empty table gives no rows.
+
+A row without doc_id takes part under a key of its own text (62 bits of a hash, from 2**62 up) and comes back with a null doc_id. Its component_id is
+the smallest doc_id of its group; in a group of such rows alone it is the smallest of their keys; without shingles it is a key of the row alone.
 """
 
 from __future__ import annotations
@@ -23,13 +26,18 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import Scratch, clean_columns, components, mix, released, shingle_set, word_hashes
+from .common import Scratch, clean_columns, components, mix, released, shingle_set, without_ids, word_count, word_hashes
 
 WIDTH, PERCENT = 5, 80
 #: A shingle that more rows have is crowded and comes late in the order; which ones are is kept in 2**SLOT_BITS bits (16 MB).
 CROWD, SLOT_BITS, BUCKET_BITS = 8, 27, 12
 
 
+def _key(*columns) -> F.Column:
+    """A key for rows without doc_id: 62 bits of a hash, set above common ids."""
+    return F.xxhash64(*columns).bitwiseAND(F.lit((1 << 62) - 1)).bitwiseOR(F.lit(1 << 62))
+
+
 def _rows(docs: DataFrame) -> DataFrame:
     return clean_columns(docs, "doc_id", "text").select("doc_id", F.coalesce("text", F.lit("")).alias("text")).where("doc_id is not null")
 
@@ -178,6 +186,51 @@ def plausible(pairs: DataFrame, keys: DataFrame, percent: int) -> DataFrame:
 
 def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT, levels: int = 2) -> DataFrame:
     """doc_id, n_shingles, component_id of every row of docs (doc_id, text)."""
+    groups, nameless = _groups(docs, width, percent, levels)
+    if nameless is None:
+        return groups
+    return groups.unionByName(nameless.select(F.lit(None).cast("long").alias("doc_id"), "n_shingles", "component_id"))
+
+
+def without_near_copies(docs: DataFrame) -> DataFrame:
+    """docs with, of each group, the rows of the smallest doc_id; of a group without ids, one row of the text with the smallest key."""
+    scratch = Scratch(docs.sparkSession, "copies")
+    groups, nameless = _groups(docs, WIDTH, PERCENT, 2)
+    kept = without_ids(docs, "doc_id", scratch.save(groups.where("doc_id <> component_id").select("doc_id"), "ids"))
+    if nameless is None:
+        return kept
+    firsts = nameless.where("n_shingles > 0 and _key = component_id").select("_key").distinct()
+    rows = docs.where("doc_id is null").withColumn("_key", _key(F.lit("text"), F.coalesce("text", F.lit(""))))
+    empty = rows.where(word_count(F.col("text")) == 0).drop("_key")
+    one = rows.join(firsts, "_key", "left_semi").groupBy("_key").agg(F.min(F.struct(*docs.columns)).alias("v")).select("v.*")
+    return kept.where("doc_id is not null").unionByName(empty).unionByName(one)
+
+
+def _groups(docs: DataFrame, width: int, percent: int, levels: int) -> tuple[DataFrame, DataFrame | None]:
+    """doc_id, n_shingles, component_id of the rows with doc_id; and _key, n_shingles, component_id of those without, if there are any."""
+    scratch = Scratch(docs.sparkSession, "nameless")
+    plain = clean_columns(docs, "doc_id", "text")
+    rows = plain.where("doc_id is null").select(F.coalesce("text", F.lit("")).alias("text"))
+    rows = scratch.save(rows.select(_key(F.lit("text"), F.col("text")).alias("_key"), "text"), "rows")
+    if rows.isEmpty():
+        return _components(docs, width, percent, levels), None
+    texts = scratch.save(rows.groupBy("_key").agg(F.min("text").alias("text")), "texts")  # equal ones join once
+    named = plain.where("doc_id is not null").select("doc_id", "text").unionByName(texts.select(F.col("_key").alias("doc_id"), "text"))
+    found = scratch.save(_components(named, width, percent, levels), "found")
+    keys = texts.select(F.col("_key").alias("doc_id"))
+    real = found.join(keys, "doc_id", "left_anti")
+    # An id above 2**62 may be larger than a key: groups named after a key take their smallest id, if they have one.
+    named_by_key = real.join(keys.withColumnRenamed("doc_id", "component_id"), "component_id", "left_semi")
+    least = scratch.save(named_by_key.groupBy("component_id").agg(F.min("doc_id").alias("_least")), "least")
+    found = found.join(least, "component_id", "left").select("doc_id", "n_shingles", F.coalesce("_least", "component_id").alias("component_id"))
+    real = found.join(keys, "doc_id", "left_anti")
+    own = rows.select("_key", F.monotonically_increasing_id().alias("_row")).join(found.withColumnRenamed("doc_id", "_key"), "_key")
+    component = F.when(F.col("n_shingles") == 0, _key(F.lit("row"), F.col("_row"))).otherwise(F.col("component_id"))
+    return real, own.select("_key", "n_shingles", component.alias("component_id"))
+
+
+def _components(docs: DataFrame, width: int, percent: int, levels: int) -> DataFrame:
+    """doc_id, n_shingles, component_id of every row of docs (doc_id, text) that has a doc_id."""
     scratch = Scratch(docs.sparkSession, "jaccard")
     save = scratch.save
     frequent = frequent_shingles(docs, width, scratch)

@@ -162,6 +162,26 @@ def test_jaccard_odd_rows(spark, odd):
     assert op2_jaccard.jaccard_components(docs(spark, [])).count() == 0
 
 
+def test_jaccard_rows_without_id(spark, odd):
+    rows = op2_jaccard.jaccard_components(odd)
+    assert rows.count() == odd.count() and rows.where("component_id is null").count() == 0
+    text = lambda k, n=40: " ".join(f"w{k}x{i}" for i in range(n))
+    big = (1 << 63) - 1
+    data = [(1, text(1)), (None, text(1)), (None, text(1) + " end"), (None, text(2)), (None, text(2)), (None, text(2) + " end"), (None, ""), (None, None), (big, text(3)), (None, text(3)), (4, text(4))]
+    d = spark.createDataFrame([(i, t, "en", "s", 0, k) for k, (i, t) in enumerate(data)], DOCS)
+    got = op2_jaccard.jaccard_components(d).collect()
+    assert len(got) == len(data) and {r.doc_id: r.component_id for r in got if r.doc_id} == {1: 1, big: big, 4: 4}
+    lost = Counter((r.n_shingles, r.component_id) for r in got if r.doc_id is None)
+    assert lost[36, 1] == 1 and lost[37, 1] == 1 and lost[36, big] == 1
+    (group,) = {c for _, c in lost if c not in (1, big) and lost[36, c] == 2}
+    assert lost[37, group] == 1 and sorted(n for (k, _), n in lost.items() if k == 0) == [1, 1]
+    assert lost == Counter((r.n_shingles, r.component_id) for r in op2_jaccard.jaccard_components(d.repartition(3)).collect() if r.doc_id is None and r.n_shingles) + Counter({k: n for k, n in lost.items() if k[0] == 0})
+    kept = op2_jaccard.without_near_copies(d)
+    left = kept.collect()
+    assert kept.columns == d.columns and {r.run for r in left if r.doc_id} == {0, 8, 10}
+    assert Counter(r.text[:3] if r.text else r.text for r in left if r.doc_id is None) == Counter(["", None, "w2x"])
+
+
 def test_components(spark):
     rng = random.Random(5)
     edges = [(rng.randrange(300), rng.randrange(300)) for _ in range(220)] + [(i, i + 1) for i in range(400, 460)]
