@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import contextlib
 import os
+import re
 import sys
 import tempfile
 import uuid
@@ -24,10 +26,13 @@ def process_cache() -> dict:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The cluster's shared folder; a folder of our own only where the session names none (tests)."""
+    """The cluster's shared folder; a folder of our own only where the session names none and one machine does all (tests)."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
+    master = spark.sparkContext.master
+    if not re.match(r"local(\[|$)", master):
+        raise ValueError(f"set spark.checkpoint.dir to a folder that all executors of {master} share: intermediate tables are written there")
     cache = process_cache()
     if "scratch" not in cache:
         cache["scratch"] = "file://" + tempfile.mkdtemp(prefix="segmdl_")
@@ -35,9 +40,11 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 def bounded_batches(spark: SparkSession) -> None:
-    """Arrow batches of at most so many rows and bytes (settings that a running session may change): texts can be long."""
-    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "1000")
-    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(16 << 20))
+    """Arrow batches of at most so many rows and bytes: texts can be long. Tighter bounds of the session stay."""
+    for name, most in (("maxRecordsPerBatch", 1000), ("maxBytesPerBatch", 16 << 20)):
+        now = re.fullmatch(r"(\d+)b?", spark.conf.get(f"spark.sql.execution.arrow.{name}"))
+        if not now or not 0 < int(now[1]) <= most:
+            spark.conf.set(f"spark.sql.execution.arrow.{name}", str(most))
 
 
 def released(run):
@@ -60,22 +67,46 @@ def released(run):
 
 
 class Scratch:
-    """Parquet tables in the shared folder that cut lineage: executors may be lost at any time, the tables stay."""
+    """Parquet tables in the shared folder that cut lineage: executors may be lost at any time, the tables stay.
+
+    An operator's last tables must live as long as its lazy result; `cleaned` deletes them once a result is written."""
+
+    roots: list[str] = []
 
     def __init__(self, spark: SparkSession, owner: str):
         self.spark = spark
         bounded_batches(spark)
         self.root = f"{shared_dir(spark)}/segmdl-{owner}-{uuid.uuid4().hex}"
+        Scratch.roots.append(self.root)
 
-    def save(self, df: DataFrame, name: str) -> DataFrame:
+    def save(self, df: DataFrame, name: str, *by: str) -> DataFrame:
         path = f"{self.root}/{name}"
-        df.write.mode("overwrite").parquet(path)
-        return self.spark.read.schema(df.schema).parquet(path)
+        df.write.mode("overwrite").partitionBy(*by).parquet(path)
+        return self.read(name, df.schema)
+
+    def read(self, name: str, schema) -> DataFrame:
+        return self.spark.read.schema(schema).parquet(f"{self.root}/{name}")
 
     def drop(self, *names: str) -> None:
         for name in names:
-            path = self.spark._jvm.org.apache.hadoop.fs.Path(f"{self.root}/{name}")
-            path.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(path, True)
+            deleted(self.spark, f"{self.root}/{name}")
+
+
+def deleted(spark: SparkSession, where: str) -> None:
+    path = spark._jvm.org.apache.hadoop.fs.Path(where)
+    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+
+
+@contextlib.contextmanager
+def cleaned(spark: SparkSession):
+    """Deletes at the end all scratch tables that were begun inside: write what shall stay elsewhere."""
+    before = len(Scratch.roots)
+    try:
+        yield
+    finally:
+        for root in Scratch.roots[before:]:
+            deleted(spark, root)
+        del Scratch.roots[before:]
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -92,25 +123,40 @@ def clean_columns(df: DataFrame, *names: str) -> DataFrame:
 TABLE_BITS = 23
 
 
-def marked(rows: DataFrame, key, ids: DataFrame) -> DataFrame:
-    """rows with _hit: false where key is surely none of ids (one column of longs), so that only the others travel to a join.
+def fresh(df: DataFrame, *names: str) -> list[str]:
+    """Column names like these that df does not have, in any case."""
+    taken, out = {c.lower() for c in df.columns}, []
+    for name in names:
+        new, k = f"_{name}", 0
+        while new.lower() in taken:
+            k += 1
+            new = f"_{name}_{k}"
+        taken.add(new.lower())
+        out.append(new)
+    return out
+
+
+def marked(rows: DataFrame, key, ids: DataFrame, hit: str = "_hit") -> DataFrame:
+    """rows with a column hit: false where key is surely none of ids (one column of longs), so that only the others travel to a join.
 
     The bit table has 2**TABLE_BITS bits, at most 131,072 rows of a broadcast, whatever the input; when it fills up, all rows travel."""
+    at, word, bits = fresh(rows, "slot", "word", "bits")
     slot = lambda c: F.pmod(F.xxhash64(c), F.lit(1 << TABLE_BITS))
-    s = ids.select(slot(F.col(ids.columns[0])).alias("_s"))
-    words = s.groupBy(F.shiftright("_s", 6).alias("_w")).agg(F.expr("bit_or(shiftleft(1L, cast(_s & 63 as int)))").alias("_bits"))
-    out = rows.withColumn("_slot", slot(key))
-    out = out.join(F.broadcast(words), F.shiftright("_slot", 6) == F.col("_w"), "left")
-    hit = F.expr("coalesce(shiftright(_bits, cast(_slot & 63 as int)) & 1L, 0L) = 1L")
-    return out.withColumn("_hit", hit).drop("_slot", "_w", "_bits")
+    s = ids.select(slot(F.col(f"`{ids.columns[0]}`")).alias("s"))
+    words = s.groupBy(F.shiftright("s", 6).alias(word)).agg(F.expr("bit_or(shiftleft(1L, cast(s & 63 as int)))").alias(bits))
+    out = rows.withColumn(at, slot(key))
+    out = out.join(F.broadcast(words), F.shiftright(at, 6) == F.col(word), "left")
+    found = F.expr(f"coalesce(shiftright({bits}, cast({at} & 63 as int)) & 1L, 0L) = 1L")
+    return out.withColumn(hit, found).drop(at, word, bits)
 
 
 def without_ids(rows: DataFrame, column: str, ids: DataFrame) -> DataFrame:
     """rows whose column is none of ids; a null is none. Rows that the bit table clears stay where they are."""
-    ids = ids.select(F.col(ids.columns[0]).alias("_id")).distinct()
-    m = marked(rows, rows[column], ids)
-    rest = m.where("_hit").join(ids, F.col(column) == F.col("_id"), "left_anti")
-    return m.where("not _hit").unionByName(rest).drop("_hit")
+    name, hit = fresh(rows, "id", "hit")
+    ids = ids.select(F.col(ids.columns[0]).alias(name)).distinct()
+    m = marked(rows, rows[column], ids, hit)
+    rest = m.where(F.col(hit)).join(ids, F.col(column) == F.col(name), "left_anti")
+    return m.where(~F.col(hit)).unionByName(rest).drop(hit)
 
 
 def word_count(text) -> F.Column:
@@ -162,22 +208,23 @@ def slice_hash(prefix: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.nda
     return mix((prefix[end] - prefix[start]) * down[start] + (end - start).astype(np.uint64))
 
 
-def _space_table() -> np.ndarray:
-    out = np.zeros(256, bool)
-    out[[32, 9, 10, 11, 12, 13]] = True
-    return out
+_SPACE = np.zeros(256, bool)
+_SPACE[[32, 9, 10, 11, 12, 13]] = True
+
+
+def word_edges(raw: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Where the words of UTF-8 bytes begin and end."""
+    inside = np.zeros(len(raw) + 2, bool)
+    np.logical_not(_SPACE[raw], out=inside[1:-1])
+    edge = np.flatnonzero(inside[1:] != inside[:-1])
+    return edge[::2], edge[1::2]
 
 
 def word_hashes(text: str) -> np.ndarray:
     """64-bit hashes of the words of a text, A-Z lower-cased, in order."""
     raw = np.frombuffer(text.encode("utf-8", "surrogatepass").lower(), np.uint8)
-    if not len(raw):
-        return np.zeros(0, np.uint64)
-    inside = np.concatenate(([False], ~_space_table()[raw], [False]))
-    edge = np.flatnonzero(inside[1:] != inside[:-1])
-    if not len(edge):
-        return np.zeros(0, np.uint64)
-    return slice_hash(prefix_hash(raw), edge[::2], edge[1::2])
+    start, end = word_edges(raw)
+    return slice_hash(prefix_hash(raw), start, end) if len(start) else np.zeros(0, np.uint64)
 
 
 def shingle_set(words: np.ndarray, width: int = 5) -> np.ndarray:
@@ -198,7 +245,7 @@ def shingle_set(words: np.ndarray, width: int = 5) -> np.ndarray:
 # --- connected components ---------------------------------------------------------------------------------------
 
 
-def components(edges: DataFrame, scratch: Scratch, name: str, rounds: int = 60) -> DataFrame:
+def components(edges: DataFrame, scratch: Scratch, name: str, rounds: int = 200) -> DataFrame:
     """(node, comp): the smallest node reachable over edges (a, b) of longs, for every node that has an edge.
 
     Alternates the two star contractions: larger neighbours move to the smallest neighbour, then each node to its smallest.
@@ -221,6 +268,8 @@ def components(edges: DataFrame, scratch: Scratch, name: str, rounds: int = 60)
         if mark == last:
             break
         last = mark
+    else:
+        raise RuntimeError(f"components did not settle in {rounds} rounds")
     stars = now.groupBy("u").agg(F.min("v").alias("comp"))
     roots = now.select(F.col("v").alias("u")).distinct().join(stars.select("u"), "u", "left_anti")
     return stars.select(F.col("u").alias("node"), "comp").unionByName(roots.select(F.col("u").alias("node"), F.col("u").alias("comp")))

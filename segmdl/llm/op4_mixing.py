@@ -14,7 +14,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import Scratch, clean_columns, word_count
+from .common import Scratch, clean_columns, fresh, word_count
 
 BITS, STEPS = 56, (12, 16, 16, 12)
 
@@ -97,7 +97,9 @@ def mix_counts(docs: DataFrame, weights: tuple = (5, 2, 1), cap: int = 3, seed:
 def mixed_rows(docs: DataFrame, weights: tuple = (5, 2, 1), cap: int = 3, seed: str = "mix") -> DataFrame:
     """docs with every row as often as the mix takes it; rows without words are not taken. Only the table of sources is joined."""
     _, per = source_limits(docs, weights, cap, seed, Scratch(docs.sparkSession, "mixing"))
-    per = per.select("src", F.col("times").alias("_times"), F.col("limit").alias("_limit"))
-    times = F.when(word_count(docs["text"]) > 0, F.col("_times") + F.when(document_hash(docs["doc_id"], seed) < F.col("_limit"), 1).otherwise(0)).otherwise(0)
-    rows = docs.join(per, docs["source"].eqNullSafe(per["src"])).withColumn("_n", times).where("_n > 0")
-    return rows.select(*[docs[c] for c in docs.columns], F.explode(F.sequence(F.lit(1), F.col("_n"))).alias("_k")).drop("_k")
+    src, whole, limit, n = fresh(docs, "src", "times", "limit", "n")
+    per = per.select(F.col("src").alias(src), F.col("times").alias(whole), F.col("limit").alias(limit))
+    times = F.when(word_count(docs["text"]) > 0, F.col(whole) + F.when(document_hash(docs["doc_id"], seed) < F.col(limit), 1).otherwise(0)).otherwise(0)
+    rows = docs.join(per, docs["source"].eqNullSafe(per[src])).withColumn(n, times).where(F.col(n) > 0)
+    (k,) = fresh(rows, "k")
+    return rows.select(*[F.col(f"`{c}`") for c in docs.columns], F.explode(F.sequence(F.lit(1), F.col(n))).alias(k)).drop(k)

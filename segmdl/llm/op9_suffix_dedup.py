@@ -1,34 +1,61 @@
-"""Removal of every byte that a long repeated string covers, with a logarithmic family of sparse suffix arrays.
-
-A suffix array of all positions would need a row a byte. Here every stretch of `length` bytes holds at least one anchor, chosen by
-content alone (the least hash among the `gram`-byte strings in it), so equal stretches have equal anchors at equal places; a sparse suffix
-array orders the anchors' suffixes by their first `gram` bytes (as a hash), about one for every 180 bytes.
-
-* Index family: new batches get a sparse suffix array, which is merge-scanned within itself and against every existing level; a level that has
-  grown to the size of the next merges with it, so a batch meets logarithmically many levels. The scan yields the anchors
-  whose suffixes begin alike: only there can a long match lie.
-* An anchor stands for a run of stretches (those that chose it). Equal runs are found as whole by a hash of their context. Where runs of
-  one anchor differ, each variant is taken once, and its stretches are compared one by one by constant-time hashes.
-* Hashes have 64 bits and stand for the bytes; contexts of equal runs have equal anchors, offsets and 64-bit hashes.
-
-Matches never cross documents; strings are judged on the input. Null text is empty; equal rows are each other's copies and lose
-everything they share; rows of one doc_id with different texts are kept apart; extra columns are ignored; an empty table gives no rows.
+"""Removal of everything that a long repeated string covers, with a logarithmic family of sparse suffix arrays.
+
+Texts are read as symbols: bytes, words (hashes of maximal runs of non-separators), or both at once; each unit has its own least length of a repeat.
+A suffix array of all positions would need a row a byte. Here every stretch of `length` symbols holds at least one anchor, chosen by
+content alone (the least hash among the `gram`-symbol strings in it), so equal stretches have equal anchors at equal places. An anchor stands
+for a run: the stretches that chose it. A level is a sparse suffix array of anchors, in blocks by the first bits of the hash of the suffix's first `gram`
+symbols and sorted by it; a record also has the hash of the run's whole context, so most matches are measured without going back to texts.
+
+* Index family: a new batch gets a suffix array in the tasks that read its texts, and is merge-scanned against every level; the scan yields the records
+  of both whose suffixes begin alike, each once in the life of the family, and leaves one mark for them. A level that is no larger than the new
+  one merges with it, so a batch meets logarithmically many levels.
+* What a task finds repeated among its own texts it settles itself, and sends one mark: a suffix that a third of all texts share costs a record a task.
+* Runs with equal contexts are repeated as whole. Where contexts of one anchor differ, the text of each variant is taken once and its stretches are
+  compared by constant-time hashes: up to GROUP variants in one task, more by the stretches' hashes, dealt over all tasks.
+* Equal texts are one text with a weight. Texts are known by 96 bits of two hashes; 64-bit hashes stand for equal contexts and stretches.
+
+Matches never cross documents; strings are judged on the input. Null text is empty; equal rows are each other's copies and lose everything they share
+if it is long enough; rows without doc_id or with repeated ones are rows like others; extra columns are ignored; an empty table gives no rows.
 """
 
 from __future__ import annotations
 
 import hashlib
+from typing import NamedTuple
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, clean_columns, marked, mix, prefix_hash, released, slice_hash, union_all
+from .common import Scratch, clean_columns, fresh, marked, mix, prefix_hash, released, slice_hash, union_all, word_edges
+
+
+class Unit(NamedTuple):
+    """What a text is read as, the length from which a repeat counts, and the length of an anchor, in symbols."""
+
+    kind: str
+    length: int
+    gram: int
+
+
+BYTES, WORDS = Unit("byte", 400, 32), Unit("word", 50, 6)
+#: Variants of one anchor that one task compares; more are compared by the hashes of their stretches.
+GROUP = 1000
+#: Records that a task gathers before it sorts and sends them.
+BLOCK = 400_000
+#: Input bytes, as the optimizer estimates them, for each block range of a level.
+RANGE_BYTES = 16 << 20
+
+RECORD = np.dtype([("g", "<u8"), ("h", "<u8"), ("t1", "<i8"), ("t2", "<i4"), ("first", "<i4"), ("lo", "<u2"), ("hi", "<u2"), ("unit", "u1"), ("w", "u1"), ("mark", "u1")])
+SPAN = np.dtype([("t1", "<i8"), ("t2", "<i4"), ("unit", "u1"), ("start", "<i4"), ("end", "<i4")])
+STRETCH = np.dtype([("s", "<u8"), ("t1", "<i8"), ("t2", "<i4"), ("at", "<i4"), ("unit", "u1"), ("w", "u1")])
+#: Packed rows: what they hold, where they go, the bytes.
+PACKED = "kind int, bucket int, data binary"
+LEVEL, FOUND, SPANS = 0, 1, 2
 
-LENGTH, GRAM, SAMPLE = 400, 32, 64
-#: Variants of one anchor that one task compares; more are compared by an aggregation of their stretches.
-GROUP = 20_000
+
+# --- anchors ----------------------------------------------------------------------------------------------------
 
 
 def sliding_argmin(g: np.ndarray, width: int) -> np.ndarray:
@@ -42,19 +69,19 @@ def sliding_argmin(g: np.ndarray, width: int) -> np.ndarray:
     return at
 
 
-def anchors_of(data: np.ndarray, length: int = LENGTH, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """(hash, place, first start, last start): the stretches that begin in first..last have their anchor at place."""
+def anchors_of(data: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(hash, place, first start, last start, hash of the context): the stretches that begin in first..last have their anchor at place."""
     n = len(data)
     empty = np.zeros(0, np.int64)
     if n < length:
-        return np.zeros(0, np.uint64), empty, empty, empty
+        return np.zeros(0, np.uint64), empty, empty, empty, np.zeros(0, np.uint64)
     prefix = prefix_hash(data)
     pos = np.arange(n - gram + 1)
     g = slice_hash(prefix, pos, pos + gram)
     w = length - gram + 1
     stretches = n - length + 1
     # Small hashes are the anchors of all stretches that hold one; only those are compared.
-    s = np.flatnonzero(g < np.uint64((1 << 64) // SAMPLE))
+    s = np.flatnonzero(g < np.uint64((1 << 64) // max(2, w // 6)))
     out_p, out_a, out_b = [], [], []
     if len(s):
         v = g[s]
@@ -91,195 +118,482 @@ def anchors_of(data: np.ndarray, length: int = LENGTH, gram: int = GRAM) -> tupl
         ends = np.concatenate((cut, [len(at)])) - 1
         out_p.append(at[starts]), out_a.append(starts + low), out_b.append(ends + low)
     p, a, b = map(np.concatenate, (out_p, out_a, out_b))
-    return g[p], p, a, b
+    return g[p], p, a, b, slice_hash(prefix, a, b + length)
+
+
+def symbols(raw: bytes, unit: Unit) -> np.ndarray:
+    """The bytes, or the hashes of the words, of a text."""
+    data = np.frombuffer(raw, np.uint8)
+    if unit.kind == "byte":
+        return data
+    start, end = word_edges(data)
+    return slice_hash(prefix_hash(data), start, end) if len(start) else np.zeros(0, np.uint64)
+
+
+# --- packed rows ------------------------------------------------------------------------------------------------
+
+
+def packed(kind: int, buckets, blocks: list) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array([kind] * len(blocks), pa.int32()), pa.array(buckets, pa.int32()), pa.array([x.tobytes() for x in blocks], pa.binary())], ["kind", "bucket", "data"])
+
+
+def in_ranges(x: np.ndarray, key: str, bits: int) -> tuple[list, list]:
+    """Ranges of the key's first bits that occur, and the records in each, sorted by the key."""
+    x = x[np.argsort(x[key], kind="stable")]
+    top = (x[key] >> np.uint64(64 - bits)).astype(np.int64)
+    cut = np.flatnonzero(np.diff(top)) + 1
+    return top[np.concatenate(([0], cut))].tolist() if len(x) else [], np.split(x, cut) if len(x) else []
+
+
+def in_chunks(x: np.ndarray, seed: int, size: int = 1 << 16) -> tuple[list, list]:
+    """Chunks, with numbers below zero that deal them over all tasks."""
+    blocks = [x[i : i + size] for i in range(0, len(x), size)]
+    return [-1 - (seed * 31 + i * 7919) % 100_003 for i in range(len(blocks))], blocks
+
+
+def same_as_last(x: np.ndarray, names) -> np.ndarray:
+    """Whether a sorted record has the same names' values as the one before."""
+    out = np.ones(len(x), bool)
+    out[:1] = False
+    for n in names:
+        out[1:] &= x[n][1:] == x[n][:-1]
+    return out
+
+
+def merged_spans(spans: np.ndarray) -> np.ndarray:
+    """Disjoint ranges of each text and unit."""
+    if not len(spans):
+        return spans
+    x = spans[np.lexsort((spans["start"], spans["unit"], spans["t2"], spans["t1"]))]
+    whose = np.cumsum(~same_as_last(x, ("t1", "t2", "unit")))
+    top = np.maximum.accumulate(x["end"].astype(np.int64) + (whose << 32))  # ends of earlier texts lie below
+    new = np.ones(len(x), bool)
+    new[1:] = x["start"][1:].astype(np.int64) + (whose[1:] << 32) > top[:-1]
+    at = np.flatnonzero(new)
+    out = x[at]
+    out["end"] = top[np.concatenate((at[1:], [len(x)])) - 1] & 0xFFFFFFFF
+    return out
+
+
+def spans_of(records: np.ndarray, units) -> np.ndarray:
+    """Everything that the records' runs cover."""
+    out = np.zeros(len(records), SPAN)
+    for n in ("t1", "t2", "unit"):
+        out[n] = records[n]
+    out["start"] = records["first"]
+    length = np.array([u.length for u in units])[records["unit"]]
+    out["end"] = records["first"] + (records["hi"].astype(np.int64) - records["lo"]) + length
+    return out
+
+
+# --- the family -------------------------------------------------------------------------------------------------
+
+
+def suffix_blocks(texts: DataFrame, units: tuple, bits: int) -> DataFrame:
+    """Packed rows of a batch (t1, t2, raw): new level records by range; records and spans that the task settled itself."""
+
+    def settle(r: np.ndarray, weight: np.ndarray, seed: int):
+        """r: a block's records; weight: how many equal texts each stands for."""
+        order = np.lexsort((r["hi"], r["lo"], r["h"], r["g"]))
+        r, weight = r[order], weight[order]
+        new = ~same_as_last(r, ("g", "h", "lo", "hi", "unit"))
+        start = np.flatnonzero(new)
+        if len(start):
+            total = np.add.reduceat(weight, start)
+            often = (total > 1)[np.cumsum(new) - 1]
+            if often.any():
+                yield packed(SPANS, *in_chunks(merged_spans(spans_of(r[often], units)), seed))
+            kinds = r[start]
+            kinds["w"] = np.minimum(total, 2)
+            fresh_g = ~same_as_last(kinds, ("g",))
+            at = np.flatnonzero(fresh_g)
+            here = np.add.reduceat(kinds["w"].astype(np.int64), at) > 1
+            known = here[np.cumsum(fresh_g) - 1]
+            if known.any():
+                yield packed(FOUND, *in_chunks(kinds[known], seed))
+            marks = np.zeros(int(here.sum()), RECORD)
+            marks["g"], marks["w"], marks["mark"] = kinds["g"][at][here], 2, 1
+            yield packed(LEVEL, *in_ranges(np.concatenate((kinds[~known], marks)), "g", bits))
+
+    def run(batches):
+        held, whose, weights, index, count, seed = [], [], [], {}, 0, 0
+        for batch in batches:
+            for part in (batch.slice(i, 200) for i in range(0, batch.num_rows, 200)):
+                for t1, t2, raw in zip(*(part.column(i).to_pylist() for i in range(3)), strict=True):
+                    at = index.get((t1, t2))
+                    if at is not None:
+                        weights[at] += 1
+                        continue
+                    index[t1, t2] = len(weights)
+                    for u, unit in enumerate(units):
+                        g, p, a, b, h = anchors_of(symbols(raw, unit), unit.length, unit.gram)
+                        if not len(g):
+                            continue
+                        r = np.zeros(len(g), RECORD)
+                        r["g"] = mix(g + np.uint64(u + 1))
+                        r["h"], r["t1"], r["t2"], r["first"], r["lo"], r["hi"], r["unit"] = h, t1, t2, a, p - b, p - a, u
+                        held.append(r), whose.append(np.full(len(g), len(weights), np.int32))
+                        count += len(g)
+                    weights.append(1)
+                    seed ^= t1 & 0xFFFF
+                if count >= BLOCK:
+                    yield from settle(np.concatenate(held), np.array(weights)[np.concatenate(whose)], seed)
+                    held, whose, weights, index, count = [], [], [], {}, 0
+        if held:
+            yield from settle(np.concatenate(held), np.array(weights)[np.concatenate(whose)], seed)
+
+    return texts.select("t1", "t2", "raw").mapInArrow(released(run), PACKED)
+
+
+def merge_scan(rows: DataFrame) -> DataFrame:
+    """Packed rows with a role (0 new, 1 a level that merges, 2 one that stays), range by range: the merged level, and records found for the first time."""
+
+    def scan(parts: list, roles: list, bucket: int):
+        r = np.concatenate(parts)
+        role = np.repeat(roles, [len(x) for x in parts])
+        order = np.argsort(r["g"], kind="stable")
+        r, role = r[order], role[order]
+        new = ~same_as_last(r, ("g",))
+        start = np.flatnonzero(new)
+        back = np.cumsum(new) - 1
+        twice = np.add.reduceat(r["w"].astype(np.int64), start) > 1
+        marked_before = np.add.reduceat(((r["mark"] > 0) & (role > 0)).astype(np.int64), start) > 0
+        found = twice[back] & (r["mark"] == 0) & ((role == 0) | ~marked_before[back])
+        if found.any():
+            yield packed(FOUND, *in_chunks(r[found], bucket))
+        here = np.flatnonzero(np.add.reduceat((role < 2).astype(np.int64), start) > 0)  # suffixes of the merged level
+        out = r[start[here]]
+        often = twice[here]
+        marks = np.zeros(int(often.sum()), RECORD)
+        marks["g"], marks["w"], marks["mark"] = out["g"][often], 2, 1
+        out[often] = marks
+        yield packed(LEVEL, [bucket], [out])
+
+    def run(batches):
+        last, parts, roles = None, [], []
+        for batch in batches:
+            for kind, bucket, data, role in zip(*(batch.column(i).to_pylist() for i in range(4)), strict=True):
+                if kind != LEVEL:
+                    yield packed(kind, [bucket], [np.frombuffer(data, np.uint8)])
+                    continue
+                if bucket != last and parts:
+                    yield from scan(parts, roles, last)
+                    parts, roles = [], []
+                last = bucket
+                parts.append(np.frombuffer(data, RECORD)), roles.append(role)
+        if parts:
+            yield from scan(parts, roles, last)
+
+    return rows.select("kind", "bucket", "data", "role").repartition("bucket").sortWithinPartitions("kind", "bucket").mapInArrow(released(run), PACKED)
 
 
-def raw_bytes(text: str) -> bytes:
-    return text.encode("utf-8", "surrogatepass")
+class SuffixFamily:
+    """Levels of sparse suffix arrays of texts (t1, t2, raw), each larger than the next, and what was found in them so far."""
 
+    def __init__(self, scratch: Scratch, units: tuple, bits: int):
+        self.scratch, self.units, self.bits = scratch, units, bits
+        self.levels: list[tuple[str, int]] = []  # table, batches in it
+        self.names: list[str] = []
+
+    def _read(self, name: str, kind: int) -> DataFrame:
+        return self.scratch.read(name, "bucket int, data binary, kind int").where(F.col("kind") == kind).select("kind", "bucket", "data")
+
+    def add(self, texts: DataFrame) -> None:
+        """Index a batch, scan it against all levels, and merge it with those that are no larger."""
+        size, kept = 1, len(self.levels)
+        while kept and self.levels[kept - 1][1] <= size:
+            kept -= 1
+            size += self.levels[kept][1]
+        rows = [suffix_blocks(texts, self.units, self.bits).withColumn("role", F.lit(0))]
+        rows += [self._read(name, LEVEL).withColumn("role", F.lit(1 if k >= kept else 2)) for k, (name, _) in enumerate(self.levels)]
+        name = f"batch-{len(self.names)}"
+        self.scratch.save(merge_scan(union_all(rows)), name, "kind")
+        for old, _ in self.levels[kept:]:
+            self.scratch.drop(f"{old}/kind={LEVEL}")
+        self.levels[kept:] = [(name, size)]
+        self.names.append(name)
+
+    def found(self) -> DataFrame:
+        """Packed records whose suffixes begin as another's does."""
+        return union_all([self._read(n, FOUND) for n in self.names])
+
+    def settled(self) -> DataFrame:
+        """Packed spans that the tasks found themselves."""
+        return union_all([self._read(n, SPANS) for n in self.names])
 
-class SuffixFamily:
-    """Levels of sparse suffix arrays: (g, row, at, first, last) sorted by g, each twice as large as the next at least."""
 
-    def __init__(self, scratch: Scratch):
-        self.scratch, self.levels, self.found, self.made = scratch, [], [], 0
+# --- from records to spans --------------------------------------------------------------------------------------
 
-    def _save(self, df: DataFrame, kind: str) -> DataFrame:
-        self.made += 1
-        return self.scratch.save(df, f"{kind}-{self.made}")
+ROW = "g long, h long, t1 long, t2 int, first int, lo int, hi int, unit int, w int"
+#: Ranges [start, end, ...] of a text in a unit's symbols.
+RANGES = "t1 long, t2 int, unit int, spans array<int>"
 
-    def add(self, batch: DataFrame) -> None:
-        """Index a batch of anchors; the keys that it shares with itself or with a level are found."""
-        new = self._save(batch.repartition("g").sortWithinPartitions("g"), "level")
-        own = new.groupBy("g").agg(F.count("*").alias("c"))
-        shared = [own.where("c > 1").select("g")]
-        shared += [level.join(new.select("g").distinct(), "g", "left_semi").select("g").distinct() for level, _ in self.levels]
-        self.found.append(self._save(union_all(shared).distinct(), "found"))
-        self.levels.append((new, 1))
-        while len(self.levels) > 1 and self.levels[-1][1] >= self.levels[-2][1]:
-            (a, m), (b, n) = self.levels.pop(), self.levels.pop()
-            self.levels.append((self._save(a.unionByName(b).repartition("g").sortWithinPartitions("g"), "level"), m + n))
 
-    def candidates(self) -> DataFrame:
-        """All anchors whose suffixes begin as another's does."""
-        keys = union_all(self.found).distinct()
-        return union_all([level for level, _ in self.levels]).join(keys, "g", "left_semi")
+def as_rows(found: DataFrame) -> DataFrame:
+    def run(batches):
+        for batch in batches:
+            for data in batch.column(0).to_pylist():
+                x = np.frombuffer(data, RECORD)
+                names = [n.split()[0] for n in ROW.split(", ")]
+                kinds = [pa.int64() if n in ("g", "h", "t1") else pa.int32() for n in names]
+                yield pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(x[n]).view(np.int64) if n in ("g", "h") else x[n].astype(np.int64), pa.int64()).cast(k) for n, k in zip(names, kinds, strict=True)], names)
 
+    return found.select("data").mapInArrow(released(run), ROW)
 
-def row_key(docs: DataFrame):
-    """A key that rows share only if doc_id and text are equal."""
-    return F.xxhash64(docs["doc_id"], F.coalesce(docs["text"], F.lit("")))
+
+def ranges_batch(x: np.ndarray) -> pa.RecordBatch:
+    """A row for each text and unit of merged spans."""
+    start = np.flatnonzero(~same_as_last(x, ("t1", "t2", "unit")))
+    flat = np.stack((x["start"], x["end"]), 1).ravel().astype(np.int32)
+    lists = pa.ListArray.from_arrays(pa.array(np.append(start, len(x)).astype(np.int32) * 2), pa.array(flat))
+    return pa.RecordBatch.from_arrays([pa.array(x["t1"][start]), pa.array(x["t2"][start]), pa.array(x["unit"][start].astype(np.int32)), lists], ["t1", "t2", "unit", "spans"])
+
+
+def as_ranges(spans: DataFrame) -> DataFrame:
+    """Rows of packed spans: (data binary)."""
+
+    def run(batches):
+        held, size = [], 0
+        for batch in batches:
+            for data in batch.column(0).to_pylist():
+                held.append(np.frombuffer(data, SPAN))
+                size += len(held[-1])
+                if size > BLOCK:
+                    yield ranges_batch(merged_spans(np.concatenate(held)))
+                    held, size = [], 0
+        if size:
+            yield ranges_batch(merged_spans(np.concatenate(held)))
+
+    return spans.select("data").mapInArrow(released(run), RANGES)
+
+
+def text_keys(text) -> list:
+    """Two columns that stand for a text."""
+    return [F.xxhash64(text).alias("t1"), F.hash(text).alias("t2")]
 
 
 def keyed_texts(docs: DataFrame) -> DataFrame:
-    d = clean_columns(docs, "doc_id", "text")
-    return d.select(row_key(d).alias("row"), F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
+    d = clean_columns(docs, "text").select(F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
+    return d.select(*text_keys(F.col("text")), F.col("text").cast("binary").alias("raw"))
 
 
-def scan(docs: DataFrame, batches: int, length: int, gram: int) -> DataFrame:
-    """One row for each anchor, and one without anchor for each document (its size and SHA-256)."""
+def wanted_texts(docs: DataFrame, lists: DataFrame) -> DataFrame:
+    """t1, t2, raw and the other columns of lists, which has a row a text. Of equal texts a task sends one; a bit table keeps back what nobody wants."""
 
-    def run(parts):
-        for part in parts:
-            for chunk in (part.slice(i, 64) for i in range(0, part.num_rows, 64)):
-                keys, ids, texts, groups = (chunk.column(i).to_pylist() for i in range(4))
-                g, row, at, first, last, batch, whose, size, sha = [], [], [], [], [], [], [], [], []
-                for key, doc_id, text, group in zip(keys, ids, texts, groups, strict=True):
-                    raw = raw_bytes(text)
-                    h, p, a, b = anchors_of(np.frombuffer(raw, np.uint8), length, gram)
-                    k = len(h)
-                    g.append(np.append(h.view(np.int64), 0)), row.append(np.full(k + 1, key))
-                    at.append(np.append(p, -1)), first.append(np.append(a, 0)), last.append(np.append(b, 0))
-                    batch.append(np.append(np.full(k, group), -1))
-                    whose.extend([None] * k + [doc_id]), size.extend([None] * k + [len(raw)]), sha.extend([None] * k + [hashlib.sha256(raw).hexdigest()])
-                cat = lambda x, t: pa.array(np.concatenate(x).astype(t))
-                yield pa.RecordBatch.from_arrays([cat(g, np.int64), cat(row, np.int64), cat(at, np.int32), cat(first, np.int32), cat(last, np.int32), cat(batch, np.int32), pa.array(whose, pa.int64()), pa.array(size, pa.int64()), pa.array(sha, pa.string())], ["g", "row", "at", "first", "last", "batch", "doc_id", "n_bytes", "sha"])
-
-    rows = docs.select("row", "doc_id", "text", F.pmod(F.xxhash64("doc_id"), F.lit(batches)).cast("int").alias("batch"))
-    return rows.mapInArrow(released(run), "g long, row long, at int, first int, last int, batch int, doc_id long, n_bytes long, sha string")
-
-
-def run_contexts(texts: DataFrame, anchors: DataFrame, length: int) -> DataFrame:
-    """For each candidate run: anchor g, offsets lo..hi of its starts before the anchor, hash and bytes of its context, where it stands."""
-    lists = anchors.groupBy("row").agg(F.collect_list(F.struct("g", "at", "first", "last")).alias("runs"))  # bounded by a document's own size
+    def once(batches):
+        seen: set = set()
+        for batch in batches:
+            keys = list(zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True))
+            new = []
+            for i, k in enumerate(keys):
+                if k not in seen:
+                    seen.add(k)
+                    new.append(i)
+            if new:
+                yield batch.take(pa.array(new))
+
+    texts = keyed_texts(docs)
+    near = marked(texts, texts["t1"], lists.select("t1")).where("_hit").select("t1", "t2", "raw").mapInArrow(released(once), "t1 long, t2 int, raw binary")
+    return near.join(lists, ["t1", "t2"])
 
-    def run(parts):
-        for part in parts:
-            for chunk in (part.slice(i, 32) for i in range(0, part.num_rows, 32)):
-                cols: list[list] = [[], [], [], [], [], [], []]
-                for row, text, runs in zip(chunk.column(0).to_pylist(), chunk.column(1).to_pylist(), chunk.column(2), strict=True):
-                    raw = raw_bytes(text)
-                    v = runs.values.flatten() if hasattr(runs.values, "flatten") else []
-                    g, at, first, last = (x.to_numpy(zero_copy_only=False).astype(np.int64) for x in v)
-                    h = slice_hash(prefix_hash(np.frombuffer(raw, np.uint8)), first, last + length).view(np.int64)
-                    for col, x in zip(cols[:6], (g, at - last, at - first, h, np.full(len(g), row), first), strict=True):
-                        col.append(x)
-                    cols[6].extend(raw[a : b + length] for a, b in zip(first.tolist(), last.tolist(), strict=True))
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in cols[:6]] + [pa.array(cols[6], pa.binary())], ["g", "lo", "hi", "h", "row", "first", "context"])
-
-    near = marked(texts, texts["row"], anchors.select("row")).where("_hit").drop("_hit")
-    joined = near.join(lists, "row").select("row", "text", "runs")
-    return joined.mapInArrow(released(run), "g long, lo long, hi long, h long, row long, first long, context binary")
-
-
-def stretch_hashes(g: int, lo: int, hi: int, context: bytes, length: int) -> np.ndarray:
-    """Hash of each stretch of a run, with the anchor and the stretch's place before it; from the first start to the last."""
-    k = np.arange(hi - lo + 1)
-    h = slice_hash(prefix_hash(np.frombuffer(context, np.uint8)), k, k + length)
-    return mix(h + np.uint64(g & (1 << 64) - 1) + (hi - k).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
 
+CONTEXT = "g long, h long, lo int, hi int, unit int, cnt long, t1 long, t2 int, first int, many boolean, context binary"
 
-def covered(flags: np.ndarray, length: int) -> list[int]:
-    """Flat [start, end, ...] of the bytes that flagged stretches cover, merged."""
-    at = np.flatnonzero(flags)
-    if not len(at):
-        return []
-    cut = np.flatnonzero(np.diff(at) > length) + 1
-    starts, ends = at[np.concatenate(([0], cut))], at[np.concatenate((cut, [len(at)])) - 1] + length
-    return np.stack((starts, ends), 1).ravel().tolist()
 
+def contexts(texts: DataFrame, units: tuple) -> DataFrame:
+    """The symbols round each variant that is to be compared; texts: t1, t2, raw, runs."""
+    names = [n.split()[0] for n in CONTEXT.split(", ")]
+    kinds = [pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.bool_(), pa.binary()]
 
-VARIANT = "g long, lo long, hi long, h long, spans array<int>"
+    def run(batches):
+        last = None
+        for batch in batches:
+            for part in (batch.slice(i, 64) for i in range(0, batch.num_rows, 64)):
+                cols: list[list] = [[] for _ in names]
+                for t1, t2, raw, runs in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), part.column(2).to_pylist(), part.column(3).to_pylist(), strict=True):
+                    if (t1, t2) == last:
+                        continue
+                    last = t1, t2
+                    data = {u: symbols(raw, units[u]) for u in {r["unit"] for r in runs}}
+                    for r in runs:
+                        x = data[r["unit"]][r["first"] : r["first"] + r["hi"] - r["lo"] + units[r["unit"]].length]
+                        for c, v in zip(cols, (r["g"], r["h"], r["lo"], r["hi"], r["unit"], r["cnt"], t1, t2, r["first"], r["many"], x.tobytes()), strict=True):
+                            c.append(v)
+                if cols[0]:
+                    yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names)
 
+    return texts.select("t1", "t2", "raw", "runs").mapInArrow(released(run), CONTEXT)
 
-def compare_variants(variants: DataFrame, length: int) -> DataFrame:
+
+def stretch_hashes(g: int, lo: int, hi: int, context: bytes, unit: Unit) -> np.ndarray:
+    """Hash of each stretch of a run, with the anchor and the stretch's place before it; from the first start to the last."""
+    k = np.arange(hi - lo + 1)
+    h = slice_hash(prefix_hash(np.frombuffer(context, np.uint8 if unit.kind == "byte" else np.uint64)), k, k + unit.length)
+    return mix(h + np.uint64(g & (1 << 64) - 1) + (hi - k).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+
+
+def compare_variants(variants: DataFrame, units: tuple) -> DataFrame:
     """Variants of the same anchor, in tasks that see all of an anchor's: which stretches another variant (or copy) has too."""
 
     def flush(rows):
-        hashes = [stretch_hashes(r[0], r[1], r[2], r[5], length) for r in rows]
+        hashes = [stretch_hashes(r[0], r[2], r[3], r[9], units[r[4]]) for r in rows]
         sizes = [len(x) for x in hashes]
         _, inverse = np.unique(np.concatenate(hashes), return_inverse=True)
-        weight = np.bincount(inverse, np.repeat([r[4] for r in rows], sizes))
+        weight = np.bincount(inverse, np.repeat([min(r[5], 2) for r in rows], sizes))
         flags = weight[inverse] > 1
-        parts = np.split(flags, np.cumsum(sizes)[:-1])
-        cols = [[r[i] for r in rows] for i in range(4)] + [[covered(f, length) for f in parts]]
-        kinds = [pa.int64()] * 4 + [pa.list_(pa.int32())]
-        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], ["g", "lo", "hi", "h", "spans"])
-
-    def run(parts):
+        whose = np.repeat(np.arange(len(rows)), sizes)
+        place = np.concatenate([np.arange(n) for n in sizes])
+        single = np.array([r[5] == 1 for r in rows])  # the others are known to be repeated as whole
+        hit = flags & single[whose]
+        if not hit.any():
+            return
+        r = whose[hit]
+        out = np.zeros(len(r), SPAN)
+        out["t1"], out["t2"], out["unit"] = (np.array([x[i] for x in rows])[r] for i in (6, 7, 4))
+        out["start"] = np.array([x[8] for x in rows])[r] + place[hit]
+        out["end"] = out["start"] + np.array([u.length for u in units])[out["unit"]]
+        yield ranges_batch(merged_spans(out))
+
+    def run(batches):
         held: list = []
-        for part in parts:
-            for row in zip(*(part.column(i).to_pylist() for i in range(6)), strict=True):
-                if len(held) >= 4000 and row[0] != held[-1][0]:
-                    yield flush(held)
+        last = None
+        for batch in batches:
+            for row in zip(*(batch.column(i).to_pylist() for i in range(10)), strict=True):
+                if row[:5] == last:  # a copy of the text
+                    continue
+                if len(held) >= 4000 and row[0] != last[0]:
+                    yield from flush(held)
                     held = []
+                last = row[:5]
                 held.append(row)
         if held:
-            yield flush(held)
-
-    return variants.select("g", "lo", "hi", "h", "cnt", "context").repartition("g").sortWithinPartitions("g").mapInArrow(released(run), VARIANT)
-
-
-def compare_many(variants: DataFrame, length: int) -> DataFrame:
-    """The same for anchors with any number of variants: stretches are counted by an aggregation, and met again by a join."""
-
-    def run(parts):
-        for part in parts:
-            for g, lo, hi, h, cnt, context in zip(*(part.column(i).to_pylist() for i in range(6)), strict=True):
-                s = stretch_hashes(g, lo, hi, context, length).view(np.int64)
-                k = len(s)
-                cols = [np.full(k, x) for x in (g, lo, hi, h, cnt)] + [s, np.arange(k)]
-                yield pa.RecordBatch.from_arrays([pa.array(c.astype(np.int64)) for c in cols], ["g", "lo", "hi", "h", "cnt", "s", "k"])
-
-    rows = variants.select("g", "lo", "hi", "h", "cnt", "context").mapInArrow(released(run), "g long, lo long, hi long, h long, cnt long, s long, k long")
-    twice = rows.groupBy("s").agg(F.sum("cnt").alias("n")).where("n > 1").select("s")
-    hit = rows.join(twice, "s").groupBy("g", "lo", "hi", "h").agg(F.collect_list(F.col("k").cast("int")).alias("ks"))  # at most length - gram + 1
-    return hit.select("g", "lo", "hi", "h", F.flatten(F.transform("ks", lambda k: F.array(k, k + length))).alias("spans"))
-
-
-def repeated_spans(docs: DataFrame, scratch: Scratch, length: int = LENGTH, gram: int = GRAM, batches: int = 4) -> tuple[DataFrame, DataFrame]:
-    """(row, spans) with flat byte ranges [start, end, ...] to remove, not merged; and row, doc_id, n_bytes, sha of each document."""
+            yield from flush(held)
+
+    rows = variants.select("g", "h", "lo", "hi", "unit", "cnt", "t1", "t2", "first", "context")
+    return rows.repartition("g").sortWithinPartitions("g", "h", "lo", "hi").mapInArrow(released(run), RANGES)
+
+
+def compare_many(variants: DataFrame, units: tuple, bits: int) -> DataFrame:
+    """The same for anchors with any number of variants: stretches meet by their hashes; a task settles what it has twice itself."""
+
+    def settle(x: np.ndarray):
+        """Spans of the stretches that occur twice, and what is left to ask others."""
+        x = x[np.lexsort((x["at"], x["t2"], x["t1"], x["s"]))]
+        x = x[~same_as_last(x, ("s", "t1", "t2", "at", "unit"))]
+        new = ~same_as_last(x, ("s",))
+        start = np.flatnonzero(new)
+        twice = np.add.reduceat(x["w"].astype(np.int64), start) > 1
+        often = twice[np.cumsum(new) - 1]
+        hit = x[often & (x["w"] == 1)]
+        out = np.zeros(len(hit), SPAN)
+        for n in ("t1", "t2", "unit"):
+            out[n] = hit[n]
+        out["start"] = hit["at"]
+        out["end"] = hit["at"] + np.array([u.length for u in units])[hit["unit"]]
+        ask = x[start].copy()
+        ask["w"][twice] = 2
+        return merged_spans(out), ask
+
+    def send(batches):
+        held, size, seed = [], 0, 0
+        for batch in batches:
+            for g, _, lo, hi, unit, cnt, t1, t2, first, context in zip(*(batch.column(i).to_pylist() for i in range(10)), strict=True):
+                s = stretch_hashes(g, lo, hi, context, units[unit])
+                r = np.zeros(len(s), STRETCH)
+                r["s"], r["t1"], r["t2"], r["at"], r["unit"], r["w"] = s, t1, t2, first + np.arange(len(s)), unit, min(cnt, 2)
+                held.append(r)
+                size += len(s)
+                seed ^= t1 & 0xFFFF
+                if size > BLOCK:
+                    yield from out(np.concatenate(held), seed)
+                    held, size = [], 0
+        if held:
+            yield from out(np.concatenate(held), seed)
+
+    def out(x, seed):
+        spans, ask = settle(x)
+        if len(spans):
+            yield packed(SPANS, *in_chunks(spans, seed))
+        yield packed(LEVEL, *in_ranges(ask, "s", bits))
+
+    def meet(batches):
+        last, held = None, []
+        for batch in batches:
+            for kind, bucket, data in zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True):
+                if kind == SPANS:
+                    yield ranges_batch(np.frombuffer(data, SPAN))
+                    continue
+                if bucket != last and held:
+                    spans, held = settle(np.concatenate(held))[0], []
+                    if len(spans):
+                        yield ranges_batch(spans)
+                last = bucket
+                held.append(np.frombuffer(data, STRETCH))
+        if held and len(spans := settle(np.concatenate(held))[0]):
+            yield ranges_batch(spans)
+
+    sent = variants.select("g", "h", "lo", "hi", "unit", "cnt", "t1", "t2", "first", "context").mapInArrow(released(send), PACKED)
+    return sent.repartition("bucket").sortWithinPartitions("kind", "bucket").mapInArrow(released(meet), RANGES)
+
+
+def range_bits(df: DataFrame) -> int:
+    """First bits of a hash that number the ranges of a level: more for larger inputs, by the optimizer's estimate."""
+    size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    return min(22, max(6, (size // RANGE_BYTES).bit_length()))
+
+
+def repeated_spans(docs: DataFrame, scratch: Scratch, units: tuple = (BYTES,), batches: int = 3) -> DataFrame:
+    """t1, t2, found: for each text with repeats an array of (unit, spans), flat ranges [start, end, ...] in the unit's symbols, not merged."""
     texts = keyed_texts(docs)
-    scanned = scratch.save(scan(texts, batches, length, gram), "scan")
-    whole = scanned.where("batch = -1").select("row", "doc_id", "n_bytes", "sha")
-    family = SuffixFamily(scratch)
+    bits = range_bits(docs)
+    family = SuffixFamily(scratch, units, bits)
     for k in range(batches):
-        family.add(scanned.where(F.col("batch") == k).select("g", "row", "at", "first", "last"))
-    runs = scratch.save(run_contexts(texts, scratch.save(family.candidates(), "candidates"), length), "runs")
-    key = ["g", "lo", "hi", "h"]
-    kinds = scratch.save(runs.groupBy(*key).agg(F.count("*").alias("cnt"), F.min(F.struct("row", "first")).alias("x")).select(*key, "cnt", F.col("x.row").alias("row"), F.col("x.first").alias("first")), "kinds")
-    per = kinds.groupBy("g").agg(F.count("*").alias("v")).where("v > 1")
-    several = kinds.join(per, "g").select(*key, "cnt", "row", "first", "v")
-    variants = scratch.save(several.join(runs.select(*key, "row", "first", "context"), [*key, "row", "first"]), "variants")
-    some = compare_variants(variants.where(F.col("v") <= GROUP), length)
-    many = compare_many(variants.where(F.col("v") > GROUP), length)
-    copies = kinds.where("cnt > 1").select(*key, F.array(F.lit(0), (F.col("hi") - F.col("lo") + length)).cast("array<int>").alias("spans"))
-    copies = copies.join(per.select("g"), "g", "left_anti")
-    hits = scratch.save(some.unionByName(many).unionByName(copies).where(F.size("spans") > 0), "hits")
-    placed = runs.select(*key, "row", "first").join(hits, key)
-    shifted = F.transform("spans", lambda x: (x + F.col("first")).cast("int"))
-    return placed.groupBy("row").agg(F.flatten(F.collect_list(shifted)).alias("spans")), whole
-
-
-def merged(spans: np.ndarray) -> np.ndarray:
-    """Disjoint sorted ranges of flat ones."""
-    x = spans.reshape(-1, 2)
+        family.add(texts.where(F.pmod(F.xxhash64("t1"), F.lit(batches)) == k))
+    rows = scratch.save(as_rows(family.found()), "found")
+    key = ["g", "unit", "lo", "hi", "h"]
+    kinds = rows.groupBy(*key).agg(F.sum("w").alias("cnt"), *[F.first(c).alias(c) for c in ("t1", "t2", "first")])  # of one row, all three
+    kinds = scratch.save(kinds, "kinds")
+    whole = rows.where("w = 1").join(kinds.where("cnt > 1").select(*key), key)
+    length = F.element_at(F.array(*[F.lit(u.length) for u in units]), F.col("unit") + 1)
+    whole = whole.select("t1", "t2", "unit", F.array("first", F.col("first") + F.col("hi") - F.col("lo") + length).alias("spans"))
+    per = kinds.groupBy("g").agg(F.count("*").alias("v"), F.min("cnt").alias("least")).where("v > 1 and least = 1").select("g", (F.col("v") > GROUP).alias("many"))
+    asked = kinds.join(per, "g").groupBy("t1", "t2").agg(F.collect_list(F.struct(*key, "cnt", "first", "many")).alias("runs"))  # at most a text's own anchors
+    variants = scratch.save(contexts(wanted_texts(docs, scratch.save(asked, "asked")), units), "variants")
+    few = compare_variants(variants.where("not many"), units)
+    many = compare_many(variants.where("many"), units, bits)
+    spans = union_all([as_ranges(family.settled()), whole, few, many])
+    out = scratch.save(spans.groupBy("t1", "t2").agg(F.collect_list(F.struct("unit", "spans")).alias("found")), "spans")  # at most a text's own stretches
+    scratch.drop(*family.names, "found", "kinds", "asked", "variants")
+    return out
+
+
+def merged(flat) -> np.ndarray:
+    """Disjoint sorted ranges (n, 2) of flat ones."""
+    x = np.asarray(flat, np.int64).reshape(-1, 2)
+    if not len(x):
+        return x
     x = x[np.argsort(x[:, 0], kind="stable")]
     top = np.maximum.accumulate(x[:, 1])
     cut = np.flatnonzero(x[1:, 0] > top[:-1]) + 1
     return np.stack((x[np.concatenate(([0], cut)), 0], top[np.concatenate((cut, [len(x)])) - 1]), 1)
 
 
+def ranges_in(found: list, units: tuple) -> list[np.ndarray]:
+    """Merged ranges of each unit."""
+    return [merged([v for x in found if x["unit"] == u for v in x["spans"]]) for u in range(len(units))]
+
+
+def byte_ranges(raw: bytes, found: list, units: tuple) -> np.ndarray:
+    """What all units found, in bytes; words from the first's begin to the last's end."""
+    out = []
+    for unit, r in zip(units, ranges_in(found, units), strict=True):
+        if unit.kind != "byte" and len(r):
+            start, end = word_edges(np.frombuffer(raw, np.uint8))
+            r = np.stack((start[r[:, 0]], end[r[:, 1] - 1]), 1)
+        out.append(r)
+    return merged(np.concatenate(out))
+
+
 def kept_bytes(raw: bytes, ranges: np.ndarray) -> bytes:
     at, out = 0, []
     for a, b in ranges.tolist():
@@ -301,49 +615,60 @@ def whole_characters(raw: bytes, ranges: np.ndarray) -> np.ndarray:
     return np.array(out, np.int64).reshape(-1, 2)
 
 
-def suffix_dedup(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, batches: int = 4) -> DataFrame:
-    """doc_id, n_bytes, n_removed, n_spans, kept_sha256 of every row of docs (doc_id, text)."""
+def suffix_dedup(docs: DataFrame, units: tuple = (BYTES, WORDS), batches: int = 3) -> DataFrame:
+    """doc_id, n_bytes, n_removed, n_spans, kept_sha256 of every row of docs (doc_id, text), by the first unit, which is bytes; for a further unit of
+    words n_passage_words, the words in repeated passages of its length."""
     scratch = Scratch(docs.sparkSession, "suffix")
-    spans, whole = repeated_spans(docs, scratch, length, gram, batches)
-    spans = scratch.save(spans, "spans")
-    texts = keyed_texts(docs)
+    spans = repeated_spans(docs, scratch, units, batches)
+    more = ["n_passage_words"] if len(units) > 1 else []
 
     def run(parts):
         for part in parts:
             rows = []
-            for doc_id, text, s in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), part.column(2), strict=True):
-                raw = raw_bytes(text)
-                r = merged(s.values.to_numpy().astype(np.int64))
-                rows.append((doc_id, len(raw), int((r[:, 1] - r[:, 0]).sum()), len(r), hashlib.sha256(kept_bytes(raw, r)).hexdigest()))
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (*[pa.int64()] * 4, pa.string()), strict=True)], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
-
-    near = marked(texts, texts["row"], spans.select("row")).where("_hit").drop("_hit")
-    cut = near.join(spans, "row").select("doc_id", "text", "spans").mapInArrow(released(run), "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
-    rest = whole.join(spans.select("row"), "row", "left_anti").select("doc_id", "n_bytes", F.lit(0).cast("long").alias("n_removed"), F.lit(0).cast("long").alias("n_spans"), F.col("sha").alias("kept_sha256"))
-    return cut.unionByName(rest)
-
-
-def without_repeats(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, batches: int = 4) -> DataFrame:
-    """docs with the repeated bytes taken out of text, cut back to whole characters; all other columns as they are."""
+            for t1, t2, raw, found in zip(*(part.column(i).to_pylist() for i in range(4)), strict=True):
+                r, *rest = ranges_in(found, units)
+                count = lambda x: int((x[:, 1] - x[:, 0]).sum())
+                rows.append((t1, t2, count(r), len(r), hashlib.sha256(kept_bytes(raw, r)).hexdigest(), *map(count, rest)))
+            kinds = (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.string(), *[pa.int64()] * len(more))
+            names = ["t1", "t2", "n_removed", "n_spans", "kept_sha256", *more]
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names)
+
+    schema = "t1 long, t2 int, n_removed long, n_spans long, kept_sha256 string" + "".join(f", {c} long" for c in more)
+    cut = wanted_texts(docs, spans).select("t1", "t2", "raw", "found").mapInArrow(released(run), schema).dropDuplicates(["t1", "t2"])
+    cut = scratch.save(cut, "cut")
+    d = clean_columns(docs, "doc_id", "text").select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
+    d = d.select("doc_id", *text_keys(F.col("text")), F.octet_length("text").cast("long").alias("n_bytes"), F.sha2("text", 256).alias("sha"))
+    m = marked(d, d["t1"], cut.select("t1"))
+    none = F.lit(0).cast("long")
+    rest = m.where("not _hit").select("doc_id", "n_bytes", none.alias("n_removed"), none.alias("n_spans"), F.col("sha").alias("kept_sha256"), *[none.alias(c) for c in more])
+    near = m.where("_hit").drop("_hit").join(cut, ["t1", "t2"], "left")
+    near = near.select("doc_id", "n_bytes", *[F.coalesce(c, none).alias(c) for c in ("n_removed", "n_spans")], F.coalesce("kept_sha256", "sha").alias("kept_sha256"), *[F.coalesce(c, none).alias(c) for c in more])
+    return rest.unionByName(near)
+
+
+def without_repeats(docs: DataFrame, units: tuple = (BYTES, WORDS), batches: int = 3) -> DataFrame:
+    """docs with what repeats in any unit taken out of text, cut back to whole characters; all other columns as they are."""
     scratch = Scratch(docs.sparkSession, "suffix")
-    spans = scratch.save(repeated_spans(docs, scratch, length, gram, batches)[0], "spans")
+    spans = repeated_spans(docs, scratch, units, batches)
 
     @F.pandas_udf("string")
-    def cut(texts, ranges):
+    def cut(texts, found):
+        import pandas as pd
+
         out = []
-        for text, s in zip(texts, ranges, strict=True):
-            if text is None or s is None or not len(s):
+        for text, f in zip(texts, found, strict=True):
+            if text is None or f is None or not len(f):
                 out.append(text)
                 continue
-            raw = raw_bytes(text)
-            out.append(kept_bytes(raw, whole_characters(raw, merged(np.asarray(s, np.int64)))).decode("utf-8", "surrogatepass"))
-        import pandas as pd
-
+            raw = text.encode("utf-8", "surrogatepass")
+            out.append(kept_bytes(raw, whole_characters(raw, byte_ranges(raw, f, units))).decode("utf-8", "surrogatepass"))
         return pd.Series(out, dtype=object)
 
-    s = spans.select(F.col("row").alias("_row"), F.col("spans").alias("_spans"))
-    m = marked(docs.withColumn("_key", row_key(docs)), F.col("_key"), s.select("_row"))
-    rest = m.where("_hit").join(s, F.col("_key") == F.col("_row"), "left")
+    k1, k2, hit, found = fresh(docs, "t1", "t2", "hit", "found")
+    s = spans.toDF(k1, k2, found)
+    one, two = text_keys(F.coalesce(docs["text"], F.lit("")))
+    m = marked(docs.withColumns({k1: one, k2: two}), F.col(k1), s.select(k1), hit)
+    rest = m.where(F.col(hit)).join(s, [k1, k2], "left")
     cut = cut.asNondeterministic()  # evaluated once, not again in filters above
-    done = rest.select(*[cut(F.col("text"), F.col("_spans")).alias("text") if c == "text" else F.col(c) for c in docs.columns])
-    return m.where("not _hit").select(*docs.columns).unionByName(done)
+    done = rest.select(*[cut(F.col("text"), F.col(found)).alias("text") if c == "text" else F.col(f"`{c}`") for c in docs.columns])
+    return m.where(~F.col(hit)).select(*[F.col(f"`{c}`") for c in docs.columns]).unionByName(done)

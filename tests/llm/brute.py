@@ -48,19 +48,48 @@ def jaccard_groups(rows: list[tuple[int, str | None]], percent: int = 80) -> dic
     return {i: (len(s), find(i)) for i, s in sets.items()}
 
 
+def covered(sequences: list, k: int) -> list[bytearray]:
+    """Which places of each sequence lie in windows of k that occur twice or more."""
+    seen: Counter = Counter(s[p : p + k] for s in sequences for p in range(len(s) - k + 1))
+    out = []
+    for s in sequences:
+        gone = bytearray(len(s))
+        for p in range(len(s) - k + 1):
+            if seen[s[p : p + k]] > 1:
+                gone[p : p + k] = b"\1" * k
+        out.append(gone)
+    return out
+
+
 def repeated_bytes(rows: list[tuple[int, str | None]], k: int = 400) -> dict[int, tuple[int, int, int, str]]:
     """doc_id -> (bytes, removed, spans, SHA-256 of the rest)."""
-    texts = [(i, (t or "").encode()) for i, t in rows]
-    seen: Counter = Counter()
-    for _, b in texts:
-        for p in range(len(b) - k + 1):
-            seen[b[p : p + k]] += 1
+    texts = [(t or "").encode() for _, t in rows]
     out = {}
-    for i, b in texts:
-        gone = bytearray(len(b))
-        for p in range(len(b) - k + 1):
-            if seen[b[p : p + k]] > 1:
-                gone[p : p + k] = b"\1" * k
+    for (i, _), b, gone in zip(rows, texts, covered(texts, k), strict=True):
         spans = sum(1 for p in range(len(b)) if gone[p] and (p == 0 or not gone[p - 1]))
         out[i] = (len(b), sum(gone), spans, hashlib.sha256(bytes(x for x, g in zip(b, gone, strict=True) if not g)).hexdigest())
     return out
+
+
+def repeated_words(rows: list[tuple[int, str | None]], k: int = 50) -> dict[int, int]:
+    """doc_id -> words in repeated windows of k words."""
+    return {i: sum(gone) for (i, _), gone in zip(rows, covered([tuple(WORD.findall(t or "")) for _, t in rows], k), strict=True)}
+
+
+def without_repeats(rows: list[tuple[int, str | None]], k: int = 400, words: int = 50) -> dict[int, str]:
+    """doc_id -> the text without repeated strings of k bytes and passages of so many words, whole characters only."""
+    texts = [t or "" for _, t in rows]
+    found = [[m.span() for m in WORD.finditer(t)] for t in texts]
+    by_byte = covered([t.encode() for t in texts], k)
+    by_word = covered([tuple(t[a:b] for a, b in w) for t, w in zip(texts, found, strict=True)], words)
+    out = {}
+    for (i, _), t, gone, w, also in zip(rows, texts, by_byte, found, by_word, strict=True):
+        at = [0]
+        for c in t:
+            at.append(at[-1] + len(c.encode()))
+        for j, (a, b) in enumerate(w):
+            if also[j]:  # with the white space before the next covered word
+                end = w[j + 1][0] if j + 1 < len(w) and also[j + 1] else b
+                gone[at[a] : at[end]] = b"\1" * (at[end] - at[a])
+        out[i] = "".join(c for j, c in enumerate(t) if not all(gone[at[j] : at[j + 1]]))
+    return out

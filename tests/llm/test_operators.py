@@ -326,23 +326,71 @@ def test_chat(spark):
     assert op8_chat.rotate(turns.limit(0)).count() == 0
 
 
+def removed(rows):
+    return {r.doc_id: (r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in rows}
+
+
 def test_suffix_dedup(spark, sf):
     d = spark.read.parquet(f"{sf}/documents.parquet").where("doc_id < 400")
-    got = {r.doc_id: (r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in op9_suffix_dedup.suffix_dedup(d).collect()}
-    assert got == brute.repeated_bytes([(r.doc_id, r.text) for r in d.collect()])
+    rows = op9_suffix_dedup.suffix_dedup(d).collect()
+    data = [(r.doc_id, r.text) for r in d.collect()]
+    assert removed(rows) == brute.repeated_bytes(data)
+    assert {r.doc_id: r.n_passage_words for r in rows} == brute.repeated_words(data)
 
 
 @pytest.mark.parametrize("many", [False, True])
-def test_suffix_dedup_small_lengths(spark, monkeypatch, many):
-    """Periodic text, overlaps, matches in one document, and variants of one anchor by either way of comparing them."""
+@pytest.mark.parametrize("batches", [1, 2, 5])
+def test_suffix_dedup_small_lengths(spark, monkeypatch, many, batches):
+    """Periodic text, overlaps, matches in one document, variants of one anchor by either way of comparing them, copies, all sizes of the family."""
     if many:
         monkeypatch.setattr(op9_suffix_dedup, "GROUP", 1)
     rng = random.Random(6)
     block = "".join(rng.choice("abcdé ") for _ in range(90))
     texts = ["xy" * 80, "z" * 100 + block, block[:60] + "Q" + block[10:], block + block, "ab" * 30 + "c" + "ab" * 30, "", None, "short", "".join(rng.choice("ab") for _ in range(400))]
     texts += ["".join(rng.choice("abcdefgh") for _ in range(20)) + block[20:80] + "".join(rng.choice("abcdefgh") for _ in range(9)) for _ in range(12)]
-    got = {r.doc_id: (r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in op9_suffix_dedup.suffix_dedup(docs(spark, texts), length=30, gram=8, batches=5).collect()}
-    assert got == brute.repeated_bytes(list(enumerate(texts)), 30)
+    texts += [texts[9], texts[12], texts[12], texts[0]]
+    units = (op9_suffix_dedup.Unit("byte", 30, 8), op9_suffix_dedup.Unit("word", 6, 2))
+    rows = op9_suffix_dedup.suffix_dedup(docs(spark, texts).repartition(3), units, batches).collect()
+    assert removed(rows) == brute.repeated_bytes(list(enumerate(texts)), 30)
+    assert {r.doc_id: r.n_passage_words for r in rows} == brute.repeated_words(list(enumerate(texts)), 6)
+
+
+def test_suffix_dedup_blocks(spark, monkeypatch):
+    """The same when a task sends many small blocks."""
+    monkeypatch.setattr(op9_suffix_dedup, "BLOCK", 5)
+    monkeypatch.setattr(op9_suffix_dedup, "GROUP", 3)
+    rng = random.Random(8)
+    word = lambda: "".join(rng.choice("abcdefghij") for _ in range(rng.randrange(1, 8)))
+    passages = [" ".join(word() for _ in range(n)) for n in (30, 70, 160)]
+    texts = [" ".join([*(word() for _ in range(rng.randrange(80))), rng.choice(passages), *(word() for _ in range(rng.randrange(80)))]) for _ in range(60)]
+    texts += texts[:10]
+    rows = op9_suffix_dedup.suffix_dedup(docs(spark, texts).repartition(4)).collect()
+    assert removed(rows) == brute.repeated_bytes(list(enumerate(texts)))
+    assert {r.doc_id: r.n_passage_words for r in rows} == brute.repeated_words(list(enumerate(texts)))
+
+
+def test_equal_rows_are_one_text(spark):
+    """What the tasks send grows with the tasks, not with the copies."""
+    rng = random.Random(9)
+    text = " ".join("".join(rng.choice("abcdefghij") for _ in range(6)) for _ in range(400))
+    sent = []
+    for copies in (2, 50, 400):
+        d = docs(spark, [text] * copies).repartition(2)
+        got = op9_suffix_dedup.suffix_blocks(op9_suffix_dedup.keyed_texts(d), (op9_suffix_dedup.BYTES, op9_suffix_dedup.WORDS), 6)
+        sent.append(got.agg(F.sum(F.length("data"))).first()[0])
+        assert {(r.n_removed, r.n_spans, r.n_passage_words) for r in op9_suffix_dedup.suffix_dedup(d).collect()} == {(len(text), 1, 400)}
+    assert sent[2] <= sent[1] <= 3 * sent[0]
+
+
+def test_long_text(spark):
+    """One text of three million characters that holds a passage of another."""
+    rng = random.Random(10)
+    words = ["".join(rng.choice("abcdefghijklmnop") for _ in range(rng.randrange(2, 9))) for _ in range(5000)]
+    long = " ".join(rng.choice(words) for _ in range(500_000))
+    at = long.index(" ", 1_500_000) + 1
+    d = docs(spark, [long, "start " + long[at : at + 2000] + " end"])
+    n, m = (r.n_removed for r in sorted(op9_suffix_dedup.suffix_dedup(d).collect(), key=lambda r: r.doc_id))
+    assert 2000 <= n == m <= 2002
 
 
 def test_suffix_dedup_odd_rows(spark, odd):
@@ -354,6 +402,29 @@ def test_suffix_dedup_odd_rows(spark, odd):
     assert cut.columns == odd.columns and cut.count() == odd.count()
 
 
+CLASHES = ["_key", "_hit", "_t1", "_T2", "_found", "_slot", "_w", "_word", "_bits", "_id", "_n", "_k", "_src", "_times", "_limit", "t1", "g", "h", "row", "comp", "n", "size", "label", "fold", "meta", "raw", "a.b"]
+
+
+def clashing(d):
+    return d.select("*", *[F.lit(f"mine {c}").alias(c) for c in CLASHES])
+
+
+def test_clashing_columns(spark, tiny):
+    """Extra columns with the operators' own inner names come through the stages as they are."""
+    import corpus_pipeline
+
+    d = clashing(spark.read.parquet(f"{tiny}/documents.parquet"))
+    plain = spark.read.parquet(f"{tiny}/documents.parquet")
+    for _, stage in corpus_pipeline.STAGES[:4]:
+        got = stage(spark, d, tiny)
+        assert got.columns == d.columns
+        rows = got.collect()
+        assert {r[c] for r in rows for c in CLASHES if c in r.asDict()} <= {f"mine {c}" for c in CLASHES} and rows
+        assert all(r[c] == f"mine {c}" for r in rows for c in CLASHES)
+        assert Counter((r.doc_id, r.text) for r in rows) == Counter((r.doc_id, r.text) for r in stage(spark, plain, tiny).collect())
+    assert stage is corpus_pipeline.STAGES[3][1] and corpus_pipeline.STAGES[4][1](spark, d, tiny).count() == corpus_pipeline.STAGES[4][1](spark, plain, tiny).count()
+
+
 def test_cotraining_on_held_out_labels(spark):
     sf = "/root/testdata/sf0.1"
     labels = spark.read.parquet(f"{sf}/labels.parquet")
@@ -388,10 +459,9 @@ def test_pipeline_stages(spark, tiny):
         d = new
     groups = brute.jaccard_groups([(r.doc_id, r.text) for r in kept[1][0].collect()])
     assert {r.doc_id for r in kept[1][1].collect()} == {i for i, (_, c) in groups.items() if i == c}
-    removed = brute.repeated_bytes([(r.doc_id, r.text) for r in kept[2][0].collect()])
-    for r in kept[2][1].collect():
-        n, gone, spans, _ = removed[r.doc_id]
-        assert n - gone <= len(r.text.encode()) <= n - gone + 6 * spans and r.n_chars == len(r.text)
+    rest = brute.without_repeats([(r.doc_id, r.text) for r in kept[2][0].collect()])
+    assert {r.doc_id: r.text for r in kept[2][1].collect()} == {i: t for i, t in rest.items() if t}
+    assert all(r.n_chars == len(r.text) for r in kept[2][1].collect())
     counts = Counter(r.doc_id for r in kept[3][1].collect())
     want = {r.doc_id: r.taken // r.size for r in op4_mixing.mix_counts(kept[3][0]).collect() if r.size}
     assert counts == Counter({k: v for k, v in want.items() if v})
