@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from segmdl.llm import op1_packing, op2_jaccard, op4_mixing, op9_suffix_dedup, op10_cotraining
-from segmdl.llm.common import Scratch, table, without_ids
+from segmdl.llm.common import Scratch, cleaned, table, without_ids
 from segmdl.llm.queries import PATHS
 
 
@@ -25,10 +25,11 @@ def ngram_jaccard_join(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Dat
 
 
 def suffix_array_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Without the bytes of long repeated strings; n_chars follows. A document without text left goes."""
+    """Without strings of 400 bytes and passages of 50 words that repeat; n_chars follows. A document without text left goes."""
     cut = op9_suffix_dedup.without_repeats(docs)
-    columns = [F.when(F.col("text").isNotNull(), F.length("text")).otherwise(F.col(c)).cast("long").alias(c) if c == "n_chars" else F.col(c) for c in cut.columns]
-    return cut.select(*columns).where(F.col("text").isNull() | (F.col("text") != ""))
+    if "n_chars" in cut.columns:
+        cut = cut.withColumn("n_chars", F.when(F.col("text").isNotNull(), F.length("text")).otherwise(F.col("n_chars")).cast("long"))
+    return cut.where(F.col("text").isNull() | (F.col("text") != ""))
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -54,11 +55,12 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All stages over documents; each stage's rows are a written table before the next reads them."""
+    """All stages over documents; each stage's rows are a written table before the next reads them. Only the last one's tables stay, as the result is lazy."""
     scratch = Scratch(spark, "pipeline")
     docs = table(spark, sf_dir, "documents")
-    for k, (_, stage) in enumerate(STAGES):
-        docs = stage(spark, docs, sf_dir)
-        if k < len(STAGES) - 1:
-            docs = scratch.save(docs, f"stage-{k}")
-    return docs
+    for k, (_, stage) in enumerate(STAGES[:-1]):
+        with cleaned(spark):
+            docs = scratch.save(stage(spark, docs, sf_dir), f"stage-{k}")
+        if k:
+            scratch.drop(f"stage-{k - 1}")
+    return STAGES[-1][1](spark, docs, sf_dir)
