@@ -1,9 +1,10 @@
 """Quality classifier by co-training a text-content view and a page-metadata view.
 
-Each view is a naive Bayes model over binned statistics, so fitting it is adding counts, and a fit over all documents is one
-aggregation of bounded size. Labelled documents start both models. In every round each view scores all unlabelled documents and
-hands those it is sure of, with its verdict, to the other view; where both are sure and disagree nobody learns. Then each view is
-calibrated, by weights for its statistics' log odds, on a bounded number (fit_rows) of labelled documents, those kept out of the counts first, and
+Each view is a naive Bayes model, so fitting it is adding counts, and a fit over all documents is one aggregation of bounded size. The text view has
+binned statistics of characters, words and repetition, and the presence of hashed words and character trigrams; the metadata view has language and source
+(hashed into so many slots that values do not meet) and binned sizes. Labelled documents start both models. In every round each view scores all unlabelled
+documents and hands those it is sure of, with its verdict, to the other view; where both are sure and disagree nobody learns. Then each view is
+calibrated, by weights for its parts' log odds, on a bounded number (fit_rows) of labelled documents, those kept out of the counts first, and
 the calibrated views are combined for all documents.
 
 Null text is empty and has a defined score; labels of one document are averaged and ties count as good; a null label is none; without labels of
@@ -12,8 +13,10 @@ both kinds every document is kept with score 0.5; equal rows get equal scores; e
 
 from __future__ import annotations
 
+import hashlib
 import math
 import re
+import zlib
 from collections import Counter
 
 import numpy as np
@@ -21,12 +24,20 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, clean_columns, released
+from .common import Scratch, clean_columns, mix, released, word_edges, word_hashes
 
 BINS = 24
-VIEWS = {"text": 16, "meta": 8}
-#: Labelled documents, by hash, on which the weights of the statistics are fitted at most.
+#: Slots of hashed words and trigrams, and of languages and sources.
+WORD_BITS, TRIGRAM_BITS, LANG_BITS, SOURCE_BITS = 14, 12, 12, 18
+#: Values of each part of a view; a document has one value of each.
+PARTS = {"text": [BINS] * 16, "meta": [1 << LANG_BITS, 1 << SOURCE_BITS, *[BINS] * 6]}
+#: Values of the sets of a view; a document has any number of each.
+SETS = {"text": [1 << WORD_BITS, 1 << TRIGRAM_BITS], "meta": []}
+VIEWS = ("text", "meta")
+#: Labelled documents, by hash, on which the weights of the parts are fitted at most.
 FIT_ROWS = 20_000
+#: Tables of counts are summed in slices of so many numbers.
+SLICE = 1 << 12
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 PLAIN, MARKED = re.compile(r"[^\W\d_]+[.,;:!?)\"']?"), re.compile(r"[^\w\s]{2,}$")
 
@@ -41,6 +52,14 @@ def grade(x: float, per_double: float = 2.0) -> int:
     return min(BINS - 1, int(math.log2(x + 1) * per_double))
 
 
+def slot(value: str | None, bits: int) -> int:
+    """A hashed value; none has a slot of its own."""
+    if value is None:
+        return 0
+    digest = hashlib.blake2b(value.encode("utf-8", "surrogatepass"), digest_size=8).digest()
+    return 1 + int.from_bytes(digest, "little") % ((1 << bits) - 1)
+
+
 def text_view(text: str) -> list[int]:
     """Statistics of what is written: classes of characters, words and their repetition."""
     words = WORD.findall(text)
@@ -63,91 +82,178 @@ def text_view(text: str) -> list[int]:
     ]
 
 
+def present(hashes: np.ndarray, bits: int) -> np.ndarray:
+    """The slots that occur, sorted."""
+    return np.flatnonzero(np.bincount((hashes >> np.uint64(64 - bits)).astype(np.int64), minlength=1)).astype(np.uint16)
+
+
+def content_view(text: str) -> tuple[np.ndarray, np.ndarray]:
+    """Slots of the words, A-Z lower-cased, and of the trigrams of bytes inside words and over single separators."""
+    raw = np.frombuffer(text.encode("utf-8", "surrogatepass").lower(), np.uint8)
+    start, _ = word_edges(raw)
+    if not len(start):
+        return np.zeros(0, np.uint16), np.zeros(0, np.uint16)
+    b = raw.astype(np.uint64)
+    grams = mix(b[:-2] << np.uint64(16) | b[1:-1] << np.uint64(8) | b[2:]) if len(b) > 2 else np.zeros(0, np.uint64)
+    return present(word_hashes(text), WORD_BITS), present(grams, TRIGRAM_BITS)
+
+
 def meta_view(text: str, lang: str | None, source: str | None, n_chars: int | None) -> list[int]:
     """What a crawler notes of a page: language, source, size and the shape of its lines."""
     lines = text.split("\n")
     full = [x for x in lines if x.strip()]
     longest = max(map(len, lines))
     return [
-        sum((lang or "").encode()) % BINS, sum((source or "").encode()) % BINS, grade(n_chars if n_chars and n_chars > 0 else len(text), 1.2), grade(len(full)),
+        slot(lang, LANG_BITS), slot(source, SOURCE_BITS), grade(n_chars if n_chars and n_chars > 0 else len(text), 1.2), grade(len(full)),
         grade(len(text) / max(1, len(full)), 2), grade(longest, 1.5), step(1 - len(set(full)) / max(1, len(full))), step(len(text.encode("utf-8", "surrogatepass")) / max(1, len(text)) - 1),
     ]
 
 
+FEATURES = "doc_id long, text array<int>, meta array<int>, words binary, trigrams binary"
+
+
 def features(docs: DataFrame, labels: DataFrame | None) -> DataFrame:
-    """doc_id, text bins, meta bins, label (1 good, 0 bad, null), fold (0..4) of every row."""
+    """doc_id, values of both views' parts, packed slots of the sets, label (1 good, 0 bad, null), fold (0..4) of every row."""
     d = clean_columns(docs, "doc_id", "text", "lang", "source", "n_chars").select(
         F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"), F.col("lang").cast("string").alias("lang"), F.col("source").cast("string").alias("source"), F.col("n_chars").cast("long").alias("n_chars")
-    )
+    )
 
     def run(batches):
-        for batch in batches:
+        for batch in (b.slice(i, 200) for b in batches for i in range(0, b.num_rows, 200)):
             rows = list(zip(*(batch.column(i).to_pylist() for i in range(1, 5)), strict=True))
             one = pa.array([text_view(r[0]) for r in rows], pa.list_(pa.int32()))
             two = pa.array([meta_view(*r) for r in rows], pa.list_(pa.int32()))
-            yield pa.RecordBatch.from_arrays([batch.column(0), one, two], ["doc_id", "text", "meta"])
+            words, grams = zip(*(content_view(r[0]) for r in rows), strict=True)
+            sets = [pa.array([x.tobytes() for x in s], pa.binary()) for s in (words, grams)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), one, two, *sets], ["doc_id", "text", "meta", "words", "trigrams"])
 
-    made = d.mapInArrow(released(run), "doc_id long, text array<int>, meta array<int>")
+    made = d.mapInArrow(released(run), FEATURES)
+    names = ["doc_id", "text", "meta", "words", "trigrams"]
     if labels is None:
-        return made.select("*", F.lit(None).cast("int").alias("label"), F.lit(0).alias("fold"))
+        return made.select(*names, F.lit(None).cast("int").alias("label"), F.lit(0).alias("fold"))
     given = clean_columns(labels, "doc_id", "quality").where("quality is not null").groupBy(F.col("doc_id").alias("l_id")).agg(F.when(F.avg("quality") >= 0.5, 1).otherwise(0).alias("label"))
     fold = F.pmod(F.xxhash64("doc_id"), F.lit(5)).cast("int").alias("fold")
-    return made.join(given, made["doc_id"] == given["l_id"], "left").select("doc_id", "text", "meta", "label", fold)
-
+    return made.join(given, made["doc_id"] == given["l_id"], "left").select(*names, "label", fold)
 
-class Bayes:
-    """Log odds of good against bad by counts[label][feature][bin]."""
 
-    def __init__(self, counts: np.ndarray):
-        smooth = counts + 0.5
-        odds = np.log(smooth / smooth.sum(2, keepdims=True))
-        self.table = np.clip(odds[1] - odds[0], -4, 4)
+class View:
+    """Rows of one view: values (rows, parts), and each set as slots with the rows' ends."""
 
-    def parts(self, bins: np.ndarray) -> np.ndarray:
-        return self.table[np.arange(bins.shape[1]), bins]
+    def __init__(self, name: str, batch):
+        column = lambda n: batch.column(batch.schema.get_field_index(n))
+        parts = column(name)
+        self.values = parts.flatten().to_numpy(zero_copy_only=False).reshape(-1, len(PARTS[name])).astype(np.int64)
+        self.sets = []
+        for n in ("words", "trigrams") if name == "text" else ():
+            packed = [np.frombuffer(x, np.uint16) for x in column(n).to_pylist()]
+            self.sets.append((np.concatenate([np.zeros(0, np.uint16), *packed]).astype(np.int64), np.array([len(x) for x in packed], np.int64)))
 
-    def score(self, bins: np.ndarray) -> np.ndarray:
-        return self.parts(bins).sum(1)
 
+class Counts:
+    """How many documents of each label (bad, good) have each value, part after part and set after set; and how many documents there are."""
 
-def matrix(column: pa.Array, width: int) -> np.ndarray:
-    return column.flatten().to_numpy(zero_copy_only=False).reshape(-1, width).astype(np.int64)
+    def __init__(self, name: str):
+        self.sizes = PARTS[name] + SETS[name]
+        self.begins = np.concatenate(([0], np.cumsum(self.sizes)))
+        self.n = np.zeros((2, self.begins[-1] + 1))  # the last column counts documents
 
+    def add(self, rows: View, told: np.ndarray) -> None:
+        for y in (0, 1):
+            at = told == y
+            self.n[y, -1] += at.sum()
+            for k in range(rows.values.shape[1]):
+                self._count(y, k, rows.values[at, k])
+            for k, (slots, lengths) in enumerate(rows.sets, rows.values.shape[1]):
+                self._count(y, k, slots[np.repeat(at, lengths)])
 
-COUNTS = "view string, label int, feature int, bin int, n long"
+    def _count(self, y: int, k: int, values: np.ndarray) -> None:
+        self.n[y, self.begins[k] : self.begins[k + 1]] += np.bincount(values, minlength=self.sizes[k])
 
 
-def add_counts(rows: DataFrame, models: dict, sure: float) -> dict[str, np.ndarray]:
-    """Counts of both views over all rows: labelled rows of folds 1 to 4 as labelled, unlabelled rows as the other view says when sure."""
+class Bayes:
+    """Log odds of good against bad: of each part's value, and of each set the slots' mean times the root of their number."""
+
+    def __init__(self, counts: Counts):
+        bad, good = counts.n
+        every = max(1.0, bad[-1] + good[-1])
+        # One document is spread over the labels by their shares, so a value never seen speaks for neither.
+        odds = np.log((good[:-1] + good[-1] / every) / max(1.0, good[-1])) - np.log((bad[:-1] + bad[-1] / every) / max(1.0, bad[-1])) if good[-1] and bad[-1] else np.zeros(counts.begins[-1])
+        self.table, self.begins = np.clip(odds, -4, 4), counts.begins
+
+    def parts(self, rows: View) -> np.ndarray:
+        n = rows.values.shape[1]
+        out = [self.table[self.begins[:n] + rows.values]]
+        for k, (slots, lengths) in enumerate(rows.sets, n):
+            odds = np.clip(self.table[self.begins[k] + slots], -1, 1)
+            total = np.bincount(np.repeat(np.arange(len(lengths)), lengths), odds, len(lengths))
+            out.append(np.clip(total / np.sqrt(np.maximum(lengths, 1)), -4, 4)[:, None])
+        return np.concatenate(out, 1)
+
+    def score(self, rows: View) -> np.ndarray:
+        return self.parts(rows).sum(1)
+
+
+def told_labels(views: dict, label: np.ndarray, fold: np.ndarray, models: dict, sure: float) -> dict[str, np.ndarray]:
+    """What each view learns a row as (1, 0, or -1 for nothing): labelled rows of folds 1 to 4 as labelled, unlabelled rows as the other view says when sure."""
+    told = {v: np.where(fold > 0, label, -1) for v in VIEWS}
+    if models:
+        says = {}
+        for v in VIEWS:
+            s = models[v].score(views[v])
+            says[v] = np.where(s > sure, 1, np.where(s < -sure, 0, -1))
+        clash = (says["text"] >= 0) & (says["meta"] >= 0) & (says["text"] != says["meta"])
+        for v, other in (("text", "meta"), ("meta", "text")):
+            told[v] = np.where(label < 0, np.where(clash, -1, says[other]), told[v])
+    return told
+
+
+def add_counts(rows: DataFrame, models: dict, sure: float) -> dict[str, Counts]:
+    """Counts of both views over all rows. A task sends slices of its tables, not rows; they are added in two steps, so no task meets all of them."""
+
+    def slices(total):
+        flat = np.concatenate([total[v].n.ravel() for v in VIEWS])
+        k = range(-(-len(flat) // SLICE))
+        return [(i, flat[i * SLICE : (i + 1) * SLICE]) for i in k if flat[i * SLICE : (i + 1) * SLICE].any()]
 
     def run(batches):
-        total = {v: np.zeros((2, w, BINS), np.int64) for v, w in VIEWS.items()}
+        total = {v: Counts(v) for v in VIEWS}
+        some = None
+        for batch in batches:
+            label = batch.column(batch.schema.get_field_index("label")).fill_null(-1).to_numpy(zero_copy_only=False)
+            fold = batch.column(batch.schema.get_field_index("fold")).to_numpy(zero_copy_only=False)
+            views = {v: View(v, batch) for v in VIEWS}
+            for v, t in told_labels(views, label, fold, models, sure).items():
+                total[v].add(views[v], t)
+            some = True
+        if some:
+            out = slices(total)
+            yield table([i for i, _ in out], [x for _, x in out])
+
+    def table(numbers, blocks):
+        data = [x.tobytes() for x in blocks]
+        return pa.RecordBatch.from_arrays([pa.array(numbers, pa.int32()), pa.array([zlib.crc32(x) % 16 for x in data], pa.int32()), pa.array(data, pa.binary())], ["slice", "salt", "data"])
+
+    def added(batches):
+        held: dict = {}
         for batch in batches:
-            label = batch.column(2).fill_null(-1).to_numpy(zero_copy_only=False)
-            fold = batch.column(3).to_numpy(zero_copy_only=False)
-            bins = {"text": matrix(batch.column(0), VIEWS["text"]), "meta": matrix(batch.column(1), VIEWS["meta"])}
-            told = {v: np.where(fold > 0, label, -1) for v in VIEWS}
-            if models:
-                says = {}
-                for v in VIEWS:
-                    s = models[v].score(bins[v])
-                    says[v] = np.where(s > sure, 1, np.where(s < -sure, 0, -1))
-                clash = (says["text"] >= 0) & (says["meta"] >= 0) & (says["text"] != says["meta"])
-                for v, other in (("text", "meta"), ("meta", "text")):
-                    told[v] = np.where(label < 0, np.where(clash, -1, says[other]), told[v])
-            for v, w in VIEWS.items():
-                for y in (0, 1):
-                    part = bins[v][told[v] == y]
-                    for f in range(w):
-                        total[v][y, f] += np.bincount(part[:, f], minlength=BINS)
-        out = [(v, *map(int, at), int(t[tuple(at)])) for v, t in total.items() for at in np.argwhere(t)]
-        yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in out], k) for i, k in enumerate((pa.string(), pa.int32(), pa.int32(), pa.int32(), pa.int64()))], ["view", "label", "feature", "bin", "n"])
-
-    got = rows.select("text", "meta", "label", "fold").mapInArrow(released(run), COUNTS).groupBy("view", "label", "feature", "bin").agg(F.sum("n").alias("n")).collect()
-    counts = {v: np.zeros((2, w, BINS)) for v, w in VIEWS.items()}  # at most 2 * 20 * BINS rows come back
-    for r in got:
-        counts[r["view"]][r["label"], r["feature"], r["bin"]] = r["n"]
-    return counts
+            for i, data in zip(batch.column(0).to_pylist(), batch.column(2).to_pylist(), strict=True):
+                held[i] = held.get(i, 0.0) + np.frombuffer(data)
+        if held:
+            yield table(list(held), list(held.values()))
+
+    schema = "slice int, salt int, data binary"
+    sent = rows.select("text", "meta", "words", "trigrams", "label", "fold").mapInArrow(released(run), schema)
+    got = sent.repartition("slice", "salt").mapInArrow(added, schema).repartition("slice").mapInArrow(added, schema).toArrow()  # a row a slice or so
+    total = {v: Counts(v) for v in VIEWS}
+    flat = np.zeros(sum(t.n.size for t in total.values()))
+    for i, data in zip(got["slice"].to_pylist(), got["data"].to_pylist(), strict=True):
+        x = np.frombuffer(data)
+        flat[i * SLICE : i * SLICE + len(x)] += x
+    at = 0
+    for t in total.values():
+        t.n = flat[at : at + t.n.size].reshape(t.n.shape).copy()
+        at += t.n.size
+    return total
 
 
 def logistic(x: np.ndarray, y: np.ndarray, start: np.ndarray, shrink: float = 2.0) -> np.ndarray:
@@ -168,17 +274,17 @@ def logistic(x: np.ndarray, y: np.ndarray, start: np.ndarray, shrink: float = 2.
 class Judge:
     """The calibrated views and their combination."""
 
-    def __init__(self, models: dict, bins: dict, label: np.ndarray):
+    def __init__(self, models: dict, views: dict, label: np.ndarray):
         self.models, self.weights = models, {}
         z = []
-        for v, w in VIEWS.items():
-            x = models[v].parts(bins[v])
-            self.weights[v] = logistic(x, label, np.append(np.full(w, 0.5), 0.0))
+        for v in VIEWS:
+            x = models[v].parts(views[v])
+            self.weights[v] = logistic(x, label, np.append(np.full(x.shape[1], 0.5), 0.0))
             z.append(x @ self.weights[v][:-1] + self.weights[v][-1])
         self.both = logistic(np.clip(np.stack(z, 1), -8, 8), label, np.array([0.7, 0.3, 0.0]), 0.5)
 
-    def __call__(self, bins: dict) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        z = [self.models[v].parts(bins[v]) @ self.weights[v][:-1] + self.weights[v][-1] for v in VIEWS]
+    def __call__(self, views: dict) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        z = [self.models[v].parts(views[v]) @ self.weights[v][:-1] + self.weights[v][-1] for v in VIEWS]
         return *z, np.clip(np.stack(z, 1), -8, 8) @ self.both[:-1] + self.both[-1]
 
 
@@ -188,10 +294,10 @@ SCORED = "doc_id long, text_score double, meta_score double, score double"
 def scored(rows: DataFrame, judge: Judge) -> DataFrame:
     def run(batches):
         for batch in batches:
-            z = judge({v: matrix(batch.column(1 + i), w) for i, (v, w) in enumerate(VIEWS.items())})
+            z = judge({v: View(v, batch) for v in VIEWS})
             yield pa.RecordBatch.from_arrays([batch.column(0), *[pa.array(np.round(1 / (1 + np.exp(-np.clip(s, -30, 30))), 6)) for s in z]], ["doc_id", "text_score", "meta_score", "score"])
 
-    return rows.select("doc_id", "text", "meta").mapInArrow(released(run), SCORED)
+    return rows.select("doc_id", "text", "meta", "words", "trigrams").mapInArrow(released(run), SCORED)
 
 
 def cotrained_quality(docs: DataFrame, labels: DataFrame | None, rounds: int = 3, sure: float = 6.0, threshold: float = 0.2, fit_rows: int = FIT_ROWS) -> DataFrame:
@@ -200,22 +306,21 @@ def cotrained_quality(docs: DataFrame, labels: DataFrame | None, rounds: int = 3
     scratch = Scratch(docs.sparkSession, "cotraining")
     rows = scratch.save(features(docs, labels), "features")
     counts = add_counts(rows, {}, sure)
-    if min(counts["text"][y].sum() for y in (0, 1)) == 0:
+    if min(counts["text"].n[:, -1]) == 0:
         half = F.lit(0.5)
         return rows.select("doc_id", half.alias("text_score"), half.alias("meta_score"), half.alias("score"), F.lit(True).alias("kept"))
-    start = {v: c.copy() for v, c in counts.items()}
+    start = {v: c.n.copy() for v, c in counts.items()}
     for _ in range(rounds):
         counts = add_counts(rows, {v: Bayes(counts[v]) for v in VIEWS}, sure)
         for v in VIEWS:  # pseudo-labels weigh as much as the labelled at most
-            extra = counts[v] - start[v]
+            extra = counts[v].n - start[v]
             for y in (0, 1):
-                n = extra[y].sum()
-                if n:
-                    extra[y] = extra[y] * min(1.0, start[v][y].sum() / n)
-            counts[v] = start[v] + extra
+                if extra[y, -1]:
+                    extra[y] *= min(1.0, start[v][y, -1] / extra[y, -1])
+            counts[v].n = start[v] + extra
     models = {v: Bayes(counts[v]) for v in VIEWS}
     order = [F.xxhash64("doc_id", F.lit(7)), "doc_id"]
-    held = rows.where("label is not null").orderBy(F.col("fold") > 0, *order).limit(fit_rows).select("text", "meta", "label").toArrow().combine_chunks()
-    bins = {v: matrix(held[v].combine_chunks(), w) for v, w in VIEWS.items()}
-    judge = Judge(models, bins, held["label"].to_numpy().astype(float))
+    held = rows.where("label is not null").orderBy(F.col("fold") > 0, *order).limit(fit_rows).select("text", "meta", "words", "trigrams", "label").toArrow().combine_chunks()
+    held = held.to_batches()[0]
+    judge = Judge(models, {v: View(v, held) for v in VIEWS}, held.column(4).to_numpy(zero_copy_only=False).astype(float))
     return scored(rows, judge).withColumn("kept", F.col("score") >= threshold)

@@ -45,7 +45,7 @@ GROUP = 1000
 #: Records that a task gathers before it sorts and sends them.
 BLOCK = 400_000
 #: Input bytes, as the optimizer estimates them, for each block range of a level.
-RANGE_BYTES = 16 << 20
+RANGE_BYTES = 2 << 20
 
 RECORD = np.dtype([("g", "<u8"), ("h", "<u8"), ("t1", "<i8"), ("t2", "<i4"), ("first", "<i4"), ("lo", "<u2"), ("hi", "<u2"), ("unit", "u1"), ("w", "u1"), ("mark", "u1")])
 SPAN = np.dtype([("t1", "<i8"), ("t2", "<i4"), ("unit", "u1"), ("start", "<i4"), ("end", "<i4")])
@@ -69,24 +69,25 @@ def sliding_argmin(g: np.ndarray, width: int) -> np.ndarray:
     return at
 
 
-def anchors_of(data: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """(hash, place, first start, last start, hash of the context): the stretches that begin in first..last have their anchor at place."""
-    n = len(data)
-    empty = np.zeros(0, np.int64)
-    if n < length:
-        return np.zeros(0, np.uint64), empty, empty, empty, np.zeros(0, np.uint64)
+def anchors_of(data: np.ndarray, begin: np.ndarray, end: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, ...]:
+    """(text, hash, place, first start, last start, hash of the context) of several texts that stand one after the other in data, with their begins
+    and ends: the stretches that begin in first..last have their anchor at place. Places are those in data."""
+    long = np.flatnonzero(end - begin >= length)
+    if not len(long):
+        return (np.zeros(0, np.int64), np.zeros(0, np.uint64), *[np.zeros(0, np.int64)] * 3, np.zeros(0, np.uint64))
     prefix = prefix_hash(data)
-    pos = np.arange(n - gram + 1)
+    pos = np.arange(len(data) - gram + 1)
     g = slice_hash(prefix, pos, pos + gram)
     w = length - gram + 1
-    stretches = n - length + 1
+    inside = np.zeros(len(g) + 1, np.int64)  # grams within a text that is long enough
+    np.add.at(inside, begin[long], 1), np.add.at(inside, end[long] - gram + 1, -1)
     # Small hashes are the anchors of all stretches that hold one; only those are compared.
-    s = np.flatnonzero(g < np.uint64((1 << 64) // max(2, w // 6)))
+    s = np.flatnonzero((g < np.uint64((1 << 64) // max(2, w // 6))) & (np.cumsum(inside[:-1]) > 0))
     out_p, out_a, out_b = [], [], []
     if len(s):
         v = g[s]
         before = np.full(len(s), -1)  # last place to the left that is as small
-        after = np.full(len(s), n + w)  # first place to the right that is smaller
+        after = np.full(len(s), len(data) + w)  # first place to the right that is smaller
         todo = np.arange(len(s))
         j = 1
         while len(todo):
@@ -104,13 +105,16 @@ def anchors_of(data: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, np
             after[todo[hit]] = s[todo[hit] + j]
             todo = todo[~hit]
             j += 1
-        first = np.maximum(np.maximum(s - w + 1, before + 1), 0)
-        last = np.minimum(np.minimum(s, after - w), stretches - 1)
+        whose = long[np.searchsorted(begin[long], s, side="right") - 1]
+        first = np.maximum(np.maximum(s - w + 1, before + 1), begin[whose])  # places in other texts bind nothing
+        last = np.minimum(np.minimum(s, after - w), end[whose] - length)
         ok = first <= last
         out_p.append(s[ok]), out_a.append(first[ok]), out_b.append(last[ok])
     # Stretches without a small hash: the least of all.
-    edges = np.concatenate(([-1], s, [len(g)]))
-    for k in np.flatnonzero(np.diff(edges) > w):
+    edges = np.sort(np.concatenate((begin[long] - 1, s, end[long] - gram + 1)))
+    wide = np.flatnonzero(np.diff(edges) > w)
+    of_text = np.searchsorted(begin[long], edges[wide] + 1, side="right") - 1
+    for k in wide[edges[wide + 1] <= end[long][of_text] - gram + 1].tolist():
         low, high = edges[k] + 1, edges[k + 1]
         at = sliding_argmin(g[low:high], w) + low
         cut = np.flatnonzero(np.diff(at)) + 1
@@ -118,16 +122,32 @@ def anchors_of(data: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, np
         ends = np.concatenate((cut, [len(at)])) - 1
         out_p.append(at[starts]), out_a.append(starts + low), out_b.append(ends + low)
     p, a, b = map(np.concatenate, (out_p, out_a, out_b))
-    return g[p], p, a, b, slice_hash(prefix, a, b + length)
+    return long[np.searchsorted(begin[long], p, side="right") - 1], g[p], p, a, b, slice_hash(prefix, a, b + length)
 
 
-def symbols(raw: bytes, unit: Unit) -> np.ndarray:
-    """The bytes, or the hashes of the words, of a text."""
-    data = np.frombuffer(raw, np.uint8)
+def joined(raws: list) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Texts as one array of bytes, a line feed after each; their begins and ends."""
+    end = np.cumsum([len(r) + 1 for r in raws]) - 1
+    return np.frombuffer(b"\n".join([*raws, b""]), np.uint8), np.concatenate(([0], end[:-1] + 1)), end
+
+
+def symbols(data: np.ndarray, begin: np.ndarray, end: np.ndarray, unit: Unit) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The bytes, or the hashes of the words, of joined texts; begins and ends in symbols."""
     if unit.kind == "byte":
-        return data
-    start, end = word_edges(data)
-    return slice_hash(prefix_hash(data), start, end) if len(start) else np.zeros(0, np.uint64)
+        return data, begin, end
+    start, stop = word_edges(data)
+    words = slice_hash(prefix_hash(data), start, stop) if len(start) else np.zeros(0, np.uint64)
+    return words, np.searchsorted(start, begin), np.searchsorted(start, end)
+
+
+def pieces(batch, column: str = "raw", most: int = 200, size: int = 1 << 18):
+    """Slices of a batch of some rows with some bytes of text; a long text has one of its own."""
+    lengths = np.diff(np.frombuffer(batch.column(column).buffers()[1], np.int32)[batch.column(column).offset :][: batch.num_rows + 1])
+    at = 0
+    while at < batch.num_rows:
+        n = max(1, min(most, int(np.searchsorted(np.cumsum(lengths[at : at + most]), size))))
+        yield batch.slice(at, n)
+        at += n
 
 
 # --- packed rows ------------------------------------------------------------------------------------------------
@@ -218,24 +238,31 @@ def suffix_blocks(texts: DataFrame, units: tuple, bits: int) -> DataFrame:
     def run(batches):
         held, whose, weights, index, count, seed = [], [], [], {}, 0, 0
         for batch in batches:
-            for part in (batch.slice(i, 200) for i in range(0, batch.num_rows, 200)):
-                for t1, t2, raw in zip(*(part.column(i).to_pylist() for i in range(3)), strict=True):
-                    at = index.get((t1, t2))
-                    if at is not None:
+            for part in pieces(batch):
+                one, two, raws = (part.column(i) for i in range(3))
+                new = []
+                for k, key in enumerate(zip(one.to_pylist(), two.to_pylist(), strict=True)):
+                    at = index.setdefault(key, len(weights))
+                    if at < len(weights):
                         weights[at] += 1
-                        continue
-                    index[t1, t2] = len(weights)
-                    for u, unit in enumerate(units):
-                        g, p, a, b, h = anchors_of(symbols(raw, unit), unit.length, unit.gram)
-                        if not len(g):
-                            continue
+                    else:
+                        weights.append(1)
+                        new.append(k)
+                if not new:
+                    continue
+                base = len(weights) - len(new)
+                t1, t2 = one.to_numpy()[new], two.to_numpy()[new]
+                seed = int(t1[0]) & 0xFFFF
+                data = joined(raws.take(pa.array(new)).to_pylist())
+                for u, unit in enumerate(units):
+                    read, begin, end = symbols(*data, unit)
+                    text, g, p, a, b, h = anchors_of(read, begin, end, unit.length, unit.gram)
+                    if len(g):
                         r = np.zeros(len(g), RECORD)
                         r["g"] = mix(g + np.uint64(u + 1))
-                        r["h"], r["t1"], r["t2"], r["first"], r["lo"], r["hi"], r["unit"] = h, t1, t2, a, p - b, p - a, u
-                        held.append(r), whose.append(np.full(len(g), len(weights), np.int32))
+                        r["h"], r["t1"], r["t2"], r["first"], r["lo"], r["hi"], r["unit"] = h, t1[text], t2[text], a - begin[text], p - b, p - a, u
+                        held.append(r), whose.append(text + base)
                         count += len(g)
-                    weights.append(1)
-                    seed ^= t1 & 0xFFFF
                 if count >= BLOCK:
                     yield from settle(np.concatenate(held), np.array(weights)[np.concatenate(whose)], seed)
                     held, whose, weights, index, count = [], [], [], {}, 0
@@ -403,74 +430,113 @@ CONTEXT = "g long, h long, lo int, hi int, unit int, cnt long, t1 long, t2 int,
 def contexts(texts: DataFrame, units: tuple) -> DataFrame:
     """The symbols round each variant that is to be compared; texts: t1, t2, raw, runs."""
     names = [n.split()[0] for n in CONTEXT.split(", ")]
-    kinds = [pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.bool_(), pa.binary()]
+    width = np.array([1 if u.kind == "byte" else 8 for u in units])
+    length = np.array([u.length for u in units])
 
     def run(batches):
         last = None
         for batch in batches:
-            for part in (batch.slice(i, 64) for i in range(0, batch.num_rows, 64)):
-                cols: list[list] = [[] for _ in names]
-                for t1, t2, raw, runs in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), part.column(2).to_pylist(), part.column(3).to_pylist(), strict=True):
-                    if (t1, t2) == last:
-                        continue
-                    last = t1, t2
-                    data = {u: symbols(raw, units[u]) for u in {r["unit"] for r in runs}}
-                    for r in runs:
-                        x = data[r["unit"]][r["first"] : r["first"] + r["hi"] - r["lo"] + units[r["unit"]].length]
-                        for c, v in zip(cols, (r["g"], r["h"], r["lo"], r["hi"], r["unit"], r["cnt"], t1, t2, r["first"], r["many"], x.tobytes()), strict=True):
-                            c.append(v)
-                if cols[0]:
-                    yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names)
+            for part in pieces(batch):
+                keys = list(zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True))
+                new = [k for k, key in enumerate(keys) if key != (keys[k - 1] if k else last)]  # copies of a text stand together
+                last = keys[-1]
+                if not new:
+                    continue
+                part = part.take(pa.array(new))
+                lists = part.column(3)
+                many = np.diff(lists.offsets.to_numpy())
+                whose = np.repeat(np.arange(len(new)), many)
+                runs = lists.flatten()
+                x = {n: runs.field(k) for k, n in enumerate(("g", "unit", "lo", "hi", "h", "cnt", "first", "many"))}
+                unit, first, lo, hi = (x[n].to_numpy().astype(np.int64) for n in ("unit", "first", "lo", "hi"))
+                data = joined(part.column(2).to_pylist())
+                read = [symbols(*data, u) for u in units]
+                blobs = [np.ascontiguousarray(r).tobytes() for r, _, _ in read]
+                begin = np.stack([r[1] for r in read])[unit, whose] + first
+                a, b = begin * width[unit], (begin + hi - lo + length[unit]) * width[unit]
+                out = pa.array([blobs[u][i:j] for u, i, j in zip(unit.tolist(), a.tolist(), b.tolist(), strict=True)], pa.binary())
+                t1, t2 = part.column(0).take(pa.array(whose)), part.column(1).take(pa.array(whose))
+                yield pa.RecordBatch.from_arrays([x["g"], x["h"], x["lo"], x["hi"], x["unit"], x["cnt"], t1, t2, x["first"], x["many"], out], names)
 
     return texts.select("t1", "t2", "raw", "runs").mapInArrow(released(run), CONTEXT)
 
 
-def stretch_hashes(g: int, lo: int, hi: int, context: bytes, unit: Unit) -> np.ndarray:
-    """Hash of each stretch of a run, with the anchor and the stretch's place before it; from the first start to the last."""
-    k = np.arange(hi - lo + 1)
-    h = slice_hash(prefix_hash(np.frombuffer(context, np.uint8 if unit.kind == "byte" else np.uint64)), k, k + unit.length)
-    return mix(h + np.uint64(g & (1 << 64) - 1) + (hi - k).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+def stretches(x: dict, units: tuple) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Of runs (columns g, lo, hi, unit, context): a hash of each stretch with the anchor and its place before it, whose it is, and its place in the run."""
+    n = x["hi"] - x["lo"] + 1
+    whose = np.repeat(np.arange(len(n)), n)
+    k = np.arange(len(whose)) - np.repeat(np.cumsum(n) - n, n)
+    out = np.zeros(len(whose), np.uint64)
+    for u, unit in enumerate(units):
+        own = np.flatnonzero(x["unit"] == u)
+        if not len(own):
+            continue
+        kind = np.uint8 if unit.kind == "byte" else np.uint64
+        blobs = [x["context"][i] for i in own.tolist()]
+        begin = np.zeros(len(n), np.int64)
+        begin[own] = np.cumsum([0, *(len(c) // np.dtype(kind).itemsize for c in blobs[:-1])])
+        at = np.flatnonzero(x["unit"][whose] == u)
+        start = begin[whose[at]] + k[at]
+        h = slice_hash(prefix_hash(np.frombuffer(b"".join(blobs), kind)), start, start + unit.length)
+        place = (x["hi"][whose[at]] - k[at]).astype(np.uint64)
+        out[at] = mix(h + x["g"][whose[at]] + place * np.uint64(0x9E3779B97F4A7C15))
+    return out, whose, k
+
+
+RUN = ("g", "h", "lo", "hi", "unit", "cnt", "t1", "t2", "first")
+
+
+def run_columns(batches: list) -> dict:
+    """Arrow batches of runs as arrays."""
+    x = {n: np.concatenate([b.column(i).to_numpy().astype(np.int64) for b in batches]) for i, n in enumerate(RUN)}
+    x["g"] = x["g"].view(np.uint64)
+    x["context"] = [c for b in batches for c in b.column(len(RUN)).to_pylist()]
+    return x
+
+
+def flagged_spans(x: dict, whose: np.ndarray, k: np.ndarray, units: tuple) -> np.ndarray:
+    """Merged spans of some stretches of runs."""
+    out = np.zeros(len(whose), SPAN)
+    for n in ("t1", "t2", "unit"):
+        out[n] = x[n][whose]
+    out["start"] = x["first"][whose] + k
+    out["end"] = out["start"] + np.array([u.length for u in units])[out["unit"]]
+    return merged_spans(out)
 
 
 def compare_variants(variants: DataFrame, units: tuple) -> DataFrame:
     """Variants of the same anchor, in tasks that see all of an anchor's: which stretches another variant (or copy) has too."""
 
-    def flush(rows):
-        hashes = [stretch_hashes(r[0], r[2], r[3], r[9], units[r[4]]) for r in rows]
-        sizes = [len(x) for x in hashes]
-        _, inverse = np.unique(np.concatenate(hashes), return_inverse=True)
-        weight = np.bincount(inverse, np.repeat([min(r[5], 2) for r in rows], sizes))
-        flags = weight[inverse] > 1
-        whose = np.repeat(np.arange(len(rows)), sizes)
-        place = np.concatenate([np.arange(n) for n in sizes])
-        single = np.array([r[5] == 1 for r in rows])  # the others are known to be repeated as whole
-        hit = flags & single[whose]
-        if not hit.any():
-            return
-        r = whose[hit]
-        out = np.zeros(len(r), SPAN)
-        out["t1"], out["t2"], out["unit"] = (np.array([x[i] for x in rows])[r] for i in (6, 7, 4))
-        out["start"] = np.array([x[8] for x in rows])[r] + place[hit]
-        out["end"] = out["start"] + np.array([u.length for u in units])[out["unit"]]
-        yield ranges_batch(merged_spans(out))
+    def flush(batches):
+        x = run_columns(batches)
+        s, whose, k = stretches(x, units)
+        _, inverse = np.unique(s, return_inverse=True)
+        weight = np.bincount(inverse, np.minimum(x["cnt"], 2)[whose])
+        hit = np.flatnonzero((weight[inverse] > 1) & (x["cnt"] == 1)[whose])  # kinds that stand several times are known to be repeated as whole
+        if len(hit):
+            yield ranges_batch(flagged_spans(x, whose[hit], k[hit], units))
 
     def run(batches):
-        held: list = []
-        last = None
+        held, rows, last = [], 0, None
         for batch in batches:
-            for row in zip(*(batch.column(i).to_pylist() for i in range(10)), strict=True):
-                if row[:5] == last:  # a copy of the text
-                    continue
-                if len(held) >= 4000 and row[0] != last[0]:
-                    yield from flush(held)
-                    held = []
-                last = row[:5]
-                held.append(row)
-        if held:
+            key = np.stack([batch.column(i).to_numpy().astype(np.int64) for i in range(5)], 1)
+            new = np.ones(len(key), bool)  # copies of a text stand together
+            new[1:] = (key[1:] != key[:-1]).any(1)
+            new[:1] = last is None or (key[0] != last).any()
+            g = key[:, 0]
+            # What stands before the batch's first new anchor belongs to those before it.
+            cut = int(np.argmax(g != last[0])) if last is not None and (g != last[0]).any() else len(g) if last is not None else 0
+            if rows + cut >= 2000 and cut < len(g):
+                yield from flush([*held, batch.filter(pa.array(new)).slice(0, int(new[:cut].sum()))])
+                held, rows = [batch.slice(cut).filter(pa.array(new[cut:]))], len(g) - cut
+            else:
+                held.append(batch.filter(pa.array(new)))
+                rows += len(g)
+            last = key[-1]
+        if rows:
             yield from flush(held)
 
-    rows = variants.select("g", "h", "lo", "hi", "unit", "cnt", "t1", "t2", "first", "context")
-    return rows.repartition("g").sortWithinPartitions("g", "h", "lo", "hi").mapInArrow(released(run), RANGES)
+    return variants.select(*RUN, "context").repartition("g").sortWithinPartitions("g", "h", "lo", "hi").mapInArrow(released(run), RANGES)
 
 
 def compare_many(variants: DataFrame, units: tuple, bits: int) -> DataFrame:
@@ -495,20 +561,14 @@ def compare_many(variants: DataFrame, units: tuple, bits: int) -> DataFrame:
         return merged_spans(out), ask
 
     def send(batches):
-        held, size, seed = [], 0, 0
-        for batch in batches:
-            for g, _, lo, hi, unit, cnt, t1, t2, first, context in zip(*(batch.column(i).to_pylist() for i in range(10)), strict=True):
-                s = stretch_hashes(g, lo, hi, context, units[unit])
-                r = np.zeros(len(s), STRETCH)
-                r["s"], r["t1"], r["t2"], r["at"], r["unit"], r["w"] = s, t1, t2, first + np.arange(len(s)), unit, min(cnt, 2)
-                held.append(r)
-                size += len(s)
-                seed ^= t1 & 0xFFFF
-                if size > BLOCK:
-                    yield from out(np.concatenate(held), seed)
-                    held, size = [], 0
-        if held:
-            yield from out(np.concatenate(held), seed)
+        for batch in (b.slice(i, 2000) for b in batches for i in range(0, b.num_rows, 2000)):
+            x = run_columns([batch])
+            s, whose, k = stretches(x, units)
+            r = np.zeros(len(s), STRETCH)
+            for n in ("t1", "t2", "unit"):
+                r[n] = x[n][whose]
+            r["s"], r["at"], r["w"] = s, x["first"][whose] + k, np.minimum(x["cnt"], 2)[whose]
+            yield from out(r, int(x["t1"][0]) & 0xFFFF)
 
     def out(x, seed):
         spans, ask = settle(x)
@@ -532,7 +592,7 @@ def compare_many(variants: DataFrame, units: tuple, bits: int) -> DataFrame:
         if held and len(spans := settle(np.concatenate(held))[0]):
             yield ranges_batch(spans)
 
-    sent = variants.select("g", "h", "lo", "hi", "unit", "cnt", "t1", "t2", "first", "context").mapInArrow(released(send), PACKED)
+    sent = variants.select(*RUN, "context").mapInArrow(released(send), PACKED)
     return sent.repartition("bucket").sortWithinPartitions("kind", "bucket").mapInArrow(released(meet), RANGES)
 
 

@@ -436,6 +436,83 @@ def test_cotraining_on_held_out_labels(spark):
     assert right > 0.98 and sum(good) / len(good) > 0.99
 
 
+def plain_cotraining(rows, labels, rounds, sure):
+    """Both views by dictionaries of counts: doc -> (summed parts of the text view, of the metadata view) after all rounds."""
+    views = {}
+    for i, text, lang, source, n in rows:
+        words, grams = op10_cotraining.content_view(text)
+        views[i] = {"text": [*enumerate(op10_cotraining.text_view(text)), *[("w", int(x)) for x in words], *[("g", int(x)) for x in grams]], "meta": [*enumerate(op10_cotraining.meta_view(text, lang, source, n))]}
+
+    def parts(view, told, weight):
+        n, seen = [0.0, 0.0], [Counter(), Counter()]
+        for i, y in told.items():
+            n[y] += weight[i]
+            for x in views[i][view]:
+                seen[y][x] += weight[i]
+        odds = lambda x: max(-4, min(4, np.log((seen[1][x] + n[1] / sum(n)) / n[1]) - np.log((seen[0][x] + n[0] / sum(n)) / n[0])))
+        out = {}
+        for i, v in views.items():
+            p = [odds(x) for x in v[view] if isinstance(x[0], int)]
+            for kind in "wg" if view == "text" else "":
+                s = [max(-1, min(1, odds(x))) for x in v[view] if x[0] == kind]
+                p.append(max(-4, min(4, sum(s) / max(1, len(s)) ** 0.5)))
+            out[i] = p
+        return out
+
+    given = {i: y for i, y in labels.items() if i[1] > 0}
+    told = {v: dict(given) for v in ("text", "meta")}
+    weight = {v: dict.fromkeys(given, 1.0) for v in told}
+    for _ in range(rounds):
+        score = {v: {i: sum(p) for i, p in parts(v, told[v], weight[v]).items()} for v in told}
+        says = {v: {i: 1 if s > sure else 0 if s < -sure else None for i, s in score[v].items()} for v in told}
+        for v, other in (("text", "meta"), ("meta", "text")):
+            new = {i: y for i, y in says[other].items() if i not in labels and y is not None and (says[v][i] is None or says[v][i] == y)}
+            told[v], weight[v] = {**given, **new}, dict.fromkeys(given, 1.0)
+            for y in (0, 1):
+                many = sum(x == y for x in new.values())
+                weight[v] |= {i: min(1.0, sum(x == y for x in given.values()) / many) for i, x in new.items() if x == y}
+    return {v: parts(v, told[v], weight[v]) for v in told}
+
+
+@pytest.mark.parametrize("rounds", [0, 1, 3])
+def test_cotraining_against_plain_counts(spark, tiny, rounds, monkeypatch):
+    """Counts, exchanged pseudo-labels and log odds equal a plain version's; the weights are where the penalised loss is flat."""
+    monkeypatch.setattr(op10_cotraining, "SLICE", 1000)
+    seen = {}
+
+    class Spy(op10_cotraining.Judge):
+        def __init__(self, models, views, label):
+            super().__init__(models, views, label)
+            seen.update(models=models, x={v: models[v].parts(views[v]) for v in views}, label=label, weights=self.weights, both=self.both)
+
+    monkeypatch.setattr(op10_cotraining, "Judge", Spy)
+    d = spark.read.parquet(f"{tiny}/documents.parquet")
+    given = spark.read.parquet(f"{tiny}/labels.parquet").where("doc_id % 2 = 0")
+    sure = 3.0
+    op10_cotraining.cotrained_quality(d, given, rounds, sure)
+    fold = {r.doc_id: r.f for r in d.select("doc_id", F.pmod(F.xxhash64("doc_id"), F.lit(5)).alias("f")).collect()}
+    labels = {}
+    for r in given.collect():
+        labels.setdefault((r.doc_id, fold[r.doc_id]), []).append(r.quality)
+    labels = {i: int(sum(x) / len(x) >= 0.5) for i, x in labels.items()}
+    rows = [((r.doc_id, fold[r.doc_id]), r.text or "", r.lang, r.source, r.n_chars) for r in d.collect()]
+    want = plain_cotraining(rows, labels, rounds, sure)
+    order = {k: i for i, k in enumerate(labels)}
+    for v, parts in want.items():
+        mine = sorted(map(tuple, np.round(seen["x"][v], 6).tolist()))
+        assert np.allclose(mine, sorted(tuple(round(float(p), 6) for p in parts[i]) for i in order), atol=2e-6)
+        x, w = np.column_stack((seen["x"][v], np.ones(len(seen["label"])))), seen["weights"][v]
+        p = 1 / (1 + np.exp(-x @ w))
+        pull = np.append(2.0 * (w[:-1] - 0.5), 1e-3 * w[-1])
+        assert np.abs(x.T @ (p - seen["label"]) + pull).max() < 1e-5
+
+
+def test_source_and_language_slots():
+    names = [f"src{i}" for i in range(40)] + [f"rcs{i}" for i in range(40)] + [None, ""]
+    assert len({op10_cotraining.slot(n, op10_cotraining.SOURCE_BITS) for n in names}) == len(names)
+    assert len({op10_cotraining.slot(n, op10_cotraining.LANG_BITS) for n in ("en", "ne", "de", "ed", "es", "fr", None)}) == 7
+
+
 def test_cotraining_odd_rows(spark, odd):
     none = op10_cotraining.cotrained_quality(odd, None).collect()
     assert len(none) == odd.count() and all(r.kept and r.score == 0.5 for r in none)
