@@ -212,6 +212,11 @@ def test_main_text(spark):
     for k in range(6):
         want = f"Head & tail First bold line Second {k}"
         assert got[k] == (want, len(want))
+    empty = spark.createDataFrame([], "page_id bigint, url string, html string")
+    assert op3_html.main_texts(empty).count() == 0
+    long = "<p>" + "word &amp; <b>x</b> " * 200_000
+    clash = spark.createDataFrame([(1, "http://h/", long, "a", "b")], "page_id bigint, url string, html string, host string, _hit string")
+    assert op3_html.main_texts(clash).first().n_chars == 200_000 * 9 - 1
     assert got[10] == ("", 0) and got[11] == ("just text <3", 12) and got[12] == ("", 0) and got[13] == ("plain &am", 9)
 
 
@@ -243,6 +248,95 @@ def test_template_never_empties_a_page(spark):
     assert got == {0: "Welcome to the site All rights reserved"} | {k: f"Own words {k}" for k in range(1, 9)}
 
 
+@pytest.mark.parametrize(
+    "body",
+    [
+        '<body class="single with-sidebar"><article><h1>Head</h1><p>One two</p></article></body>',
+        '<body><main class="content has-sidebar"><h1>Head</h1><p>One two</p></main></body>',
+        '<body><div class="post share-enabled"><h1>Head</h1><p>One two</p></div></body>',
+        '<body><article><div class="entry-header"><h1>Head</h1></div><p>One two</p></article></body>',
+        '<body><article><h1>Head</h1><div class="side-by-side"><p>One</p><p>two</p></div></article></body>',
+        '<body class="widget"><div class="sidebar"><article class="share"><header><h1>Head</h1></header><p>One <b>t</b>wo</p></article></div></body>',
+        '<body><nav>Home</nav><div id="social-share">Share</div><h1>Head</h1><p>One two<div class="post-comments"><article class="comment">No</article></div></body>',
+        '<body><main><h1>Head</h1><p>One two</p><div class="related-posts">Other</div><section id="comments"><p>Mine</p></section><div class="ad-slot">Buy</div></main><div class="cookie-notice">We</div></body>',
+        '<body><article><h1>Head</h1><p>One two</article><div class="related"><article><h2>Other</h2></article></div><aside><article>Third</article></aside></body>',
+    ],
+)
+def test_names_never_cost_a_page_its_article(spark, body):
+    rows = spark.createDataFrame([(k, f"http://h.example/{k}", f"<html>{body}</html>") for k in range(4)] + [(4, "http://one.example/", body)], "page_id bigint, url string, html string")
+    got = [r.text for r in op3_html.main_texts(rows).collect()]
+    want = "Head One two"
+    assert got == [want] * 5
+
+
+def test_nesting_of_classes():
+    """Classes in order, one in a slot of another, one that crosses, and the order that a page shows."""
+    entry = lambda stream: np.array([(ord(c), 0, 1, k) for k, c in enumerate(stream)], op3_html.ENTRY)
+    of = {(ord(c), 0): k for k, x in enumerate(("abc", "de", "fg"), 1) for c in x}
+    one, same, other, crossed, turned = (op3_html.nesting(entry(x), of) for x in ("adefgbc", "axdeyfgbzc", "abdefgc", "adbecfg", "bdeacfg"))
+    assert one == same and None not in one.values()
+    assert one[1] == other[1] and one[2] != other[2]  # in another slot of the outer class
+    assert crossed[2] is None and crossed[1] == one[1]
+    assert turned[1] != one[1]
+
+
+def plain_template(pages: list, share=0.5, least=3) -> set:
+    """Text tokens of the valid classes of one host's pages, by comparing whole vectors and orders."""
+    seen = {}
+    for p in pages:
+        page = op3_html.Page(p)
+        seen[page.main_text({})] = min(seen.get(page.main_text({}), p), p)
+    read = [op3_html.Page(p) for p in seen.values()]
+    streams = [sorted([(place, 0, t) for place, t in p.tags] + [(c.place, 1, c.token) for c in p.chunks]) for p in read]
+    tokens = {(t, k) for s in streams for _, k, t in s}
+    vectors = {x: tuple(sum((t, k) == x for _, k, t in s) for s in streams) for x in tokens}
+    groups = {}
+    for x, v in vectors.items():
+        n = sum(map(bool, v))
+        if n >= least and n >= share * len(read):
+            groups.setdefault(v, set()).add(x)
+    groups = {v: g for v, g in groups.items() if len(g) > 1}
+    of = {x: v for v, g in groups.items() for x in g}
+    how: dict = {v: set() for v in groups}
+    for s in streams:
+        firsts = list(dict.fromkeys((t, k) for _, k, t in s if (t, k) in of))
+        spans = {}
+        for i, x in enumerate(firsts):
+            spans.setdefault(of[x], []).append(i)
+        for v, at in spans.items():
+            round_ = [(w, b) for w, b in spans.items() if w != v and b[0] < at[0] and b[-1] > at[0]]
+            cross = any(b[-1] < at[-1] or any(at[0] < i < at[-1] for i in b) for _, b in round_)
+            outer = max(round_, key=lambda x: x[1][0], default=None)
+            slot = (outer[0], sum(i < at[0] for i in outer[1])) if outer else None
+            how[v].add(None if cross else (tuple(firsts[i] for i in at), slot))
+    return {t for v, x in how.items() if len(x) == 1 and None not in x for t, k in groups[v] if k == 1}
+
+
+@pytest.mark.parametrize("seed", range(4))
+def test_templates_against_plain_vectors(spark, seed):
+    """Hosts with random templates, lists, blocks that only some pages have, and blocks that change places."""
+    rng = random.Random(seed)
+    hosts = {}
+    for h in range(5):
+        fixed = [f"<section class='s{i}'><p>Fixed {h} {i}</p></section>" for i in range(rng.randrange(1, 4))]
+        pages = []
+        for k in range(rng.randrange(1, 9)):
+            parts = list(fixed) if rng.random() < 0.7 else rng.sample(fixed, len(fixed))
+            parts += [f"<ul>{''.join(f'<li>Item {rng.randrange(9)}' for _ in range(rng.randrange(3)))}</ul>"] + [f"<div><p>Own {h} {k} {rng.randrange(3)}</p></div>"]
+            if rng.random() < 0.6:
+                parts.insert(rng.randrange(len(parts) + 1), "<div><span>Now and</span><p>then</p><h3>again</h3></div>")
+            pages.append("<html><body>" + "".join(parts) + "<div>End of all</div></body></html>")
+        hosts[f"h{h}.example"] = pages
+    rows = [(f"{i}{k}", f"http://{i}/{k}", p) for i, ps in hosts.items() for k, p in enumerate(ps)]
+    scratch = Scratch(spark, "t")
+    p = spark.createDataFrame(rows, "page_id string, url string, html string").withColumn("host", op3_html.host_of(F.col("url"))).repartition(3)
+    made = scratch.save(op3_html.contents(p), "made")
+    got = op3_html.valid_classes(made, scratch.save(op3_html.classes(op3_html.occurrence_vectors(made)), "found")).collect()
+    got = {r.host: {t.token for t in r.template} for r in got}
+    want = {h: plain_template(ps) for h, ps in hosts.items()}
+    assert got and got == {h: t for h, t in want.items() if t}
+
+
 def test_main_text_of_given_pages(spark, sf):
     import html
     import re
