@@ -24,11 +24,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, clean_columns, mix, released, word_edges, word_hashes
+from .common import Scratch, clean_columns, marked, mix, released, word_edges, word_hashes
 
 BINS = 24
 #: Slots of hashed words and trigrams, and of languages and sources.
-WORD_BITS, TRIGRAM_BITS, LANG_BITS, SOURCE_BITS = 14, 12, 12, 18
+WORD_BITS, TRIGRAM_BITS, LANG_BITS, SOURCE_BITS = 14, 11, 12, 18
 #: Values of each part of a view; a document has one value of each.
 PARTS = {"text": [BINS] * 16, "meta": [1 << LANG_BITS, 1 << SOURCE_BITS, *[BINS] * 6]}
 #: Values of the sets of a view; a document has any number of each.
@@ -37,7 +37,7 @@ VIEWS = ("text", "meta")
 #: Labelled documents, by hash, on which the weights of the parts are fitted at most.
 FIT_ROWS = 20_000
 #: Tables of counts are summed in slices of so many numbers.
-SLICE = 1 << 12
+SLICE = 1 << 16
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 PLAIN, MARKED = re.compile(r"[^\W\d_]+[.,;:!?)\"']?"), re.compile(r"[^\w\s]{2,}$")
 
@@ -87,6 +87,19 @@ def present(hashes: np.ndarray, bits: int) -> np.ndarray:
     return np.flatnonzero(np.bincount((hashes >> np.uint64(64 - bits)).astype(np.int64), minlength=1)).astype(np.uint16)
 
 
+def squeezed(slots: np.ndarray, bits: int) -> bytes:
+    """Slots as numbers, or as a table of bits where that is no longer."""
+    if len(slots) < 1 << (bits - 4):
+        return slots.tobytes()
+    out = np.zeros(1 << bits, np.uint8)
+    out[slots] = 1
+    return np.packbits(out).tobytes()
+
+
+def unsqueezed(data: bytes, bits: int) -> np.ndarray:
+    return np.flatnonzero(np.unpackbits(np.frombuffer(data, np.uint8))) if len(data) == 1 << (bits - 3) else np.frombuffer(data, np.uint16)
+
+
 def content_view(text: str) -> tuple[np.ndarray, np.ndarray]:
     """Slots of the words, A-Z lower-cased, and of the trigrams of bytes inside words and over single separators."""
     raw = np.frombuffer(text.encode("utf-8", "surrogatepass").lower(), np.uint8)
@@ -124,16 +137,20 @@ def features(docs: DataFrame, labels: DataFrame | None) -> DataFrame:
             one = pa.array([text_view(r[0]) for r in rows], pa.list_(pa.int32()))
             two = pa.array([meta_view(*r) for r in rows], pa.list_(pa.int32()))
             words, grams = zip(*(content_view(r[0]) for r in rows), strict=True)
-            sets = [pa.array([x.tobytes() for x in s], pa.binary()) for s in (words, grams)]
+            sets = [pa.array([squeezed(x, bits) for x in s], pa.binary()) for s, bits in ((words, WORD_BITS), (grams, TRIGRAM_BITS))]
             yield pa.RecordBatch.from_arrays([batch.column(0), one, two, *sets], ["doc_id", "text", "meta", "words", "trigrams"])
 
-    made = d.mapInArrow(released(run), FEATURES)
     names = ["doc_id", "text", "meta", "words", "trigrams"]
+    none, fold = F.lit(None).cast("int").alias("label"), F.pmod(F.xxhash64("doc_id"), F.lit(5)).cast("int").alias("fold")
+    read = lambda rows: rows.select("doc_id", "text", "lang", "source", "n_chars").mapInArrow(released(run), FEATURES)
     if labels is None:
-        return made.select(*names, F.lit(None).cast("int").alias("label"), F.lit(0).alias("fold"))
-    given = clean_columns(labels, "doc_id", "quality").where("quality is not null").groupBy(F.col("doc_id").alias("l_id")).agg(F.when(F.avg("quality") >= 0.5, 1).otherwise(0).alias("label"))
-    fold = F.pmod(F.xxhash64("doc_id"), F.lit(5)).cast("int").alias("fold")
-    return made.join(given, made["doc_id"] == given["l_id"], "left").select(*names, "label", fold)
+        return read(d).select(*names, none, F.lit(0).alias("fold"))
+    given = clean_columns(labels, "doc_id", "quality").where("quality is not null").groupBy(F.col("doc_id").cast("long").alias("l_id")).agg(F.when(F.avg("quality") >= 0.5, 1).otherwise(0).alias("label"))
+    # Only documents that may have a label travel to meet it.
+    m = marked(d, d["doc_id"], given.select("l_id"))
+    near = read(m.where("_hit"))
+    near = near.join(given, near["doc_id"] == given["l_id"], "left").select(*names, "label", fold)
+    return read(m.where("not _hit")).select(*names, none, fold).unionByName(near)
 
 
 class View:
@@ -144,8 +161,8 @@ class View:
         parts = column(name)
         self.values = parts.flatten().to_numpy(zero_copy_only=False).reshape(-1, len(PARTS[name])).astype(np.int64)
         self.sets = []
-        for n in ("words", "trigrams") if name == "text" else ():
-            packed = [np.frombuffer(x, np.uint16) for x in column(n).to_pylist()]
+        for n, bits in (("words", WORD_BITS), ("trigrams", TRIGRAM_BITS)) if name == "text" else ():
+            packed = [unsqueezed(x, bits) for x in column(n).to_pylist()]
             self.sets.append((np.concatenate([np.zeros(0, np.uint16), *packed]).astype(np.int64), np.array([len(x) for x in packed], np.int64)))
 
 
@@ -210,10 +227,17 @@ def told_labels(views: dict, label: np.ndarray, fold: np.ndarray, models: dict,
 def add_counts(rows: DataFrame, models: dict, sure: float) -> dict[str, Counts]:
     """Counts of both views over all rows. A task sends slices of its tables, not rows; they are added in two steps, so no task meets all of them."""
 
-    def slices(total):
-        flat = np.concatenate([total[v].n.ravel() for v in VIEWS])
-        k = range(-(-len(flat) // SLICE))
-        return [(i, flat[i * SLICE : (i + 1) * SLICE]) for i in k if flat[i * SLICE : (i + 1) * SLICE].any()]
+    def table(numbers, blocks):
+        """Dense slices as places and counts of what is not zero."""
+        data = [zlib.compress(np.flatnonzero(x).astype("<u4").tobytes() + x[x != 0].astype("<i8").tobytes(), 1) for x in blocks]
+        return pa.RecordBatch.from_arrays([pa.array(numbers, pa.int32()), pa.array([zlib.crc32(x) % 16 for x in data], pa.int32()), pa.array(data, pa.binary())], ["slice", "salt", "data"])
+
+    def dense(data):
+        raw = zlib.decompress(data)
+        n = len(raw) // 12
+        out = np.zeros(SLICE)
+        out[np.frombuffer(raw, "<u4", n)] = np.frombuffer(raw, "<i8", n, 4 * n)
+        return out
 
     def run(batches):
         total = {v: Counts(v) for v in VIEWS}
@@ -226,18 +250,15 @@ def add_counts(rows: DataFrame, models: dict, sure: float) -> dict[str, Counts]:
                 total[v].add(views[v], t)
             some = True
         if some:
-            out = slices(total)
-            yield table([i for i, _ in out], [x for _, x in out])
-
-    def table(numbers, blocks):
-        data = [x.tobytes() for x in blocks]
-        return pa.RecordBatch.from_arrays([pa.array(numbers, pa.int32()), pa.array([zlib.crc32(x) % 16 for x in data], pa.int32()), pa.array(data, pa.binary())], ["slice", "salt", "data"])
+            flat = np.concatenate([total[v].n.ravel() for v in VIEWS])
+            some = np.unique(np.flatnonzero(flat) // SLICE).tolist()
+            yield table(some, [flat[i * SLICE : (i + 1) * SLICE] for i in some])
 
     def added(batches):
         held: dict = {}
         for batch in batches:
             for i, data in zip(batch.column(0).to_pylist(), batch.column(2).to_pylist(), strict=True):
-                held[i] = held.get(i, 0.0) + np.frombuffer(data)
+                held[i] = held.get(i, 0.0) + dense(data)
         if held:
             yield table(list(held), list(held.values()))
 
@@ -247,8 +268,8 @@ def add_counts(rows: DataFrame, models: dict, sure: float) -> dict[str, Counts]:
     total = {v: Counts(v) for v in VIEWS}
     flat = np.zeros(sum(t.n.size for t in total.values()))
     for i, data in zip(got["slice"].to_pylist(), got["data"].to_pylist(), strict=True):
-        x = np.frombuffer(data)
-        flat[i * SLICE : i * SLICE + len(x)] += x
+        part = flat[i * SLICE : (i + 1) * SLICE]
+        part += dense(data)[: len(part)]
     at = 0
     for t in total.values():
         t.n = flat[at : at + t.n.size].reshape(t.n.shape).copy()
