@@ -28,7 +28,7 @@ from .common import Scratch, clean_columns, marked, mix, released, word_edges, w
 
 BINS = 24
 #: Slots of hashed words and trigrams, and of languages and sources.
-WORD_BITS, TRIGRAM_BITS, LANG_BITS, SOURCE_BITS = 14, 11, 12, 18
+WORD_BITS, TRIGRAM_BITS, LANG_BITS, SOURCE_BITS = 14, 11, 12, 16
 #: Values of each part of a view; a document has one value of each.
 PARTS = {"text": [BINS] * 16, "meta": [1 << LANG_BITS, 1 << SOURCE_BITS, *[BINS] * 6]}
 #: Values of the sets of a view; a document has any number of each.
