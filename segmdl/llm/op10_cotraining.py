@@ -309,6 +309,20 @@ class Judge:
         return *z, np.clip(np.stack(z, 1), -8, 8) @ self.both[:-1] + self.both[-1]
 
 
+def fit_sample(rows: DataFrame, most: int) -> DataFrame:
+    """At most so many labelled rows by the order of a hash, those kept out of the counts first. A threshold on the hash goes before, so what is sorted is about
+    twice as much at most, however many labels there are."""
+    given = rows.where("label is not null")
+    n = {r["out"]: r["n"] for r in given.groupBy((F.col("fold") == 0).alias("out")).agg(F.count("*").alias("n")).collect()}
+    first, rest = n.get(True, 0), n.get(False, 0)
+    share = lambda want, have: 1.0 if have <= 4 * want else 2 * want / have
+    shares = share(most, first), share(max(0, most - first), rest) if first < most else 0.0
+    at = F.xxhash64("doc_id", F.lit(7))
+    place = at.cast("double") / float(1 << 64) + 0.5
+    given = given.where(place <= F.when(F.col("fold") == 0, F.lit(shares[0])).otherwise(F.lit(shares[1])))
+    return given.orderBy(F.col("fold") > 0, at, "doc_id").limit(most).select("text", "meta", "words", "trigrams", "label")
+
+
 SCORED = "doc_id long, text_score double, meta_score double, score double"
 
 
@@ -340,8 +354,7 @@ def cotrained_quality(docs: DataFrame, labels: DataFrame | None, rounds: int = 3
                     extra[y] *= min(1.0, start[v][y, -1] / extra[y, -1])
             counts[v].n = start[v] + extra
     models = {v: Bayes(counts[v]) for v in VIEWS}
-    order = [F.xxhash64("doc_id", F.lit(7)), "doc_id"]
-    held = rows.where("label is not null").orderBy(F.col("fold") > 0, *order).limit(fit_rows).select("text", "meta", "words", "trigrams", "label").toArrow().combine_chunks()
+    held = fit_sample(rows, fit_rows).toArrow().combine_chunks()
     held = held.to_batches()[0]
     judge = Judge(models, {v: View(v, held) for v in VIEWS}, held.column(4).to_numpy(zero_copy_only=False).astype(float))
     return scored(rows, judge).withColumn("kept", F.col("score") >= threshold)

@@ -601,6 +601,14 @@ def test_cotraining_against_plain_counts(spark, tiny, rounds, monkeypatch):
         assert np.abs(x.T @ (p - seen["label"]) + pull).max() < 1e-5
 
 
+def test_fit_sample(spark):
+    rows = spark.range(40_000).select(F.col("id").alias("doc_id"), (F.col("id") % 10 == 0).cast("int").alias("label"), F.pmod(F.xxhash64("id"), F.lit(5)).cast("int").alias("fold"), *[F.lit(0).alias(c) for c in ("text", "meta", "words", "trigrams")])
+    n = rows.where("fold = 0").count()
+    for most in (100, 1000, n + 10, 60_000):
+        got = op10_cotraining.fit_sample(rows, most)
+        assert got.count() == min(most, 40_000)
+
+
 def test_source_and_language_slots():
     names = [f"src{i}" for i in range(40)] + [f"rcs{i}" for i in range(40)] + [None, ""]
     assert len({op10_cotraining.slot(n, op10_cotraining.SOURCE_BITS) for n in names}) == len(names)
