@@ -295,11 +295,12 @@ def logistic(x: np.ndarray, y: np.ndarray, start: np.ndarray, shrink: float = 2.
 class Judge:
     """The calibrated views and their combination."""
 
-    def __init__(self, models: dict, views: dict, label: np.ndarray):
+    def __init__(self, models: dict, parts: dict, label: np.ndarray):
+        """parts: of each view the log odds of the rows to fit on."""
         self.models, self.weights = models, {}
         z = []
         for v in VIEWS:
-            x = models[v].parts(views[v])
+            x = parts[v]
             self.weights[v] = logistic(x, label, np.append(np.full(x.shape[1], 0.5), 0.0))
             z.append(x @ self.weights[v][:-1] + self.weights[v][-1])
         self.both = logistic(np.clip(np.stack(z, 1), -8, 8), label, np.array([0.7, 0.3, 0.0]), 0.5)
@@ -354,7 +355,10 @@ def cotrained_quality(docs: DataFrame, labels: DataFrame | None, rounds: int = 3
                     extra[y] *= min(1.0, start[v][y, -1] / extra[y, -1])
             counts[v].n = start[v] + extra
     models = {v: Bayes(counts[v]) for v in VIEWS}
-    held = fit_sample(rows, fit_rows).toArrow().combine_chunks()
-    held = held.to_batches()[0]
-    judge = Judge(models, {v: View(v, held) for v in VIEWS}, held.column(4).to_numpy(zero_copy_only=False).astype(float))
+    held = fit_sample(rows, fit_rows).toArrow()
+    label = held["label"].to_numpy().astype(float)
+    some = held.to_batches(500)  # a few rows at a time: what is kept are their parts
+    parts = {v: np.concatenate([models[v].parts(View(v, b)) for b in some]) for v in VIEWS}
+    del held, some
+    judge = Judge(models, parts, label)
     return scored(rows, judge).withColumn("kept", F.col("score") >= threshold)

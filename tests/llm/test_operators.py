@@ -575,9 +575,9 @@ def test_cotraining_against_plain_counts(spark, tiny, rounds, monkeypatch):
     seen = {}
 
     class Spy(op10_cotraining.Judge):
-        def __init__(self, models, views, label):
-            super().__init__(models, views, label)
-            seen.update(models=models, x={v: models[v].parts(views[v]) for v in views}, label=label, weights=self.weights, both=self.both)
+        def __init__(self, models, parts, label):
+            super().__init__(models, parts, label)
+            seen.update(models=models, x=parts, label=label, weights=self.weights, both=self.both)
 
     monkeypatch.setattr(op10_cotraining, "Judge", Spy)
     d = spark.read.parquet(f"{tiny}/documents.parquet")
