@@ -43,7 +43,7 @@ BYTES, WORDS = Unit("byte", 400, 32), Unit("word", 50, 6)
 #: Variants of one anchor that one task compares; more are compared by the hashes of their stretches.
 GROUP = 1000
 #: Records that a task gathers before it sorts and sends them.
-BLOCK = 400_000
+BLOCK = 200_000
 #: Input bytes, as the optimizer estimates them, for each block range of a level.
 RANGE_BYTES = 2 << 20
 
