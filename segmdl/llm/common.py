@@ -113,6 +113,12 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def range_bits(df: DataFrame, range_bytes: int, least: int, most: int) -> int:
+    """First bits of a hash that number the ranges of a table: more for larger inputs, by the optimizer's estimate of their bytes."""
+    size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    return min(most, max(least, (size // range_bytes).bit_length()))
+
+
 def clean_columns(df: DataFrame, *names: str) -> DataFrame:
     """Only the named columns, by position free of clashes with extra ones; a missing one is null."""
     have = set(df.columns)

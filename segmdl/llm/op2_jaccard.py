@@ -8,7 +8,7 @@ Most documents lie at distance 1 from any given document, so pivots are found wh
 * each region takes its most central document as pivot. Distances to the pivot are computed exactly: documents within 0.2
   of it are linked, in time linear in the region.
 * regions whose documents all hang together are done. The others join recursively: what is not yet connected gets pivots of
-  its own. In the last step the remaining pairs of different components are compared, but only within the window that the triangle inequality
+  its own, until regions are small or a level no longer halves what is left. In the last step the remaining pairs of different components are compared, but only within the window that the triangle inequality
   leaves: the distances to the region's pivot differ by at most 0.2.
 
 Copies (equal sets) are represented by their smallest id throughout. Links inside a component may be left out, links that
@@ -26,11 +26,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import Scratch, clean_columns, components, mix, released, shingle_set, without_ids, word_count, word_hashes
+from .common import Scratch, clean_columns, components, mix, range_bits, released, shingle_set, without_ids, word_count, word_hashes
 
 WIDTH, PERCENT = 5, 80
 #: A shingle that more rows have is crowded and comes late in the order; which ones are is kept in 2**SLOT_BITS bits (16 MB).
-CROWD, SLOT_BITS, BUCKET_BITS = 8, 27, 12
+CROWD, SLOT_BITS = 8, 27
+#: Input bytes, as the optimizer estimates them, for each bucket of shingle hashes; a task sorts one bucket at a time.
+BUCKET_BYTES = 8 << 20
 
 
 def _key(*columns) -> F.Column:
@@ -48,7 +50,8 @@ def frequent_shingles(docs: DataFrame, width: int, scratch: Scratch) -> np.ndarr
     Only the order of shingles depends on it, the same for all documents, so neither its size nor shared slots touch the result.
     Tasks send sorted blocks of 32-bit hashes by their first bits, four bytes a shingle and few rows."""
     spark = docs.sparkSession
-    low_bits, parts = 32 - BUCKET_BITS, int(spark.conf.get("spark.sql.shuffle.partitions"))
+    bucket_bits = range_bits(docs, BUCKET_BYTES, 12, 20)
+    low_bits, parts = 32 - bucket_bits, int(spark.conf.get("spark.sql.shuffle.partitions"))
 
     def blocks(batches):
         held: list[np.ndarray] = []
@@ -56,7 +59,7 @@ def frequent_shingles(docs: DataFrame, width: int, scratch: Scratch) -> np.ndarr
 
         def sent():
             v = np.sort(np.concatenate(held))
-            ends = np.searchsorted(v >> np.uint32(low_bits), np.arange((1 << BUCKET_BITS) + 1))
+            ends = np.searchsorted(v >> np.uint32(low_bits), np.arange((1 << bucket_bits) + 1))
             has = np.flatnonzero(np.diff(ends))
             return pa.RecordBatch.from_arrays([pa.array(has.astype(np.int32)), pa.array([v[ends[k] : ends[k + 1]].tobytes() for k in has.tolist()], pa.binary())], ["bucket", "block"])
 
@@ -76,7 +79,7 @@ def frequent_shingles(docs: DataFrame, width: int, scratch: Scratch) -> np.ndarr
         def table():
             v = np.sort(np.concatenate(held))
             often = v[: len(v) - CROWD][v[CROWD:] == v[: len(v) - CROWD]] if len(v) > CROWD else v[:0]
-            bits = np.zeros(1 << (SLOT_BITS - BUCKET_BITS), np.uint8)
+            bits = np.zeros(1 << (SLOT_BITS - bucket_bits), np.uint8)
             bits[(often >> np.uint32(32 - SLOT_BITS)) & np.uint32(len(bits) - 1)] = 1
             return pa.RecordBatch.from_arrays([pa.array([last], pa.int32()), pa.array([np.packbits(bits).tobytes()], pa.binary())], ["bucket", "bits"])
 
@@ -92,7 +95,7 @@ def frequent_shingles(docs: DataFrame, width: int, scratch: Scratch) -> np.ndarr
 
     sent = _rows(docs).select("text").mapInArrow(released(blocks), "bucket int, block binary")
     got = sent.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(released(crowded), "bucket int, bits binary").toArrow()
-    out = np.zeros((1 << BUCKET_BITS, 1 << (SLOT_BITS - BUCKET_BITS - 3)), np.uint8)  # 16 MB, whatever the input
+    out = np.zeros((1 << bucket_bits, 1 << (SLOT_BITS - bucket_bits - 3)), np.uint8)  # 16 MB, whatever the input
     for bucket, bits in zip(got["bucket"].to_pylist(), got["bits"].to_pylist(), strict=True):
         out[bucket] = np.frombuffer(bits, np.uint8)
     return out.ravel()
@@ -184,8 +187,9 @@ def plausible(pairs: DataFrame, keys: DataFrame, percent: int) -> DataFrame:
     return both.where(F.size(F.array_intersect("x", "y")) >= least_shared(F.col("na"), F.col("nb"), percent)).select("a", "b")
 
 
-def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT, levels: int = 2) -> DataFrame:
-    """doc_id, n_shingles, component_id of every row of docs (doc_id, text)."""
+def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT, levels: int | None = None) -> DataFrame:
+    """doc_id, n_shingles, component_id of every row of docs (doc_id, text). Regions join recursively until they are small or pivots divide them no
+    further; levels bounds the recursion, if given, and changes no result."""
     groups, nameless = _groups(docs, width, percent, levels)
     if nameless is None:
         return groups
@@ -195,7 +199,7 @@ def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCE
 def without_near_copies(docs: DataFrame) -> DataFrame:
     """docs with, of each group, the rows of the smallest doc_id; of a group without ids, one row of the text with the smallest key."""
     scratch = Scratch(docs.sparkSession, "copies")
-    groups, nameless = _groups(docs, WIDTH, PERCENT, 2)
+    groups, nameless = _groups(docs, WIDTH, PERCENT, None)
     kept = without_ids(docs, "doc_id", scratch.save(groups.where("doc_id <> component_id").select("doc_id"), "ids"))
     if nameless is None:
         return kept
@@ -206,7 +210,7 @@ def without_near_copies(docs: DataFrame) -> DataFrame:
     return kept.where("doc_id is not null").unionByName(empty).unionByName(one)
 
 
-def _groups(docs: DataFrame, width: int, percent: int, levels: int) -> tuple[DataFrame, DataFrame | None]:
+def _groups(docs: DataFrame, width: int, percent: int, levels: int | None) -> tuple[DataFrame, DataFrame | None]:
     """doc_id, n_shingles, component_id of the rows with doc_id; and _key, n_shingles, component_id of those without, if there are any."""
     scratch = Scratch(docs.sparkSession, "nameless")
     plain = clean_columns(docs, "doc_id", "text")
@@ -229,7 +233,7 @@ def _groups(docs: DataFrame, width: int, percent: int, levels: int) -> tuple[Dat
     return real, own.select("_key", "n_shingles", component.alias("component_id"))
 
 
-def _components(docs: DataFrame, width: int, percent: int, levels: int) -> DataFrame:
+def _components(docs: DataFrame, width: int, percent: int, levels: int | None) -> DataFrame:
     """doc_id, n_shingles, component_id of every row of docs (doc_id, text) that has a doc_id."""
     scratch = Scratch(docs.sparkSession, "jaccard")
     save = scratch.save
@@ -257,7 +261,9 @@ def _components(docs: DataFrame, width: int, percent: int, levels: int) -> DataF
     links, comp = None, None
     of_key = Window.partitionBy("key")
     live = shared.withColumn("any", F.max("early").over(of_key)).where("any").select("key", "id", "n", "weight", "early", F.col("id").alias("comp"), F.lit(None).cast("double").alias("d"), F.lit(None).cast("long").alias("p"))
-    for level in range(levels):
+    level, rows_before = -1, None
+    while True:
+        level += 1
         # The pivot: most central; from the second level on, of another component than the region's last pivot.
         best = live.where("p is null or comp <> p").groupBy("key").agg(F.max_by(F.struct("id", "n", "comp"), F.struct("weight", F.negative("id"))).alias("v"))
         star = live.join(best, "key").select("key", "id", "n", "weight", "early", "comp", F.col("d").alias("last_d"), F.col("v.id").alias("pivot"), F.col("v.n").alias("pn"), F.col("v.comp").alias("pc"))
@@ -274,9 +280,12 @@ def _components(docs: DataFrame, width: int, percent: int, levels: int) -> DataF
         now = now.withColumn("many", (F.min("comp").over(of_key) < F.max("comp").over(of_key)) & F.max("early").over(of_key)).where("many")
         live = save(now.select("key", "id", "n", "weight", "early", "comp", F.when(F.col("id") == F.col("pivot"), 0.0).otherwise(F.col("d")).alias("d"), F.col("pc").alias("p")), f"live-{level}")
         scratch.drop(f"sets-{level}", *([f"star-{level - 1}", f"live-{level - 1}"] if level else []))
-        if live.isEmpty():
+        rows = live.count()
+        small = not rows or live.groupBy("key").count().agg(F.max("count")).first()[0] <= CROWD
+        if small or level + 1 == levels or (rows_before is not None and 2 * rows > rows_before):
             break
-    else:
+        rows_before = rows
+    if rows:
         sized = live.withColumn("m", F.count("*").over(of_key))
         near = F.col("l.d").isNull() | F.col("r.d").isNull() | (F.abs(F.col("l.d") - F.col("r.d")) <= far)
         # l is the larger set, r the smaller one; of equal sizes l has the smaller id.

@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, clean_columns, fresh, marked, mix, prefix_hash, released, slice_hash, union_all, word_edges
+from .common import Scratch, clean_columns, fresh, marked, mix, prefix_hash, range_bits, released, slice_hash, union_all, word_edges
 
 
 class Unit(NamedTuple):
@@ -596,16 +596,10 @@ def compare_many(variants: DataFrame, units: tuple, bits: int) -> DataFrame:
     return sent.repartition("bucket").sortWithinPartitions("kind", "bucket").mapInArrow(released(meet), RANGES)
 
 
-def range_bits(df: DataFrame) -> int:
-    """First bits of a hash that number the ranges of a level: more for larger inputs, by the optimizer's estimate."""
-    size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
-    return min(22, max(6, (size // RANGE_BYTES).bit_length()))
-
-
 def repeated_spans(docs: DataFrame, scratch: Scratch, units: tuple = (BYTES,), batches: int = 3) -> DataFrame:
     """t1, t2, found: for each text with repeats an array of (unit, spans), flat ranges [start, end, ...] in the unit's symbols, not merged."""
     texts = keyed_texts(docs)
-    bits = range_bits(docs)
+    bits = range_bits(docs, RANGE_BYTES, 6, 22)
     family = SuffixFamily(scratch, units, bits)
     for k in range(batches):
         family.add(texts.where(F.pmod(F.xxhash64("t1"), F.lit(batches)) == k))

@@ -149,5 +149,37 @@ SELECT conv_id, perspective, seq, turn, role, segment, start::BIGINT AS start, l
 """
 
 
+#: Windows of 400 bytes as hexadecimal digits, in blocks, so that no window is counted off from far; windows of 50 words for the last column.
+SUFFIX_SQL = r"""
+WITH d AS (SELECT row_number() OVER () AS rid, doc_id, strlen(coalesce(text, ''))::BIGINT AS n_bytes, hex(encode(coalesce(text, ''))) AS hx, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS words FROM documents),
+blocks AS (SELECT rid, b, substr(hx, 2 * b + 1, 2 * 2399) AS part, least(2000, n_bytes - 399 - b) AS n FROM (SELECT *, unnest(range(0, n_bytes - 399, 2000)) AS b FROM d WHERE n_bytes >= 400)),
+windows AS (SELECT rid, b + i AS p, md5(substr(part, 2 * i + 1, 800)) AS h FROM (SELECT *, unnest(range(0, n)) AS i FROM blocks)),
+twice AS (SELECT rid, p FROM (SELECT rid, p, count(*) OVER (PARTITION BY h) AS c FROM windows) WHERE c > 1),
+steps AS (SELECT rid, p, CASE WHEN p - lag(p) OVER w <= 400 THEN 0 ELSE 1 END AS fresh FROM twice WINDOW w AS (PARTITION BY rid ORDER BY p)),
+spans AS (SELECT rid, min(p) AS a, max(p) + 400 AS z FROM (SELECT rid, p, sum(fresh) OVER (PARTITION BY rid ORDER BY p) AS k FROM steps) GROUP BY rid, k),
+gone AS (SELECT rid, sum(z - a)::BIGINT AS n_removed, count(*) AS n_spans FROM spans GROUP BY rid),
+edges AS (SELECT rid, a, z FROM spans UNION ALL SELECT rid, n_bytes, n_bytes FROM d),
+rest AS (SELECT rid, coalesce(lag(z) OVER w, 0) AS f, a AS t FROM edges WINDOW w AS (PARTITION BY rid ORDER BY a, z)),
+kept AS (SELECT rid, string_agg(substr(hx, 2 * f + 1, 2 * (t - f)), '' ORDER BY f) AS k FROM rest JOIN d USING (rid) WHERE t > f GROUP BY rid),
+ww AS (SELECT rid, i, md5(array_to_string(words[i + 1:i + 50], ' ')) AS h FROM (SELECT rid, words, unnest(range(0, len(words) - 49)) AS i FROM d WHERE len(words) >= 50)),
+wt AS (SELECT rid, i FROM (SELECT rid, i, count(*) OVER (PARTITION BY h) AS c FROM ww) WHERE c > 1),
+wc AS (SELECT rid, sum(least(50, coalesce(nxt - i, 50)))::BIGINT AS n FROM (SELECT rid, i, lead(i) OVER (PARTITION BY rid ORDER BY i) AS nxt FROM wt) GROUP BY rid)
+SELECT doc_id, n_bytes, coalesce(n_removed, 0)::BIGINT AS n_removed, coalesce(n_spans, 0)::BIGINT AS n_spans, sha256(unhex(coalesce(k, ''))) AS kept_sha256, coalesce(wc.n, 0)::BIGINT AS n_passage_words
+FROM d LEFT JOIN gone USING (rid) LEFT JOIN kept USING (rid) LEFT JOIN wc USING (rid)
+"""
+
+JACCARD_SQL = r"""
+WITH RECURSIVE d AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents),
+s AS (SELECT DISTINCT doc_id, md5(array_to_string(w[i + 1:i + 5], ' ')) AS h FROM (SELECT doc_id, w, unnest(range(0, greatest(1, len(w) - 4))) AS i FROM d WHERE len(w) > 0)),
+n AS (SELECT doc_id, count(*) AS n FROM s GROUP BY doc_id),
+c AS (SELECT a.doc_id AS x, b.doc_id AS y, count(*) AS c FROM s a JOIN s b ON a.h = b.h AND a.doc_id < b.doc_id GROUP BY ALL),
+links AS (SELECT x, y FROM c JOIN n p ON p.doc_id = x JOIN n q ON q.doc_id = y WHERE 100 * c >= 80 * (p.n + q.n - c)),
+two AS (SELECT x, y FROM links UNION ALL SELECT y, x FROM links),
+reach AS (SELECT doc_id AS x, doc_id AS y FROM n UNION SELECT reach.x, two.y FROM reach JOIN two ON two.x = reach.y),
+comp AS (SELECT x, min(y) AS m FROM reach GROUP BY x)
+SELECT d.doc_id, coalesce(n.n, 0)::BIGINT AS n_shingles, coalesce(m, d.doc_id) AS component_id FROM d LEFT JOIN n USING (doc_id) LEFT JOIN comp ON x = d.doc_id
+"""
+
+
 def oracle_sql() -> dict:
-    return {"op4_mix_sources": MIX_SQL, "op7_quality_rules": QUALITY_SQL, "op8_chat_rotation": CHAT_SQL}
+    return {"op2_jaccard_join": JACCARD_SQL, "op9_suffix_dedup": SUFFIX_SQL, "op4_mix_sources": MIX_SQL, "op7_quality_rules": QUALITY_SQL, "op8_chat_rotation": CHAT_SQL}

@@ -348,7 +348,7 @@ def test_main_text_of_given_pages(spark, sf):
         assert got[p.page_id] == " ".join(html.unescape(re.sub("<[^>]*>", " ", re.sub("</?b>", "", body))).split())
 
 
-@pytest.mark.parametrize("name", ["op4_mix_sources", "op7_quality_rules", "op8_chat_rotation"])
+@pytest.mark.parametrize("name", sorted(queries.oracle_sql()))
 def test_equals_sql(spark, duck, sf, name):
     assert oracle.compare(queries.queries()[name](spark, sf), duck, queries.oracle_sql()[name]) is None
 
