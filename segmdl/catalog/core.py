@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..operators import baselines, bayes, entropy, evaluate, mdl, ngrams, refine, search, tokens
+from ..operators import baselines, bayes, bulk, entropy, evaluate, mdl, ngrams, refine, search, tokens
 from ..sources import corpora
 from ..sources.tables import keep, table
 from . import corpus_defs as C
@@ -31,7 +31,7 @@ def scored(spark, sf, make, mode="single", n=2):
 # --- corpora ----------------------------------------------------------------------------------------------------
 
 for _name, _make, _raw in (
-    ("seq_part_name", C.part400, "part400"), ("seq_part_desc", C.part_desc, "part_desc"), ("seq_events_user", C.events_user, "events"), ("seq_orders_prio", C.orders_prio, "orders"),
+    ("seq_part_name", C.part_all, "part_all"), ("seq_part_desc", C.part_desc, "part_desc"), ("seq_events_user", C.events_user, "events"), ("seq_orders_prio", C.orders_prio, "orders"),
     ("seq_conv_known", C.conv_known, "conv_B"), ("seq_docs_lang", C.docs_lang, "docs"), ("seq_benchmark", C.bench_small, "benchmark"),
 ):
     query(_name, f"WITH {C.seqs_sql(_raw)} SELECT corpus, seq_id, text, gold FROM seqs")(lambda spark, sf, m=_make: m(spark, sf).select(*SEQ_COLS))
@@ -87,15 +87,15 @@ def alphabet(spark, sf):
 
 # --- counts -----------------------------------------------------------------------------------------------------
 
-NG = ["n", "side", "ctx", "sym", "cnt"]
+NG = ["corpus", "n", "side", "ctx", "sym", "cnt"]
 for _n in (1, 2, 3):
     for _side, _tag in (("F", "fwd"), ("B", "bwd")):
-        query(f"ngrams_{_tag}_n{_n}", f"WITH {C.seqs_sql('docs_fr')}, {C.ngrams_sql(_n, _n)} SELECT n, side, ctx, sym, cnt FROM ng WHERE side = '{_side}'")(
-            lambda spark, sf, n=_n, side=_side: ngrams.count_contexts(C.docs_lang(spark, sf, ("fr",)), n, side).select(*NG)
+        query(f"ngrams_{_tag}_n{_n}", f"WITH {C.seqs_sql('docs')}, {C.ngrams_sql(_n, _n)} SELECT corpus, n, side, ctx, sym, cnt FROM ng WHERE side = '{_side}'")(
+            lambda spark, sf, n=_n, side=_side: ngrams.count_contexts(C.docs_lang(spark, sf), n, side).select(*NG)
         )
 
 
-@query("ngrams_all_orders", f"WITH {C.seqs_sql('events')}, {C.ngrams_sql(4)} SELECT n, side, ctx, sym, cnt FROM ng")
+@query("ngrams_all_orders", f"WITH {C.seqs_sql('events')}, {C.ngrams_sql(4)} SELECT corpus, n, side, ctx, sym, cnt FROM ng")
 def ngrams_all_orders(spark, sf):
     return ngrams.count_all(C.events_user(spark, sf), 4).select(*NG)
 
@@ -121,8 +121,8 @@ def ngrams_weighted(spark, sf):
 # --- entropies and scores ---------------------------------------------------------------------------------------
 
 for _side, _tag in (("F", "fwd"), ("B", "bwd")):
-    query(f"entropy_{_tag}", f"WITH {C.seqs_sql('docs_fr')}, {C.ngrams_sql(2)}, {C.ENTROPY_SQL} SELECT n, ctx, total, branches, h_q FROM ent WHERE side = '{_side}'")(
-        lambda spark, sf, side=_side: entropy.branching(ngrams.count_all(C.docs_lang(spark, sf, ("fr",)), 2)).where(F.col("side") == side).select("n", "ctx", "total", "branches", "h_q")
+    query(f"entropy_{_tag}", f"WITH {C.seqs_sql('docs')}, {C.ngrams_sql(2)}, {C.ENTROPY_SQL} SELECT corpus, n, ctx, total, branches, h_q FROM ent WHERE side = '{_side}'")(
+        lambda spark, sf, side=_side: entropy.branching(ngrams.count_all(C.docs_lang(spark, sf), 2)).where(F.col("side") == side).select("corpus", "n", "ctx", "total", "branches", "h_q")
     )
 
 GS = ["corpus", "seq_id", "gap", "h_q"]
@@ -150,23 +150,23 @@ def window_scores(spark, sf):
     return entropy.score_windows(s, entropy.branching(ngrams.count_all(s, 2)), "sum", 2)
 
 
-@query("external_stats_scores", f"""WITH {C.seqs_sql('part_desc').replace("p_brand || ' ' || p_type || ' ' || p_name", "lower(p_brand || ' ' || p_type || ' ' || p_name)").replace("'part_desc'", "'part400'")}, {C.ngrams_sql(2)}, {C.ENTROPY_SQL},
-t AS ({C.RAW['part400']}), gaps AS (SELECT corpus, seq_id, text, unnest(range(1, length(text)))::INT AS gap FROM (SELECT corpus, seq_id, array_to_string(words, '') AS text FROM t)),
+@query("external_stats_scores", f"""WITH {C.seqs_sql('part_desc').replace("p_brand || ' ' || p_type || ' ' || p_name", "lower(p_brand || ' ' || p_type || ' ' || p_name)").replace("'part_desc'", "'part_all'")}, {C.ngrams_sql(2)}, {C.ENTROPY_SQL},
+t AS ({C.RAW['part_all']}), gaps AS (SELECT corpus, seq_id, text, unnest(range(1, length(text)))::INT AS gap FROM (SELECT corpus, seq_id, array_to_string(words, '') AS text FROM t)),
 g AS (SELECT corpus, seq_id, gap, 'F' AS side, CASE WHEN gap >= 2 THEN substr(text, gap - 1, 2) END AS ctx FROM gaps UNION ALL SELECT corpus, seq_id, gap, 'B', CASE WHEN length(text) - gap >= 2 THEN substr(text, gap + 1, 2) END FROM gaps)
 SELECT g.corpus, g.seq_id, gap, sum(coalesce(h_q, 0))::BIGINT AS h_q FROM g LEFT JOIN ent e ON e.n = 2 AND e.side = g.side AND e.ctx = g.ctx GROUP BY ALL""")
 def external_stats_scores(spark, sf):
     """Statistics of the long descriptions, used on the names alone."""
     p = table(spark, sf, "part").select("p_partkey", F.concat_ws(" ", "p_brand", "p_type", "p_name").alias("t"))
-    train = corpora.from_text(p, "p_partkey", "t", "part400", case="lower")
-    return entropy.score_gaps(C.part400(spark, sf), entropy.branching(ngrams.count_all(train, 2)), "single", 2)
+    train = corpora.from_text(p, "p_partkey", "t", "part_all", case="lower")
+    return entropy.score_gaps(C.part_all(spark, sf), entropy.branching(ngrams.count_all(train, 2)), "single", 2)
 
 
-@query("backoff_scores", f"""WITH {C.scored_ctes('part400', [2])}, two AS (SELECT g.corpus, g.seq_id, g.gap, s AS side,
+@query("backoff_scores", f"""WITH {C.scored_ctes('part_all', [2])}, two AS (SELECT g.corpus, g.seq_id, g.gap, s AS side,
  CASE WHEN s = 'F' THEN (CASE WHEN gap >= 2 THEN substr(text, gap - 1, 2) ELSE substr(text, gap, 1) END) ELSE (CASE WHEN length(text) - gap >= 2 THEN substr(text, gap + 1, 2) ELSE substr(text, gap + 1, 1) END) END AS ctx FROM gaps g, (SELECT unnest(['F', 'B']) AS s))
 SELECT t.corpus, seq_id, gap, sum(h_q)::BIGINT AS h_q FROM two t JOIN ent e ON e.n = length(t.ctx) AND e.side = t.side AND e.ctx = t.ctx GROUP BY ALL""")
 def backoff_scores(spark, sf):
     """Where no context of order two fits or was seen, the longest shorter one."""
-    s = C.part400(spark, sf)
+    s = C.part_all(spark, sf)
     return entropy.score_gaps(s, entropy.branching(ngrams.count_all(s, 2)), "single", 2, unseen="backoff")
 
 
@@ -188,9 +188,9 @@ def score_histogram(spark, sf):
     return search.score_histogram(scored(spark, sf, C.part_desc, "sum", 2))
 
 
-@query("rank_lookup", f"WITH {C.scored_ctes('part400', [2])}, h AS (SELECT corpus, h_q, count(*) AS n FROM sc GROUP BY ALL) SELECT corpus, h_q, n, (sum(n) OVER w - n)::BIGINT AS first_rank, (sum(n) OVER w - 1)::BIGINT AS last_rank FROM h WINDOW w AS (PARTITION BY corpus ORDER BY h_q)")
+@query("rank_lookup", f"WITH {C.scored_ctes('part_all', [2])}, h AS (SELECT corpus, h_q, count(*) AS n FROM sc GROUP BY ALL) SELECT corpus, h_q, n, (sum(n) OVER w - n)::BIGINT AS first_rank, (sum(n) OVER w - 1)::BIGINT AS last_rank FROM h WINDOW w AS (PARTITION BY corpus ORDER BY h_q)")
 def rank_lookup(spark, sf):
-    return search.rank_values(search.score_histogram(scored(spark, sf, C.part400)))
+    return search.rank_values(search.score_histogram(scored(spark, sf, C.part_all)))
 
 
 BETA = 2_000_000
@@ -200,11 +200,11 @@ for _name, _make, _raw in (("cut_fixed_beta", C.part_desc, "part_desc"), ("cut_f
     )
 
 
-@query("cut_multi_order", f"""WITH {C.scored_ctes('part400', [1]).replace('gaps AS', 'gaps1 AS').replace('FROM gaps', 'FROM gaps1').replace('sc AS', 'sc1 AS')}, {C.ngrams_sql(2).replace('grams AS', 'grams2 AS').replace('FROM grams', 'FROM grams2').replace('ng AS', 'ng2 AS')},
+@query("cut_multi_order", f"""WITH {C.scored_ctes('part_all', [1]).replace('gaps AS', 'gaps1 AS').replace('FROM gaps', 'FROM gaps1').replace('sc AS', 'sc1 AS')}, {C.ngrams_sql(2).replace('grams AS', 'grams2 AS').replace('FROM grams', 'FROM grams2').replace('ng AS', 'ng2 AS')},
 {C.ENTROPY_SQL.replace('ent AS', 'ent2 AS').replace('FROM ng', 'FROM ng2')}, {C.scores_sql([2]).replace('ent e', 'ent2 e')}, u AS (SELECT corpus, seq_id, gap FROM sc1 WHERE h_q > 5000000 UNION SELECT corpus, seq_id, gap FROM sc WHERE h_q > 2500000)
 SELECT s.corpus, s.seq_id, coalesce(c.cuts, []::INT[]) AS cuts FROM seqs s LEFT JOIN (SELECT corpus, seq_id, list(gap ORDER BY gap) AS cuts FROM u GROUP BY ALL) c USING (corpus, seq_id)""")
 def cut_multi_order(spark, sf):
-    s = C.part400(spark, sf)
+    s = C.part_all(spark, sf)
     return baselines.cut_at_multi(s, entropy.branching(ngrams.count_all(s, 2)), {1: 5_000_000, 2: 2_500_000}).select("corpus", "seq_id", "cuts")
 
 
@@ -219,9 +219,9 @@ a AS (SELECT corpus, beta_q, count(*) AS n_types, sum(cnt)::BIGINT AS n_tokens,
 b AS (SELECT corpus, beta_q, sum(k) * log2(sum(k)) - sum(k * log2(k)) AS l FROM chars GROUP BY ALL)"""
 
 
-@query("threshold_scan_part", f"WITH {C.scored_ctes('part400', [2])}, {_SCAN} SELECT corpus, beta_q, n_tokens, n_types, round(t + l, 4) AS dl_code FROM a JOIN b USING (corpus, beta_q)")
+@query("threshold_scan_part", f"WITH {C.scored_ctes('part_all', [2])}, {_SCAN} SELECT corpus, beta_q, n_tokens, n_types, round(t + l, 4) AS dl_code FROM a JOIN b USING (corpus, beta_q)")
 def threshold_scan_part(spark, sf):
-    return search.scan_thresholds(scored(spark, sf, C.part400)).select("corpus", "beta_q", "n_tokens", "n_types", F.round("dl_code", 4).alias("dl_code"))
+    return search.scan_thresholds(scored(spark, sf, C.part_all)).select("corpus", "beta_q", "n_tokens", "n_types", F.round("dl_code", 4).alias("dl_code"))
 
 
 _SWEEP = """h AS (SELECT sc.corpus, h_q, count(*) AS n, count(*) FILTER (WHERE list_contains(gold, gap)) AS hits FROM sc JOIN seqs USING (corpus, seq_id) GROUP BY ALL),
@@ -236,30 +236,48 @@ def threshold_sweep_pr(spark, sf):
     return rounded(search.threshold_sweep(scored(spark, sf, C.events_user)), "precision", "recall", "f")
 
 
-@query("threshold_best_f_part", f"WITH {C.scored_ctes('part400', [2])}, {_SWEEP} SELECT corpus, beta_q, {r6('precision', 'recall', 'f')} FROM (SELECT *, row_number() OVER (PARTITION BY corpus ORDER BY f DESC, beta_q) AS r FROM prf) WHERE r = 1")
+@query("threshold_best_f_part", f"WITH {C.scored_ctes('part_all', [2])}, {_SWEEP} SELECT corpus, beta_q, {r6('precision', 'recall', 'f')} FROM (SELECT *, row_number() OVER (PARTITION BY corpus ORDER BY f DESC, beta_q) AS r FROM prf) WHERE r = 1")
 def threshold_best_f_part(spark, sf):
-    return rounded(search.best_f_threshold(scored(spark, sf, C.part400)), "precision", "recall", "f")
+    return rounded(search.best_f_threshold(scored(spark, sf, C.part_all)), "precision", "recall", "f")
 
 
-def _trace(spark, found, kind: str):
-    rows = [(c, s, int(k), int(b), round(float(d), 4), bool(ok)) for c, s, k, b, d, ok, *_ in found.trace]
-    return spark.createDataFrame(rows, "corpus string, stage string, step int, beta_q bigint, dl double, accepted boolean")
+_SMALL = ("part_all", "part_desc", "events", "orders", "conv_B")
 
 
-@query("bisect_trace_part")
-def bisect_trace_part(spark, sf):
-    return _trace(spark, search.bisect_threshold(keep(scored(spark, sf, C.part400), "t")), "bisect")
+def small_corpora(spark, sf):
+    return corpora.union([C.part_all(spark, sf), C.part_desc(spark, sf), C.events_user(spark, sf), C.orders_prio(spark, sf), C.conv_known(spark, sf)])
 
 
-@query("kary_trace_part")
-def kary_trace_part(spark, sf):
-    return _trace(spark, search.kary_threshold(keep(scored(spark, sf, C.part400), "t"), 8), "kary")
+def _turns(found) -> list[tuple]:
+    """corpus, turn, beta_q, dl: where a search stands after each of its turns."""
+    rows: dict = {}
+    best: dict = {}
+    for c, _, turn, beta, dl, ok, *_ in found.trace:
+        if ok:
+            best[c] = (int(beta), round(float(dl), 4))
+        rows[c, int(turn)] = best[c]
+    return [(c, t, *x) for (c, t), x in rows.items()]
 
 
-@query("threshold_by_bisection", f"WITH {C.scored_ctes('events', [2])}, {_SCAN}, d AS (SELECT corpus, beta_q, t + l AS dl FROM a JOIN b USING (corpus, beta_q)) SELECT corpus, round(min(dl), 4) AS dl_code FROM d GROUP BY corpus")
-def threshold_by_bisection(spark, sf):
-    """Several probes a scan find the same least code length as trying every threshold, on event streams."""
-    found = search.kary_threshold(keep(scored(spark, sf, C.events_user), "t"), 8)
+@query("threshold_by_halving", C.halving_sql(_SMALL, [2], "SELECT corpus, turn, beta_q, round(dl, 4) AS dl FROM halved"))
+def threshold_by_halving(spark, sf):
+    """The search from the median by halved steps, turn by turn."""
+    found = search.bisect_threshold(keep(search.score(small_corpora(spark, sf), "single", 2), "t"))
+    return spark.createDataFrame(_turns(found), "corpus string, turn int, beta_q bigint, dl double")
+
+
+@query("threshold_by_halving_summed", C.halving_sql(("part_desc", "conv_B"), [1, 2, 3], "SELECT corpus, beta_q, round(dl, 4) AS dl FROM chosen"))
+def threshold_by_halving_summed(spark, sf):
+    s = corpora.union([C.part_desc(spark, sf), C.conv_known(spark, sf)])
+    found = search.bisect_threshold(keep(search.score(s, "sum", 3), "t"))
+    return spark.createDataFrame([(c, int(b), round(found.dl[c], 4)) for c, b in found.beta.items()], "corpus string, beta_q bigint, dl double")
+
+
+@query("threshold_kary", f"WITH {C.pooled_ctes(('part_all', 'events'), [2])}, {_SCAN}, d AS (SELECT corpus, beta_q, t + l AS dl FROM a JOIN b USING (corpus, beta_q)) SELECT corpus, round(min(dl), 4) AS dl_code FROM d GROUP BY corpus")
+def threshold_kary(spark, sf):
+    """Several probes a scan find the same least code length as trying every threshold."""
+    s = corpora.union([C.part_all(spark, sf), C.events_user(spark, sf)])
+    found = search.kary_threshold(keep(search.score(s, "single", 2), "t"))
     return spark.createDataFrame([(c, round(d, 4)) for c, d in found.dl.items()], "corpus string, dl_code double")
 
 
@@ -274,9 +292,9 @@ _LEX = f"WITH {C.scored_ctes('part_desc', [2])}, {C.CUTS_SQL.format(beta=BETA)},
 _GOLDLEX = f"WITH {C.seqs_sql('docs')}, {C.GOLD_SEG_SQL}, {C.LEXICON_SQL}"
 
 
-@query("tokens_at_beta", f"WITH {C.scored_ctes('part400', [2])}, {C.CUTS_SQL.format(beta=BETA)} SELECT corpus, seq_id, unnest(range(0, len(cuts) + 1))::INT AS i, unnest(list_transform(range(0, len(cuts) + 1), lambda i: substr(text, (CASE WHEN i = 0 THEN 0 ELSE cuts[i] END) + 1, (CASE WHEN i = len(cuts) THEN length(text) ELSE cuts[i + 1] END) - (CASE WHEN i = 0 THEN 0 ELSE cuts[i] END)))) AS token FROM seg")
+@query("tokens_at_beta", f"WITH {C.scored_ctes('part_all', [2])}, {C.CUTS_SQL.format(beta=BETA)} SELECT corpus, seq_id, unnest(range(0, len(cuts) + 1))::INT AS i, unnest(list_transform(range(0, len(cuts) + 1), lambda i: substr(text, (CASE WHEN i = 0 THEN 0 ELSE cuts[i] END) + 1, (CASE WHEN i = len(cuts) THEN length(text) ELSE cuts[i + 1] END) - (CASE WHEN i = 0 THEN 0 ELSE cuts[i] END)))) AS token FROM seg")
 def tokens_at_beta(spark, sf):
-    return tokens.tokens_from_cuts(at_beta(spark, sf, C.part400)).select("corpus", "seq_id", "i", "token")
+    return tokens.tokens_from_cuts(at_beta(spark, sf, C.part_all)).select("corpus", "seq_id", "i", "token")
 
 
 @query("lexicon_at_beta", f"{_LEX} SELECT corpus, word, cnt FROM lex")
@@ -286,7 +304,7 @@ def lexicon_at_beta(spark, sf):
 
 @query("dl_text", f"{_LEX}, {C.DL_SQL} SELECT corpus, n_tokens, n_types, {r6('text_bits')} FROM dl")
 def dl_text(spark, sf):
-    return rounded(mdl.text_bits(tokens.lexicon(at_beta(spark, sf))), "text_bits")
+    return rounded(mdl.text_bits(tokens.lexicon(at_beta(spark, sf))).drop("n_chars"), "text_bits")
 
 
 @query("dl_lexicon", f"{_LEX}, {C.DL_SQL} SELECT corpus, lex_chars, n_syms, {r6('lex_bits')} FROM dl")
@@ -374,22 +392,22 @@ tb AS (SELECT id, sum(c) * log2(sum(c)) - sum(c * log2(c)) AS x FROM pos GROUP B
 cb AS (SELECT id, sum(k) * log2(sum(k)) - sum(k * log2(k)) AS y FROM (SELECT id, ch, count(*) AS k FROM (SELECT id, unnest(string_split(t, '')) AS ch FROM pos) WHERE ch <> '' GROUP BY ALL) GROUP BY id)"""
 
 
-_PLEX = f"WITH {C.seqs_sql('part400')}, {C.GOLD_SEG_SQL}, {C.LEXICON_SQL}, {C.DL_SQL}"
+_PLEX = f"WITH {C.seqs_sql('part_all')}, {C.GOLD_SEG_SQL}, {C.LEXICON_SQL}, {C.DL_SQL}"
 
 
 @query("edit_delta_split", f"{_PLEX}, {_edit_sql(False)} SELECT e.corpus, e.word, l AS \"left\", r AS \"right\", occ, round(x + y - dl_code, 4) AS delta FROM e JOIN tb USING (id) JOIN cb USING (id) JOIN dl ON dl.corpus = e.corpus")
 def edit_delta_split(spark, sf):
-    lex = tokens.lexicon(tokens.gold_segmented(C.part400(spark, sf)))
+    lex = tokens.lexicon(tokens.gold_segmented(C.part_all(spark, sf)))
     return refine.cleanup_candidates(lex).select("corpus", "word", "left", "right", "occ", F.round("delta", 4).alias("delta"))
 
 
 @query("edit_delta_join", f"{_PLEX}, {_edit_sql(True)} SELECT e.corpus, e.word, l AS \"left\", r AS \"right\", occ, round(x + y - dl_code, 4) AS delta FROM e JOIN tb USING (id) JOIN cb USING (id) JOIN dl ON dl.corpus = e.corpus")
 def edit_delta_join(spark, sf):
-    lex = tokens.lexicon(tokens.gold_segmented(C.part400(spark, sf)))
+    lex = tokens.lexicon(tokens.gold_segmented(C.part_all(spark, sf)))
     a, b = lex.alias("a"), lex.alias("b")
     pairs = a.join(b, (F.col("a.corpus") == F.col("b.corpus")) & (F.col("a.word") != F.col("b.word")))
     pairs = pairs.select("a.corpus", F.concat("a.word", "b.word").alias("word"), F.col("a.word").alias("left"), F.col("b.word").alias("right"), F.least("a.cnt", "b.cnt").alias("occ"))
-    return refine._priced(pairs, lex, refine._totals(lex), True).select("corpus", "word", "left", "right", "occ", F.round("delta", 4).alias("delta"))
+    return bulk.priced(pairs, lex, True).select("corpus", "word", "left", "right", "occ", F.round("delta", 4).alias("delta"))
 
 
 # --- accuracy ---------------------------------------------------------------------------------------------------
@@ -418,57 +436,126 @@ def prf_lexicon(spark, sf):
 # --- refinement -------------------------------------------------------------------------------------------------
 
 
-def _refined(spark, sf, make, n=2, mode="single", stages=("local", "cleanup")):
+def _first(spark, sf, make, n=2, mode="single", objective="code"):
     s = keep(scored(spark, sf, make, mode, n), "scored")
-    found = search.kary_threshold(s, 8)
-    return refine.refine_exact(search.apply_thresholds(s, found.beta), stages)
+    return keep(search.apply_thresholds(s, search.kary_threshold(s, objective=objective).beta), "first")
 
 
 def _gold_lexicon(raw: str) -> str:
     return f"WITH {C.seqs_sql(raw)}, words AS (SELECT corpus, unnest(w) AS word FROM clean) SELECT corpus, word, count(*) AS cnt FROM words GROUP BY ALL"
 
 
-for _name, _make, _raw in (("refined_lexicon_part400", C.part400, "part400"), ("refined_lexicon_events", C.events_user, "events"), ("refined_lexicon_orders", C.orders_prio, "orders")):
-    query(_name, _gold_lexicon(_raw))(lambda spark, sf, m=_make: tokens.lexicon(refine.last_stage(_refined(spark, sf, m))))
+#: Of names cut at their blank and whole names the lexicon with the shorter code: with few different names whole ones win.
+_PART_BEST = f"""WITH {C.seqs_sql('part_all')}, tok AS (SELECT 'cut' AS corpus, unnest(w) AS word FROM clean UNION ALL SELECT 'whole', text FROM seqs),
+lex AS (SELECT corpus, word, count(*) AS cnt FROM tok GROUP BY ALL), {C.DL_SQL}
+SELECT 'part_all' AS corpus, word, cnt FROM lex WHERE corpus = (SELECT min_by(corpus, dl_code) FROM dl)"""
+
+for _name, _make, _sql in (("part", C.part_all, _PART_BEST), ("events", C.events_user, _gold_lexicon("events")), ("orders", C.orders_prio, _gold_lexicon("orders"))):
+    query(f"refined_lexicon_{_name}", _sql)(lambda spark, sf, m=_make: tokens.lexicon(refine.last_stage(refine.refine_exact(_first(spark, sf, m)))))
+    query(f"refined_lexicon_bulk_{_name}", _sql)(lambda spark, sf, m=_make: tokens.lexicon(bulk.refine_bulk(_first(spark, sf, m))[0]["cleanup"]))
+    query(f"refined_lexicon_random_path_{_name}", _sql)(lambda spark, sf, m=_make: tokens.lexicon(refine.last_stage(refine.refine_exact(_first(spark, sf, m), path="random", seed=3))))
+
+_CONSTANT = "SELECT lex.corpus, count(*) AS n_types, round(sum(cnt) * log2(sum(cnt)) - sum(cnt * log2(cnt)) + sum(length(word)) * any_value(h), 4) AS dl FROM lex JOIN ch USING (corpus) GROUP BY lex.corpus"
+
+
+@query("constant_char_method", f"WITH {C.pooled_sql(('events', 'orders'))}, {C.GOLD_SEG_SQL}, {C.LEXICON_SQL}, {_CHARH} {_CONSTANT}")
+def constant_char_method(spark, sf):
+    """The whole method with a lexicon at a constant number of bits a character as its objective: search, local stage and clean-up. It finds the true units here."""
+    from ..plans.pipeline import segment_sequences
+
+    s = keep(corpora.union([C.events_user(spark, sf), C.orders_prio(spark, sf)]), "corpus")
+    done = segment_sequences(s, n_max=2, mode="single", find="kary", objective="constant_char")
+    d = mdl.description_length(done.lexicon)
+    bits = mdl.char_bits_of(s, "constant_char")
+    return d.select("corpus", "n_types", F.round(mdl.objective_bits(d, "constant_char", bits), 4).alias("dl"))
+
+
+@query("constant_char_threshold", f"WITH {C.pooled_ctes(('part_all', 'events'), [2])}, {_SCAN}, {_CHARH}, cc AS (SELECT corpus, beta_q, sum(length(word)) AS k FROM lex GROUP BY ALL) SELECT a.corpus, round(min(t + k * h), 4) AS dl FROM a JOIN cc USING (corpus, beta_q) JOIN ch ON ch.corpus = a.corpus GROUP BY a.corpus")
+def constant_char_threshold(spark, sf):
+    """The least objective with constant bits a character over all thresholds, by the k-ary search."""
+    s = corpora.union([C.part_all(spark, sf), C.events_user(spark, sf)])
+    found = search.kary_threshold(keep(search.score(s, "single", 2), "t"), objective="constant_char")
+    return spark.createDataFrame([(c, round(d, 4)) for c, d in found.dl.items()], "corpus string, dl double")
+
 
+@query("map_posterior", f"{_GOLDLEX}, {C.DL_SQL} SELECT corpus, round(-dl_code * ln(2), 4) AS log_posterior FROM dl")
+def map_posterior(spark, sf):
+    """The code length as a logarithm of a posterior, up to a constant: the least code is the most probable hypothesis."""
+    import math
 
-@query("refined_lexicon_bulk_events", _gold_lexicon("events"))
-def refined_lexicon_bulk_events(spark, sf):
-    s = keep(scored(spark, sf, C.events_user), "scored")
-    first = search.apply_thresholds(s, search.kary_threshold(s, 8).beta).drop("scores")
-    return tokens.lexicon(refine.refine_bulk(first)[0])
+    return mdl.reference_dl(C.docs_lang(spark, sf)).select("corpus", F.round(-F.col("dl_code") * math.log(2), 4).alias("log_posterior"))
 
 
-@query("refined_docs")
-def refined_docs(spark, sf):
-    """Bulk refinement of the documents of one language."""
-    s = keep(scored(spark, sf, lambda a, b: C.docs_lang(a, b, ("es",)), "sum", 3), "scored")
-    first = search.apply_thresholds(s, search.kary_threshold(s, 8).beta).drop("scores")
-    done, _ = refine.refine_bulk(first, max_rounds=2)
-    return evaluate.all_units(done)
+def conv_fixed(spark, sf):
+    """Users' turns with the breaks between lines fixed inside longer sequences."""
+    return corpora.merge_known(C.conv_known(spark, sf), F.floor(F.col("seq_id") / 1073741824)).withColumn("corpus", F.lit("conv_fixed"))
+
+
+_FIXED = f"""WITH {C.seqs_sql('conv_B')}, e AS (SELECT seq_id // 1073741824 AS k, sum(length(text)) OVER (PARTITION BY seq_id // 1073741824 ORDER BY seq_id)::INT AS upto, row_number() OVER (PARTITION BY seq_id // 1073741824 ORDER BY seq_id DESC) AS last FROM seqs)
+SELECT {{head}}k::BIGINT AS seq_id, coalesce(list(upto ORDER BY upto) FILTER (WHERE last > 1), []) AS kept FROM e{{tail}} GROUP BY ALL"""
+
+
+@query("known_breaks_kept", _FIXED.format(head="execute, ", tail=", (SELECT unnest(['exact', 'bulk']) AS execute)"))
+def known_breaks_kept(spark, sf):
+    """Known breaks among the cuts after refinement in either mode: all of them."""
+    first = _first(spark, sf, conv_fixed)
+    exact = refine.last_stage(refine.refine_exact(first)).select(F.lit("exact").alias("execute"), "seq_id", "fixed", "cuts")
+    many = bulk.refine_bulk(first, n_bands=1, min_gain=1e-3)[0]["cleanup"].select(F.lit("bulk").alias("execute"), "seq_id", "fixed", "cuts")
+    return exact.unionByName(many).select("execute", "seq_id", F.array_sort(F.array_intersect("cuts", "fixed")).alias("kept"))
 
 
 @query("refine_trace")
 def refine_trace(spark, sf):
-    return _refined(spark, sf, C.part_desc).groupBy("corpus", "stage").agg(F.round(F.max("dl"), 4).alias("dl"), F.max("rounds").alias("rounds"))
+    """Rounds, evaluated hypotheses and code length of each stage in the exact order."""
+    done = refine.refine_exact(_first(spark, sf, C.part_desc))
+    return done.groupBy("corpus", "stage").agg(F.round(F.max("dl"), 4).alias("dl"), F.max("rounds").alias("rounds"), F.max("evaluations").alias("evaluations"))
+
+
+@query("claim_bulk_near_exact", "SELECT corpus, true AS within_one_percent FROM (SELECT unnest(['part_all', 'part_desc', 'events', 'orders']) AS corpus)")
+def claim_bulk_near_exact(spark, sf):
+    """Bulk refinement's code is within one per cent of the sequential order's, wherever both can run."""
+    make = lambda a, b: corpora.union([C.part_all(a, b), C.part_desc(a, b), C.events_user(a, b), C.orders_prio(a, b)])
+    first = _first(spark, sf, make, 2, "sum")
+    exact = refine.last_stage(refine.refine_exact(first)).groupBy("corpus").agg(F.max("dl").alias("exact"))
+    many = mdl.description_length(tokens.lexicon(bulk.refine_bulk(first)[0]["cleanup"])).select("corpus", "dl_code")
+    return many.join(exact, "corpus").select("corpus", (F.col("dl_code") <= 1.01 * F.col("exact")).alias("within_one_percent"))
 
 
-@query("cleanup_candidates", f"WITH {C.scored_ctes('part400', [2])}, {C.CUTS_SQL.format(beta=BETA)}, {C.LEXICON_SQL}, {C.DL_SQL}, {_edit_sql(False)} SELECT e.corpus, e.word, l AS \"left\", r AS \"right\", occ, length(l)::INT AS p, round(x + y - dl_code, 4) AS delta FROM e JOIN tb USING (id) JOIN cb USING (id) JOIN dl ON dl.corpus = e.corpus")
+@query("claim_stages_shorten", "SELECT corpus, true AS local_shortens, true AS cleanup_shortens FROM (SELECT unnest(['part_all', 'part_desc', 'events', 'orders', 'conv_B']) AS corpus)")
+def claim_stages_shorten(spark, sf):
+    """No stage makes the code longer."""
+    done = refine.refine_exact(_first(spark, sf, small_corpora, 2, "sum"))
+    d = done.groupBy("corpus").pivot("stage", ["initial", "local", "cleanup"]).agg(F.max("dl"))
+    return d.select("corpus", (F.col("local") <= F.col("initial") + 1e-6).alias("local_shortens"), (F.col("cleanup") <= F.col("local") + 1e-6).alias("cleanup_shortens"))
+
+
+@query("claim_below_gold", "SELECT corpus, true AS below_gold FROM (SELECT unnest(['part_all', 'part_desc', 'conv_B', 'events', 'orders']) AS corpus)")
+def claim_below_gold(spark, sf):
+    """The refined code is no longer than the true segmentation's."""
+    s = keep(small_corpora(spark, sf), "corpus")
+    done = refine.last_stage(refine.refine_exact(_first(spark, sf, lambda *_: s, 2, "sum"))).groupBy("corpus").agg(F.max("dl").alias("dl"))
+    return done.join(mdl.reference_dl(s).select("corpus", "dl_code"), "corpus").select("corpus", (F.col("dl") <= F.col("dl_code") + 1e-6).alias("below_gold"))
+
+
+@query("cleanup_candidates", f"WITH {C.scored_ctes('part_all', [2])}, {C.CUTS_SQL.format(beta=BETA)}, {C.LEXICON_SQL}, {C.DL_SQL}, {_edit_sql(False)} SELECT e.corpus, e.word, l AS \"left\", r AS \"right\", occ, length(l)::INT AS p, round(x + y - dl_code, 4) AS delta FROM e JOIN tb USING (id) JOIN cb USING (id) JOIN dl ON dl.corpus = e.corpus")
 def cleanup_candidates(spark, sf):
-    return refine.cleanup_candidates(tokens.lexicon(at_beta(spark, sf, C.part400))).withColumn("delta", F.round("delta", 4))
+    return refine.cleanup_candidates(tokens.lexicon(at_beta(spark, sf, C.part_all))).withColumn("delta", F.round("delta", 4))
+
+
+_ALLTOK = "tk AS (SELECT corpus, seq_id, unnest(range(1, length(text) + 1)) AS i, unnest(list_filter(string_split(text, ''), lambda x: x <> '')) AS word FROM seqs)"
 
 
-@query("pair_counts", f"{_SEG}, {C.LEXICON_SQL.replace('tok AS (SELECT corpus, unnest(', 'tok0 AS (SELECT corpus, (').replace(') AS word FROM seg)', ') AS ws FROM seg)').split('lex AS')[0].rstrip().rstrip(',')}, pr AS (SELECT corpus, unnest(list_transform(range(1, len(ws)), lambda i: [ws[i], ws[i + 1]])) AS x FROM tok0) SELECT corpus, x[1] AS \"left\", x[2] AS \"right\", count(*) AS occ FROM pr WHERE x[1] <> x[2] GROUP BY ALL")
+@query("pair_counts", f"""WITH {C.pooled_sql(('part_all', 'part_desc'))}, {_ALLTOK},
+nx AS (SELECT corpus, seq_id, i, word AS l, lead(word) OVER w AS r, i - row_number() OVER (PARTITION BY corpus, seq_id, word ORDER BY i) AS island FROM tk WINDOW w AS (PARTITION BY corpus, seq_id ORDER BY i)),
+runs AS (SELECT corpus, l, l AS r, count(*) // 2 AS occ FROM nx GROUP BY corpus, seq_id, l, island HAVING count(*) > 1)
+SELECT corpus, l AS "left", r AS "right", sum(occ)::BIGINT AS occ FROM (SELECT corpus, l, r, 1 AS occ FROM nx WHERE r <> l UNION ALL SELECT corpus, l, r, occ FROM runs) GROUP BY ALL""")
 def pair_counts(spark, sf):
-    """Neighbours of different types; runs of equal ones are tested against a plain version."""
-    return refine.pair_counts(at_beta(spark, sf)).where(F.col("left") != F.col("right"))
+    """Neighbours among single characters, runs of equal ones pairing up from the left."""
+    return bulk.pair_counts(baselines.all_cuts(corpora.union([C.part_all(spark, sf), C.part_desc(spark, sf)])))
 
 
-@query("join_any_pair")
-def join_any_pair(spark, sf):
-    """Joining all instances of any pair, from single characters: one aggregation a round."""
-    done, _ = refine.refine_bulk(baselines.all_cuts(C.part400(spark, sf)), ("join",), max_rounds=6, max_edits=4, any_pair=True)
-    return mdl.description_length(tokens.lexicon(done)).select("corpus", "n_tokens", "n_types", F.round("dl_code", 4).alias("dl_code"))
+for _name, _make, _raw in (("events", C.events_user, "events"), ("orders", C.orders_prio, "orders")):
+    query(f"join_any_pair_{_name}", _gold_lexicon(_raw))(lambda spark, sf, m=_make: tokens.lexicon(bulk.join_any_pair(baselines.all_cuts(m(spark, sf)))[0]))
 
 
 # --- baselines --------------------------------------------------------------------------------------------------
@@ -496,34 +583,34 @@ def rise_alpha_sweep(spark, sf):
 
 _RAND = "list_filter(range(1, length(text)), lambda g: ('0x' || substr(md5('1|' || seq_id || '|' || g), 1, 8))::BIGINT < {limit})"
 for _ratio in (0.25, 0.5, 0.75):
-    query(f"random_cuts_{int(_ratio * 100)}", f"WITH {C.seqs_sql('part400')} SELECT corpus, seq_id, {_RAND.format(limit=int(_ratio * 2**32))}::INT[] AS cuts FROM seqs")(
-        lambda spark, sf, r=_ratio: baselines.random_cuts(C.part400(spark, sf), r, 1).select("corpus", "seq_id", "cuts")
+    query(f"random_cuts_{int(_ratio * 100)}", f"WITH {C.seqs_sql('part_all')} SELECT corpus, seq_id, {_RAND.format(limit=int(_ratio * 2**32))}::INT[] AS cuts FROM seqs")(
+        lambda spark, sf, r=_ratio: baselines.random_cuts(C.part_all(spark, sf), r, 1).select("corpus", "seq_id", "cuts")
     )
 
 
-@query("no_cuts", f"WITH {C.seqs_sql('part400')} SELECT corpus, text AS word, count(*) AS cnt FROM seqs GROUP BY ALL")
+@query("no_cuts", f"WITH {C.seqs_sql('part_all')} SELECT corpus, text AS word, count(*) AS cnt FROM seqs GROUP BY ALL")
 def no_cuts(spark, sf):
-    return tokens.lexicon(baselines.no_cuts(C.part400(spark, sf)))
+    return tokens.lexicon(baselines.no_cuts(C.part_all(spark, sf)))
 
 
-@query("all_cuts", f"WITH {C.seqs_sql('part400')} SELECT corpus, word, count(*) AS cnt FROM (SELECT corpus, unnest(string_split(text, '')) AS word FROM seqs) WHERE word <> '' GROUP BY ALL")
+@query("all_cuts", f"WITH {C.seqs_sql('part_all')} SELECT corpus, word, count(*) AS cnt FROM (SELECT corpus, unnest(string_split(text, '')) AS word FROM seqs) WHERE word <> '' GROUP BY ALL")
 def all_cuts(spark, sf):
-    return tokens.lexicon(baselines.all_cuts(C.part400(spark, sf)))
+    return tokens.lexicon(baselines.all_cuts(C.part_all(spark, sf)))
 
 
-@query("transitional_cuts", f"""WITH {C.seqs_sql('part400')}, {C.ngrams_sql(1)}, tp AS (SELECT corpus, ctx, sym, cnt / sum(cnt) OVER (PARTITION BY corpus, ctx) AS p FROM ng WHERE side = 'F'),
+@query("transitional_cuts", f"""WITH {C.seqs_sql('part_all')}, {C.ngrams_sql(1)}, tp AS (SELECT corpus, ctx, sym, cnt / sum(cnt) OVER (PARTITION BY corpus, ctx) AS p FROM ng WHERE side = 'F'),
 g AS (SELECT s.corpus, seq_id, gap, p FROM (SELECT corpus, seq_id, text, unnest(range(1, length(text)))::INT AS gap FROM seqs) s JOIN tp ON tp.corpus = s.corpus AND tp.ctx = substr(text, gap, 1) AND tp.sym = substr(text, gap + 1, 1)),
 m AS (SELECT *, lag(p) OVER w AS b, lead(p) OVER w AS a FROM g WINDOW w AS (PARTITION BY corpus, seq_id ORDER BY gap))
 SELECT s.corpus, s.seq_id, coalesce(c.cuts, []::INT[]) AS cuts FROM seqs s LEFT JOIN (SELECT corpus, seq_id, list(gap ORDER BY gap) AS cuts FROM m WHERE coalesce(b, 2) > p AND coalesce(a, 2) > p GROUP BY ALL) c USING (corpus, seq_id)""")
 def transitional_cuts(spark, sf):
-    s = C.part400(spark, sf)
+    s = C.part_all(spark, sf)
     return baselines.transitional_cuts(s, ngrams.count_all(s, 1)).select("corpus", "seq_id", "cuts")
 
 
-@query("variety_cuts", f"""WITH {C.seqs_sql('part400')}, {C.ngrams_sql(2)}, ent AS (SELECT corpus, n, side, ctx, count(*) AS h_q FROM ng GROUP BY ALL), gaps AS (SELECT corpus, seq_id, text, unnest(range(1, length(text)))::INT AS gap FROM seqs), {_RISES.replace('[2, 3]', '[2]')}
+@query("variety_cuts", f"""WITH {C.seqs_sql('part_all')}, {C.ngrams_sql(2)}, ent AS (SELECT corpus, n, side, ctx, count(*) AS h_q FROM ng GROUP BY ALL), gaps AS (SELECT corpus, seq_id, text, unnest(range(1, length(text)))::INT AS gap FROM seqs), {_RISES.replace('[2, 3]', '[2]')}
 SELECT s.corpus, s.seq_id, coalesce(c.cuts, []::INT[]) AS cuts FROM seqs s LEFT JOIN (SELECT corpus, seq_id, list(gap ORDER BY gap) AS cuts FROM gr WHERE coalesce(f_q > 0, false) OR coalesce(b_q > 0, false) GROUP BY ALL) c USING (corpus, seq_id)""")
 def variety_cuts(spark, sf):
-    s = C.part400(spark, sf)
+    s = C.part_all(spark, sf)
     return baselines.variety_cuts(s, ngrams.count_all(s, 2), 2).select("corpus", "seq_id", "cuts")
 
 
@@ -535,32 +622,30 @@ def exhaustive_min_dl(spark, sf):
     return rounded(baselines.exhaustive(C.names(spark, sf)), "dl_code")
 
 
-def small(spark, sf):
-    """A corpus small enough for samplers."""
-    return corpora.prefix(C.part400(spark, sf), 1200)
+def part_measures(done):
+    return rounded(evaluate.all_units(done), "precision", "recall", "f")
 
 
 @query("em_lexicon")
 def em_lexicon(spark, sf):
-    done, _ = bayes.em_lexicon(C.part400(spark, sf))
-    return evaluate.all_units(done)
+    return part_measures(bayes.em_lexicon(C.part_all(spark, sf))[0])
 
 
 @query("hdp_bigram")
 def hdp_bigram(spark, sf):
-    return evaluate.all_units(bayes.hdp_bigram(small(spark, sf), iters=6))
+    return part_measures(bayes.hdp_bigram(C.part_all(spark, sf), iters=3))
 
 
 @query("hdp_unigram")
 def hdp_unigram(spark, sf):
-    return evaluate.all_units(bayes.hdp_bigram(small(spark, sf), iters=8, order=1))
+    return part_measures(bayes.hdp_bigram(C.part_all(spark, sf), iters=6, order=1))
 
 
 @query("npy_bigram")
 def npy_bigram(spark, sf):
-    return evaluate.all_units(bayes.npy(small(spark, sf), 2, iters=5))
+    return part_measures(bayes.npy(C.part_all(spark, sf), 2, iters=2))
 
 
 @query("npy_trigram")
 def npy_trigram(spark, sf):
-    return evaluate.all_units(bayes.npy(corpora.prefix(C.part400(spark, sf), 400), 3, iters=3))
+    return part_measures(bayes.npy(C.part_all(spark, sf), 3, iters=1))

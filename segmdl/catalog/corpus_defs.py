@@ -11,10 +11,6 @@ from ..sources.tables import table
 LANGS = ("de", "en", "es", "fr")
 
 
-def part400(spark: SparkSession, sf: str) -> DataFrame:
-    return corpora.from_text(table(spark, sf, "part").where("p_partkey < 400"), "p_partkey", "p_name", "part400", case="lower")
-
-
 def part_all(spark: SparkSession, sf: str) -> DataFrame:
     return corpora.from_text(table(spark, sf, "part"), "p_partkey", "p_name", "part_all", case="lower")
 
@@ -64,7 +60,6 @@ def names(spark: SparkSession, sf: str) -> DataFrame:
 
 
 RAW = {
-    "part400": r"SELECT 'part400' AS corpus, p_partkey AS seq_id, string_split_regex(lower(p_name), '\s+') AS words FROM part WHERE p_partkey < 400",
     "part_all": r"SELECT 'part_all' AS corpus, p_partkey AS seq_id, string_split_regex(lower(p_name), '\s+') AS words FROM part",
     "part_desc": r"SELECT 'part_desc' AS corpus, p_partkey AS seq_id, string_split_regex(p_brand || ' ' || p_type || ' ' || p_name, '\s+') AS words FROM part",
     "events": r"SELECT 'events' AS corpus, user_id AS seq_id, list(regexp_replace(event_type, '\s+', '', 'g') ORDER BY ts, event_id) AS words FROM events GROUP BY user_id",
@@ -130,3 +125,64 @@ dl AS (SELECT corpus, n_tokens, n_types, lex_chars, n_syms, text_bits, lex_bits,
   (n_types - 1) / 2 * log2(n_chars) + (n_syms - 1) / 2 * log2(lex_chars) AS param_bits, text_bits + lex_bits AS dl_code FROM dt JOIN dc USING (corpus))"""
 
 GOLD_SEG_SQL = "seg AS (SELECT corpus, seq_id, text, gold, gold AS cuts FROM seqs)"
+
+
+def pooled_sql(corpora: tuple) -> str:
+    """CTEs raw, clean and seqs over several corpora."""
+    union = " UNION ALL ".join(f"SELECT corpus, seq_id::BIGINT AS seq_id, words FROM ({RAW[c]})" for c in corpora)
+    return seqs_sql(corpora[0]).replace(RAW[corpora[0]], union)
+
+
+def pooled_ctes(corpora: tuple, orders: list[int], sides: str = "FB") -> str:
+    return ",\n".join([pooled_sql(corpora), ngrams_sql(max(orders)), ENTROPY_SQL, scores_sql(orders, sides)])
+
+
+#: The halving search as a recursion over (position in the sorted scores, step, direction, best code length): a turn counts the code length at its probes only.
+HALVING_SQL = """hist AS (SELECT corpus, h_q, count(*) AS n FROM sc GROUP BY ALL),
+ranks AS MATERIALIZED (SELECT corpus, h_q, sum(n) OVER (PARTITION BY corpus ORDER BY h_q)::BIGINT AS upto FROM hist),
+sizes AS (SELECT corpus, max(upto) AS m FROM ranks GROUP BY corpus),
+scored AS MATERIALIZED (SELECT s.corpus, s.text, coalesce(list(struct_pack(g := gap, h := h_q) ORDER BY gap) FILTER (WHERE gap IS NOT NULL), []) AS gs FROM seqs s LEFT JOIN sc USING (corpus, seq_id) GROUP BY s.corpus, s.seq_id, s.text),
+halving AS (
+  SELECT corpus, 0 AS turn, m // 2 AS pos, m // 4 AS step, 1 AS up, 'Infinity'::DOUBLE AS best FROM sizes
+  UNION ALL
+  (WITH p AS (SELECT h.corpus, k, greatest(0, least(m - 1, CASE k WHEN 0 THEN pos ELSE pos + (CASE k WHEN 1 THEN 1 ELSE -1 END) * up * step END)) AS place
+       FROM halving h JOIN sizes USING (corpus), (SELECT unnest([0, 1, 2]) AS k) WHERE (turn = 0 AND k = 0) OR (turn > 0 AND k > 0 AND step > 0)),
+   b AS (SELECT p.corpus, k, place, (SELECT min(h_q) FROM ranks r WHERE r.corpus = p.corpus AND r.upto > place) AS beta FROM p),
+   c AS (SELECT b.corpus, k, text, list_transform(list_filter(gs, lambda x: x.h > beta), lambda x: x.g) AS cuts FROM scored JOIN b USING (corpus)),
+   t AS (SELECT corpus, k, unnest(list_transform(range(0, len(cuts) + 1), lambda i: substr(text, (CASE WHEN i = 0 THEN 0 ELSE cuts[i] END) + 1,
+     (CASE WHEN i = len(cuts) THEN length(text) ELSE cuts[i + 1] END) - (CASE WHEN i = 0 THEN 0 ELSE cuts[i] END)))) AS word FROM c),
+   l AS (SELECT corpus, k, word, count(*) AS cnt FROM t GROUP BY ALL),
+   ch AS (SELECT corpus, k, c, count(*) AS n FROM (SELECT corpus, k, unnest(string_split(word, '')) AS c FROM l) WHERE c <> '' GROUP BY ALL),
+   tb AS (SELECT corpus, k, sum(cnt) * log2(sum(cnt)) - sum(cnt * log2(cnt)) AS x FROM l GROUP BY ALL),
+   cb AS (SELECT corpus, k, sum(n) * log2(sum(n)) - sum(n * log2(n)) AS y FROM ch GROUP BY ALL),
+   d AS (SELECT corpus, k, place, x + y AS dl FROM tb JOIN cb USING (corpus, k) JOIN b USING (corpus, k)),
+   w AS (SELECT h.corpus, turn, pos, step, up, best, max(dl) FILTER (WHERE k = 0) AS d0, max(dl) FILTER (WHERE k = 1) AS d1, max(dl) FILTER (WHERE k = 2) AS d2,
+           max(place) FILTER (WHERE k = 1) AS p1, max(place) FILTER (WHERE k = 2) AS p2 FROM halving h JOIN d USING (corpus) GROUP BY ALL)
+   SELECT corpus, turn + 1, CASE WHEN turn = 0 THEN pos WHEN d1 < best - 1e-6 THEN p1 WHEN d2 < best - 1e-6 THEN p2 ELSE pos END, CASE WHEN turn = 0 THEN step ELSE step // 2 END,
+     CASE WHEN turn = 0 OR d1 < best - 1e-6 OR d2 >= best - 1e-6 THEN up ELSE -up END, CASE WHEN turn = 0 THEN d0 WHEN d1 < best - 1e-6 THEN d1 WHEN d2 < best - 1e-6 THEN d2 ELSE best END FROM w)),
+halved AS (SELECT corpus, turn - 1 AS turn, (SELECT min(h_q) FROM ranks r WHERE r.corpus = h.corpus AND r.upto > pos)::BIGINT AS beta_q, best AS dl FROM halving h WHERE turn > 0),
+chosen AS (SELECT corpus, max_by(beta_q, turn) AS beta_q, max_by(dl, turn) AS dl FROM halved GROUP BY corpus)"""
+
+
+def halving_sql(corpora: tuple, orders: list[int], select: str) -> str:
+    return f"WITH RECURSIVE {pooled_ctes(corpora, orders)},\n{HALVING_SQL}\n{select}"
+
+
+_TOKEN_SPANS = "list_transform(range(0, len({c}) + 1), lambda i: [CASE WHEN i = 0 THEN 0 ELSE {c}[i] END, CASE WHEN i = len({c}) THEN length(text) ELSE {c}[i + 1] END])"
+_TOKENS = "list_transform(range(0, len({c}) + 1), lambda i: substr(text, (CASE WHEN i = 0 THEN 0 ELSE {c}[i] END) + 1, (CASE WHEN i = len({c}) THEN length(text) ELSE {c}[i + 1] END) - (CASE WHEN i = 0 THEN 0 ELSE {c}[i] END)))"
+
+#: The table of measures of segs (corpus, method, seq_id, text, gold, cuts).
+MEASURED_SQL = f"""mb AS (SELECT corpus, method, 'boundary' AS unit, sum(len(list_intersect(cuts, gold)))::BIGINT AS correct, sum(len(cuts))::BIGINT AS output, sum(len(gold))::BIGINT AS gold FROM segs GROUP BY ALL),
+mt AS (SELECT corpus, method, 'token' AS unit, sum(len(list_intersect({_TOKEN_SPANS.format(c="cuts")}, {_TOKEN_SPANS.format(c="gold")})))::BIGINT AS correct, sum(len(cuts) + 1)::BIGINT AS output, sum(len(gold) + 1)::BIGINT AS gold FROM segs GROUP BY ALL),
+mlex AS (SELECT corpus, method, word, count(*) AS cnt FROM (SELECT corpus, method, unnest({_TOKENS.format(c="cuts")}) AS word FROM segs) GROUP BY ALL),
+mgold AS (SELECT corpus, method, word, count(*) AS cnt FROM (SELECT corpus, method, unnest({_TOKENS.format(c="gold")}) AS word FROM segs) GROUP BY ALL),
+ml AS (SELECT corpus, method, 'lexicon' AS unit, count(*) FILTER (WHERE a.word IS NOT NULL AND b.word IS NOT NULL) AS correct, count(a.word) AS output, count(b.word) AS gold
+  FROM mlex a FULL JOIN mgold b USING (corpus, method, word) GROUP BY ALL),
+mu AS (SELECT corpus, method, unit, coalesce(correct / nullif(output, 0), 0) AS p, coalesce(correct / nullif(gold, 0), 0) AS r FROM (FROM mb UNION ALL FROM mt UNION ALL FROM ml)),
+mw AS (SELECT corpus, method, {", ".join(f"round(max(CASE WHEN unit = '{u}' THEN {e} END), 6) AS {u}_{n}" for u in ("boundary", "token", "lexicon") for n, e in (("p", "p"), ("r", "r"), ("f", "coalesce(2 * p * r / nullif(p + r, 0), 0)")))} FROM mu GROUP BY ALL),
+dlof AS (SELECT corpus, method, which, sum(n_tokens)::BIGINT AS n_tokens, sum(n_types)::BIGINT AS n_types, sum(bits) AS dl FROM (
+  SELECT corpus, method, 'mine' AS which, sum(cnt) AS n_tokens, count(*) AS n_types, sum(cnt) * log2(sum(cnt)) - sum(cnt * log2(cnt)) AS bits FROM mlex GROUP BY ALL
+  UNION ALL SELECT corpus, method, 'gold', sum(cnt), count(*), sum(cnt) * log2(sum(cnt)) - sum(cnt * log2(cnt)) FROM mgold GROUP BY ALL
+  UNION ALL SELECT corpus, method, which, 0, 0, sum(k) * log2(sum(k)) - sum(k * log2(k)) FROM (SELECT corpus, method, which, c, count(*) AS k FROM (
+    SELECT corpus, method, 'mine' AS which, unnest(string_split(word, '')) AS c FROM mlex UNION ALL SELECT corpus, method, 'gold', unnest(string_split(word, '')) FROM mgold) WHERE c <> '' GROUP BY ALL) GROUP BY ALL) GROUP BY ALL),
+measured AS (SELECT mw.*, a.n_tokens, a.n_types, round(a.dl, 4) AS dl_code, round(b.dl, 4) AS dl_gold, round(a.dl / b.dl, 6) AS dl_ratio FROM mw JOIN dlof a USING (corpus, method) JOIN dlof b USING (corpus, method) WHERE a.which = 'mine' AND b.which = 'gold')"""

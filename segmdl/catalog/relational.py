@@ -41,11 +41,11 @@ for _name, _hint in (("rel_join_broadcast", "broadcast"), ("rel_join_merge", "me
     query(_name, _JOIN)(lambda spark, sf, h=_hint: _joined(spark, sf, h))
 
 
-@query("rel_outer", "SELECT coalesce(a.k, b.k) AS k, a.n AS n_de, b.n AS n_fr FROM (SELECT source AS k, count(*) AS n FROM documents WHERE lang = 'de' AND doc_id < 200 GROUP BY 1) a FULL JOIN (SELECT source AS k, count(*) AS n FROM documents WHERE lang = 'fr' AND doc_id < 150 GROUP BY 1) b ON a.k = b.k")
+@query("rel_outer", "SELECT coalesce(a.k, b.k) AS k, a.n AS n_de, b.n AS n_fr FROM (SELECT source AS k, count(*) AS n FROM documents WHERE lang = 'de' GROUP BY 1) a FULL JOIN (SELECT source AS k, count(*) AS n FROM documents WHERE lang = 'fr' GROUP BY 1) b ON a.k = b.k")
 def rel_outer(spark, sf):
     d = t(spark, sf, D)
-    a = d.where("lang = 'de' and doc_id < 200").groupBy(F.col("source").alias("k")).agg(F.count("*").alias("n_de"))
-    b = d.where("lang = 'fr' and doc_id < 150").groupBy(F.col("source").alias("k")).agg(F.count("*").alias("n_fr"))
+    a = d.where("lang = 'de'").groupBy(F.col("source").alias("k")).agg(F.count("*").alias("n_de"))
+    b = d.where("lang = 'fr'").groupBy(F.col("source").alias("k")).agg(F.count("*").alias("n_fr"))
     return a.join(b, "k", "full").select("k", "n_de", "n_fr")
 
 
@@ -109,9 +109,9 @@ def rel_approx(spark, sf):
     return d.select(F.when((F.abs(F.col("a") / F.col("b") - 1) < 0.1) & (F.abs(F.col("p") / F.col("q") - 1) < 0.05), "ok").otherwise("off").alias("verdict"))
 
 
-@query("rel_collect", "SELECT user_id, list(event_type ORDER BY ts, event_id) AS types, len(list_distinct(list(event_type))) AS kinds FROM events WHERE user_id < 50 GROUP BY user_id")
+@query("rel_collect", "SELECT user_id, list(event_type ORDER BY ts, event_id) AS types, len(list_distinct(list(event_type))) AS kinds FROM events GROUP BY user_id")
 def rel_collect(spark, sf):
-    e = t(spark, sf, "events").where("user_id < 50").groupBy("user_id").agg(F.array_sort(F.collect_list(F.struct("ts", "event_id", "event_type"))).alias("x"), F.size(F.collect_set("event_type")).cast("bigint").alias("kinds"))
+    e = t(spark, sf, "events").groupBy("user_id").agg(F.array_sort(F.collect_list(F.struct("ts", "event_id", "event_type"))).alias("x"), F.size(F.collect_set("event_type")).cast("bigint").alias("kinds"))
     return e.select("user_id", F.transform("x", lambda r: r["event_type"]).alias("types"), "kinds")
 
 
@@ -183,11 +183,11 @@ def rel_union(spark, sf):
 
 
 def _sides(spark, sf):
-    o = t(spark, sf, "orders")
-    return o.where("o_orderkey % 3 < 2").select("o_custkey"), o.where("o_orderkey % 2 = 0").select("o_custkey")
+    """Nations of customers and of suppliers: two tables, with repeats."""
+    return t(spark, sf, "customer").select(F.col("c_nationkey").alias("nation")), t(spark, sf, "supplier").select(F.col("s_nationkey").alias("nation"))
 
 
-_A, _B = "SELECT o_custkey FROM orders WHERE o_orderkey % 3 < 2", "SELECT o_custkey FROM orders WHERE o_orderkey % 2 = 0"
+_A, _B = "SELECT c_nationkey AS nation FROM customer", "SELECT s_nationkey AS nation FROM supplier"
 for _name, _op, _word in (("rel_intersect", "intersect", "INTERSECT"), ("rel_intersect_all", "intersectAll", "INTERSECT ALL"), ("rel_except", "subtract", "EXCEPT"), ("rel_except_all", "exceptAll", "EXCEPT ALL")):
     query(_name, f"{_A} {_word} {_B}")(lambda spark, sf, op=_op: (lambda a, b: getattr(a, op)(b))(*_sides(spark, sf)))
 

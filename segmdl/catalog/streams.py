@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import functions as F
@@ -14,8 +13,6 @@ from ..streaming import streams
 from . import corpus_defs as C
 from .registry import query
 
-TMP = tempfile.gettempdir()
-
 
 def source(spark, sf, name="events"):
     """The table as a file stream."""
@@ -87,18 +84,18 @@ def stream_user_sequences(spark, sf):
 # --- functions for SQL users ------------------------------------------------------------------------------------
 
 
-@query("udtf_ngrams", "SELECT p_partkey, g::INT AS gap, side, CASE WHEN side = 'F' THEN substr(p_name, g - 1, 2) ELSE substr(p_name, g + 1, 2) END AS ctx, CASE WHEN side = 'F' THEN substr(p_name, g + 1, 1) ELSE substr(p_name, g, 1) END AS sym FROM (SELECT p_partkey, p_name, unnest(range(1, length(p_name))) AS g FROM part WHERE p_partkey < 100), (SELECT unnest(['F', 'B']) AS side) WHERE (side = 'F' AND g >= 2) OR (side = 'B' AND length(p_name) - g >= 2)")
+@query("udtf_ngrams", "SELECT p_partkey, g::INT AS gap, side, CASE WHEN side = 'F' THEN substr(p_name, g - 1, 2) ELSE substr(p_name, g + 1, 2) END AS ctx, CASE WHEN side = 'F' THEN substr(p_name, g + 1, 1) ELSE substr(p_name, g, 1) END AS sym FROM (SELECT p_partkey, p_name, unnest(range(1, length(p_name))) AS g FROM part), (SELECT unnest(['F', 'B']) AS side) WHERE (side = 'F' AND g >= 2) OR (side = 'B' AND length(p_name) - g >= 2)")
 def udtf_ngrams(spark, sf):
     udfs.register_all(spark)
     table(spark, sf, "part").createOrReplaceTempView("segmdl_part")
-    return spark.sql("SELECT p_partkey, g.gap, g.side, g.ctx, g.sym FROM segmdl_part, LATERAL ngrams_of(p_name, 2) g WHERE p_partkey < 100")
+    return spark.sql("SELECT p_partkey, g.gap, g.side, g.ctx, g.sym FROM segmdl_part, LATERAL ngrams_of(p_name, 2) g")
 
 
-@query("udtf_tokens", "SELECT p_partkey, 0 AS i, substr(p_name, 1, 3) AS token FROM part WHERE p_partkey < 100 UNION ALL SELECT p_partkey, 1, substr(p_name, 4) FROM part WHERE p_partkey < 100")
+@query("udtf_tokens", "SELECT p_partkey, 0 AS i, substr(p_name, 1, 3) AS token FROM part UNION ALL SELECT p_partkey, 1, substr(p_name, 4) FROM part")
 def udtf_tokens(spark, sf):
     udfs.register_all(spark)
     table(spark, sf, "part").createOrReplaceTempView("segmdl_part")
-    return spark.sql("SELECT p_partkey, t.i, t.token FROM segmdl_part, LATERAL tokens_of(p_name, array(3)) t WHERE p_partkey < 100")
+    return spark.sql("SELECT p_partkey, t.i, t.token FROM segmdl_part, LATERAL tokens_of(p_name, array(3)) t")
 
 
 @query("udaf_entropy", "SELECT lang, round(log2(sum(n)) - sum(n * log2(n)) / sum(n), 6) AS h FROM (SELECT lang, source, count(*) AS n FROM documents GROUP BY ALL) GROUP BY lang")
@@ -107,30 +104,30 @@ def udaf_entropy(spark, sf):
     return g.groupBy("lang").agg(udfs.entropy_bits(F.col("n").cast("double")).alias("h")).select("lang", F.round("h", 6).alias("h"))
 
 
-@query("sql_ngrams", f"WITH {C.seqs_sql('part400')}, {C.ngrams_sql(2, 2)}, {C.ENTROPY_SQL} SELECT side, ctx, h_q FROM ent")
+@query("sql_ngrams", f"WITH {C.seqs_sql('part_all')}, {C.ngrams_sql(2, 2)}, {C.ENTROPY_SQL} SELECT side, ctx, h_q FROM ent")
 def sql_ngrams(spark, sf):
     """Counts and entropies in plain SQL over sequences."""
     udfs.register_all(spark)
-    ngrams.count_all(C.part400(spark, sf), 2).where("n = 2").createOrReplaceTempView("segmdl_ngrams")
+    ngrams.count_all(C.part_all(spark, sf), 2).where("n = 2").createOrReplaceTempView("segmdl_ngrams")
     return spark.sql("SELECT side, ctx, CAST(round((log2(sum(cnt)) - sum(flog(cnt)) / sum(cnt)) * 1000000) AS BIGINT) AS h_q FROM segmdl_ngrams GROUP BY side, ctx")
 
 
-@query("udf_segment", "SELECT p_partkey, string_split(lower(p_name), ' ') AS tokens FROM part WHERE p_partkey < 400")
+@query("udf_segment", "SELECT p_partkey, string_split(lower(p_name), ' ') AS tokens FROM part")
 def udf_segment(spark, sf):
     """Names segmented again with the gold lexicon, from unbroken text."""
-    s = C.part400(spark, sf)
+    s = C.part_all(spark, sf)
     counts = {r["word"]: r["cnt"] for r in tokens.lexicon(tokens.gold_segmented(s)).collect()}
     seg = udfs.segment_with_lexicon(spark, counts)
     return s.select(F.col("seq_id").alias("p_partkey"), seg("text").alias("tokens"))
 
 
-@query("model_roundtrip", f"WITH {C.scored_ctes('part400', [2])} SELECT corpus, seq_id, list(h_q ORDER BY gap) AS scores FROM sc GROUP BY ALL")
+@query("model_roundtrip", f"WITH {C.scored_ctes('part_all', [2])} SELECT corpus, seq_id, list(h_q ORDER BY gap) AS scores FROM sc GROUP BY ALL")
 def model_roundtrip(spark, sf):
     """A model written, read, and used to score."""
     from ..plans.model import Model
 
-    s = C.part400(spark, sf)
+    s = C.part_all(spark, sf)
     path = f"{shared_dir(spark)}/segmdl-model-{uuid.uuid4().hex}"
-    Model("single", {"part400": 2}, {"part400": 0}, entropy.branching(ngrams.count_all(s, 2)), tokens.lexicon(tokens.gold_segmented(s))).save(path)
+    Model("single", {"part_all": 2}, {"part_all": 0}, entropy.branching(ngrams.count_all(s, 2)), tokens.lexicon(tokens.gold_segmented(s))).save(path)
     m = Model.load(spark, path)
-    return entropy.score_sequences(s, m.entropy, m.mode, m.order["part400"]).select("corpus", "seq_id", "scores")
+    return entropy.score_sequences(s, m.entropy, m.mode, m.order["part_all"]).select("corpus", "seq_id", "scores")

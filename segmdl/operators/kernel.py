@@ -57,7 +57,7 @@ class Kernel:
     def dl(self) -> float:
         """Recomputed from the counts."""
         text = f(self.n) - sum(map(f, self.count.values()))
-        if self.objective == "constant":
+        if self.objective == "constant_char":
             return text + self.k * self.char_bits
         lex = f(self.k) - sum(map(f, self.letter.values()))
         return text + lex + (self._params(len(self.count), self.k, len(self.letter)) if self.objective == "full" else 0.0)
@@ -83,7 +83,7 @@ class Kernel:
         text += f(self.n + dn) - f(self.n)
         if moved is None:
             return text, []
-        if self.objective == "constant":
+        if self.objective == "constant_char":
             return text + grown * self.char_bits, list(moved.items())
         letter = self.letter
         lex = f(self.k + grown) - f(self.k)

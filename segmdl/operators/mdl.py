@@ -11,10 +11,12 @@ from .entropy import flog
 
 
 def text_bits(lexicon: DataFrame, *keys: str) -> DataFrame:
-    """corpus, n_tokens, n_types, text_bits: tokens by a code of their frequencies."""
+    """corpus, n_tokens, n_types, n_chars, text_bits: tokens by a code of their frequencies.
+
+    The text's size in characters follows from the lexicon, as each token is as long as its type."""
     by = ["corpus", *keys]
-    g = lexicon.groupBy(*by).agg(F.sum("cnt").alias("n_tokens"), F.count("*").alias("n_types"), F.sum(flog(F.col("cnt"))).alias("s"))
-    return g.select(*by, "n_tokens", "n_types", (flog(F.col("n_tokens")) - F.col("s")).alias("text_bits"))
+    g = lexicon.groupBy(*by).agg(F.sum("cnt").alias("n_tokens"), F.count("*").alias("n_types"), F.sum(F.col("cnt") * F.length("word")).alias("n_chars"), F.sum(flog(F.col("cnt"))).alias("s"))
+    return g.select(*by, "n_tokens", "n_types", "n_chars", (flog(F.col("n_tokens")) - F.col("s")).alias("text_bits"))
 
 
 def lexicon_chars(lexicon: DataFrame, *keys: str, word_end: bool = False) -> DataFrame:
@@ -38,17 +40,38 @@ def param_bits(parameters: Column, size: Column) -> Column:
 
 
 def description_length(lexicon: DataFrame, *keys: str, word_end: bool = False) -> DataFrame:
-    """corpus, n_tokens, n_types, lex_chars, n_syms, text_bits, lex_bits, param_bits, dl_code, dl_full.
-
-    The text's size in characters follows from the lexicon, as each token is as long as its type."""
+    """corpus, n_tokens, n_types, lex_chars, n_syms, text_bits, lex_bits, param_bits, dl_code, dl_full."""
     by = ["corpus", *keys]
-    size = lexicon.groupBy(*by).agg(F.sum(F.col("cnt") * F.length("word")).alias("n_chars"))
-    d = text_bits(lexicon, *keys).join(lexicon_bits(lexicon, *keys, word_end=word_end), by).join(size, by)
+    d = text_bits(lexicon, *keys).join(lexicon_bits(lexicon, *keys, word_end=word_end), by)
     params = param_bits(F.col("n_types"), F.col("n_chars")) + param_bits(F.col("n_syms"), F.col("lex_chars"))
     code = F.col("text_bits") + F.col("lex_bits")
     return d.select(*by, "n_tokens", "n_types", "lex_chars", "n_syms", "text_bits", "lex_bits", params.alias("param_bits"), code.alias("dl_code"), (code + params).alias("dl_full"))
 
 
+#: What is made as short as possible: the two codes, also with the cost of their parameters, or with the lexicon at a constant number of bits a character.
+OBJECTIVES = ("code", "full", "constant_char")
+
+
+def char_bits_of(sequences: DataFrame, objective: str) -> dict[str, float]:
+    """By corpus the constant of the objective that has one: the entropy of the corpus's own characters."""
+    if objective not in OBJECTIVES:
+        raise ValueError(f"objective {objective!r} is none of {', '.join(OBJECTIVES)}")
+    return {r["corpus"]: r["h"] for r in char_entropy(sequences).collect()} if objective == "constant_char" else {}
+
+
+def per_corpus(numbers: dict[str, float]) -> Column:
+    """A number for each corpus as a column; 0 where there is none."""
+    pairs = [F.lit(x) for c, h in numbers.items() for x in (c, float(h))]
+    return F.coalesce(F.element_at(F.create_map(*pairs), F.col("corpus")), F.lit(0.0)) if pairs else F.lit(0.0)
+
+
+def objective_bits(d: DataFrame, objective: str, char_bits: dict[str, float]) -> Column:
+    """Of description_length's columns the objective."""
+    if objective == "constant_char":
+        return F.col("text_bits") + F.col("lex_chars") * per_corpus(char_bits)
+    return F.col("dl_full" if objective == "full" else "dl_code")
+
+
 def alphabet_bits(sequences: DataFrame) -> DataFrame:
     """corpus, n_symbols: the character set, the same for every hypothesis and so left out of the objective."""
     return sequences.select("corpus", F.explode(F.split("text", "")).alias("c")).where("c <> ''").groupBy("corpus").agg(F.count_distinct("c").alias("n_symbols"))
@@ -94,8 +117,7 @@ def rates(dl: DataFrame, n_chars: Column) -> DataFrame:
 
 def perplexity(lexicon: DataFrame) -> DataFrame:
     """corpus, per_word, per_char: of the tokens under their own frequencies."""
-    size = lexicon.groupBy("corpus").agg(F.sum(F.col("cnt") * F.length("word")).alias("n_chars"))
-    d = text_bits(lexicon).join(size, "corpus")
+    d = text_bits(lexicon)
     return d.select("corpus", F.pow(F.lit(2.0), F.col("text_bits") / F.col("n_tokens")).alias("per_word"), F.pow(F.lit(2.0), F.col("text_bits") / F.col("n_chars")).alias("per_char"))
 
 
@@ -104,10 +126,11 @@ def log_posterior(dl_bits: float) -> float:
     return -dl_bits * math.log(2)
 
 
-def edit_delta(n: Column, kk: Column, cnt_w: Column, cnt_l: Column, cnt_r: Column, occ: Column, word: Column, left: Column, right: Column, letters: Column, join: bool = False) -> Column:
-    """Change of dl_code when occ occurrences of word become left and right (or the reverse, join): closed form, no recount.
+def edit_delta(n: Column, kk: Column, cnt_w: Column, cnt_l: Column, cnt_r: Column, occ: Column, word: Column, left: Column, right: Column, letters: Column, join: bool = False, objective: str = "code", char_bits: Column | None = None, types: Column | None = None, chars: Column | None = None) -> Column:
+    """Change of the objective when occ occurrences of word become left and right (or the reverse, join): closed form, no recount.
 
-    n, kk: tokens and lexicon characters now; counts are 0 for absent types; letters: map of the lexicon's character counts."""
+    n, kk: tokens and lexicon characters now; counts are 0 for absent types; letters: map of the lexicon's character counts. char_bits is for the objective with
+    a constant; types and chars (of the text) for the one with parameters."""
     sign = -1 if join else 1
     twin = left == right
     change_l = F.when(twin, 2 * occ).otherwise(occ) * sign
@@ -121,5 +144,14 @@ def edit_delta(n: Column, kk: Column, cnt_w: Column, cnt_l: Column, cnt_r: Colum
     have = lambda c: F.coalesce(F.element_at(letters, c), F.lit(0))
     per_letter = F.aggregate(F.array_distinct(F.filter(F.split(word, ""), lambda c: c != "")), F.lit(0.0), lambda a, c: a + flog((have(c) + moved(c)).cast("double")) - flog(have(c).cast("double")))
     grown = in_w * F.length(word) + in_l * F.length(left) + in_r * F.length(right)
+    if objective == "constant_char":
+        return text + grown * char_bits
     lex = F.when((in_w == 0) & (in_l == 0) & (in_r == 0), F.lit(0.0)).otherwise(flog((kk + grown).cast("double")) - flog(kk.cast("double")) - per_letter)
+    if objective == "full":
+        born = lambda c: F.when((have(c) > 0) & (have(c) + moved(c) <= 0), -1).when((have(c) <= 0) & (have(c) + moved(c) > 0), 1).otherwise(0)
+        syms = F.aggregate(F.array_distinct(F.filter(F.split(word, ""), lambda c: c != "")), F.lit(0), lambda a, c: a + born(c))
+        have_syms, one = F.size(letters), F.lit(1)
+        of_text = (in_w + in_l + in_r) / 2 * F.log2(F.greatest(one, chars))
+        of_lexicon = (have_syms + syms - 1) / 2 * F.log2(F.greatest(one, kk + grown)) - (have_syms - 1) / 2 * F.log2(F.greatest(one, kk))
+        return text + lex + of_text + of_lexicon
     return text + lex

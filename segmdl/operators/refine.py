@@ -1,53 +1,56 @@
-"""Refinement of a hypothesis, exact (one corpus a task, one edit at a time) or in bulk (many edits a round, as DataFrame plans).
-
-Exact runs follow the sequential order and are bounded by exact_max_chars. Bulk rounds evaluate all candidates with frozen counts in closed
-form, keep edits whose types are disjoint, apply them, recompute the true code length, and halve the set if it rose.
-"""
+"""Refinement of a hypothesis in the sequential order: one corpus a task, one edit at a time. Its size is checked; `bulk` refines corpora of any size."""
 
 from __future__ import annotations
 
 import time
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ..sources.tables import forget, keep
 from . import mdl, tokens
+from .bulk import priced, split_candidates
 from .kernel import Kernel, paths, seeded
 
+#: Characters of the largest corpus that one task refines; more is an error that names the other mode.
 EXACT_MAX_CHARS = 5_000_000
 STAGES = ("initial", "local", "cleanup")
 
 
-def refine_exact(segmented: DataFrame, stages: tuple = ("local", "cleanup"), path: str = "entropy", seed: int = 1, objective: str = "code", char_bits: float = 0.0, max_rounds: int = 50, keys: tuple = ()) -> DataFrame:
-    """Segmented sequences with scores, refined; one row for each sequence and finished stage: ..., stage, cuts, dl, millis, rounds.
+def refine_exact(segmented: DataFrame, stages: tuple = ("local", "cleanup"), path: str = "entropy", seed: int = 1, objective: str = "code", max_rounds: int | None = None, keys: tuple = ()) -> DataFrame:
+    """Segmented sequences with scores, refined; one row for each sequence and finished stage: ..., stage, cuts, dl, millis, rounds, evaluations.
 
-    One group is one corpus (and further keys). path: entropy or random (the search path of the local stage)."""
+    One group is one corpus (and further keys). path: entropy or random (the search path of the local stage). Rounds go on until nothing changes;
+    max_rounds bounds them if given."""
     by = ["corpus", *keys]
+    largest = segmented.groupBy(*by).agg(F.sum(F.length("text")).alias("n")).agg(F.max("n")).first()[0] or 0
+    if largest > EXACT_MAX_CHARS:
+        raise ValueError(f"a corpus of {largest} characters is too large for one task: refine in bulk")
+    bits = mdl.char_bits_of(segmented, objective)
+    most = max_rounds or 1 << 30
     out = [segmented.schema[c] for c in [*by, *[b for b in tokens.BASE if b != "corpus"]]]
-    schema = T.StructType([*out, T.StructField("stage", T.StringType()), T.StructField("cuts", T.ArrayType(T.IntegerType())), T.StructField("dl", T.DoubleType()), T.StructField("millis", T.LongType()), T.StructField("rounds", T.IntegerType())])
+    schema = T.StructType([*out, T.StructField("stage", T.StringType()), T.StructField("cuts", T.ArrayType(T.IntegerType())), T.StructField("dl", T.DoubleType()), T.StructField("millis", T.LongType()), T.StructField("rounds", T.IntegerType()), T.StructField("evaluations", T.LongType())])
 
     def run(pdf):
         import pandas as pd
 
         pdf = pdf.sort_values("seq_id", kind="stable").reset_index(drop=True)
         texts, scores = pdf["text"].tolist(), [list(s) for s in pdf["scores"]]
-        k = Kernel(texts, [list(c) for c in pdf["cuts"]], [list(c) for c in pdf["fixed"]], objective, char_bits)
+        k = Kernel(texts, [list(c) for c in pdf["cuts"]], [list(c) for c in pdf["fixed"]], objective, bits.get(pdf["corpus"].iloc[0], 0.0))
         order = [[seeded(seed, i, g + 1) for g in range(len(s))] for i, s in zip(pdf["seq_id"], scores, strict=True)] if path == "random" else None
         down, up = paths(scores, k.starts, order)
         frames = []
 
         def record(stage: str, began: float, rounds: int) -> None:
             frame = pdf[[*by, *[b for b in tokens.BASE if b != "corpus"]]].copy()
-            frame["stage"], frame["dl"], frame["millis"], frame["rounds"] = stage, k.dl(), int((time.time() - began) * 1000), rounds
+            frame["stage"], frame["dl"], frame["millis"], frame["rounds"], frame["evaluations"] = stage, k.dl(), int((time.time() - began) * 1000), rounds, k.evaluations
             frame["cuts"] = pd.Series(k.cuts_of(), index=frame.index, dtype=object)
             frames.append(frame[[x.name for x in schema]])
 
         record("initial", time.time(), 0)
         for stage in stages:
             began = time.time()
-            rounds = k.local(down, up, max_rounds) if stage == "local" else k.clean_up(max_rounds)
+            rounds = k.local(down, up, most) if stage == "local" else k.clean_up(most)
             record(stage, began, rounds)
         return pd.concat(frames, ignore_index=True)
 
@@ -58,154 +61,6 @@ def last_stage(refined: DataFrame, stage: str = "cleanup") -> DataFrame:
     return refined.where(F.col("stage") == stage)
 
 
-# --- bulk -------------------------------------------------------------------------------------------------------
-
-
-def _totals(lexicon: DataFrame) -> DataFrame:
-    """corpus, n, kk, letters: token count, lexicon characters, and their counts as a map (one alphabet)."""
-    chars = mdl.lexicon_chars(lexicon)
-    m = chars.groupBy("corpus").agg(F.map_from_entries(F.collect_list(F.struct("symbol", "k"))).alias("letters"), F.sum("k").alias("kk"))
-    return lexicon.groupBy("corpus").agg(F.sum("cnt").alias("n")).join(m, "corpus")
-
-
-def _with_counts(edits: DataFrame, lexicon: DataFrame) -> DataFrame:
-    """edits (corpus, word, left, right, occ) with the present counts of the three types."""
-    for name in ("word", "left", "right"):
-        c = lexicon.select("corpus", F.col("word").alias(name), F.col("cnt").alias(f"cnt_{name}"))
-        edits = edits.join(c, ["corpus", name], "left").withColumn(f"cnt_{name}", F.coalesce(f"cnt_{name}", F.lit(0)))
-    return edits
-
-
-def _priced(edits: DataFrame, lexicon: DataFrame, totals: DataFrame, join: bool) -> DataFrame:
-    e = _with_counts(edits, lexicon).join(F.broadcast(totals), "corpus")  # one row a corpus
-    d = mdl.edit_delta(F.col("n"), F.col("kk"), F.col("cnt_word"), F.col("cnt_left"), F.col("cnt_right"), F.col("occ"), F.col("word"), F.col("left"), F.col("right"), F.col("letters"), join)
-    return e.withColumn("delta", d)
-
-
-def split_candidates(lexicon: DataFrame) -> DataFrame:
-    """corpus, word, left, right, occ, centre: every place of every type, for all its occurrences."""
-    e = lexicon.where(F.length("word") > 1).select("corpus", "word", F.col("cnt").alias("occ"), F.explode(F.sequence(F.lit(1), F.length("word") - 1)).alias("p"))
-    w = F.col("word")
-    return e.select("corpus", "word", F.substring(w, F.lit(1), F.col("p")).alias("left"), F.substring(w, F.col("p") + 1, F.length("word")).alias("right"), "occ", F.abs(2 * F.col("p") - F.length("word")).alias("centre"), "p")
-
-
-def pair_counts(segmented: DataFrame) -> DataFrame:
-    """corpus, left, right, occ: neighbours with no known break between; runs of one type pair up from the left."""
-    t = segmented.select("corpus", "weight", "fixed", tokens.pieces(F.col("text"), F.col("cuts")).alias("w"), "cuts")
-    t = t.where(F.size("w") > 1)
-    # free: whether the cut before token i may go; run: how many equal tokens stand before it without a break.
-    free = F.transform(F.col("cuts"), lambda c: ~F.array_contains("fixed", c))
-    t = t.select("corpus", "weight", "w", free.alias("free"))
-    step = lambda a, i: F.array_append(a, F.when(F.get("free", i - 1) & (F.get("w", i) == F.get("w", i - 1)), F.get(a, i - 1) + 1).otherwise(F.lit(0)))
-    runs = F.aggregate(F.sequence(F.lit(1), F.size("w") - 1), F.array(F.lit(0)), step)
-    t = t.select("corpus", "weight", "w", "free", runs.alias("run"))
-    pairs = F.transform(F.sequence(F.lit(1), F.size("w") - 1), lambda i: F.when(F.get("free", i - 1) & ((F.get("w", i) != F.get("w", i - 1)) | (F.get("run", i) % 2 == 1)), F.struct(F.get("w", i - 1).alias("left"), F.get("w", i).alias("right"))))
-    rows = t.select("corpus", "weight", F.explode(F.filter(pairs, lambda x: x.isNotNull())).alias("x"))
-    return rows.groupBy("corpus", F.col("x.left").alias("left"), F.col("x.right").alias("right")).agg(F.sum("weight").alias("occ"))
-
-
-def join_candidates(pairs: DataFrame, lexicon: DataFrame, any_pair: bool = False) -> DataFrame:
-    """corpus, word, left, right, occ: neighbours that make up a type already there, or any pair."""
-    p = pairs.select("corpus", F.concat("left", "right").alias("word"), "left", "right", "occ", F.abs(F.length("left") - F.length("right")).alias("centre"), F.length("left").alias("p"))
-    return p if any_pair else p.join(lexicon.select("corpus", "word"), ["corpus", "word"], "left_semi")
-
-
-def choose_edits(priced: DataFrame, most: int) -> DataFrame:
-    """Improving edits: of each type the first place from the centre, then those that come first on every type they touch, the best `most`."""
-    first = Window.partitionBy("corpus", "word").orderBy("centre", "p")
-    e = priced.where("delta < -1e-6").withColumn("r", F.row_number().over(first)).where("r = 1")
-    e = e.withColumn("id", F.struct("delta", "word", "left"))
-    touched = e.select("corpus", "id", F.explode(F.array_distinct(F.array("word", "left", "right"))).alias("t"))
-    least = touched.groupBy("corpus", "t").agg(F.min("id").alias("m"))
-    lost = touched.join(least, ["corpus", "t"]).where("id <> m").select("corpus", "id").distinct()
-    kept = e.join(lost, ["corpus", "id"], "left_anti")
-    top = Window.partitionBy("corpus").orderBy("delta", "word")
-    return kept.withColumn("r", F.row_number().over(top)).where(F.col("r") <= most).select("corpus", "word", "left", "right", "occ", "delta", "r")
-
-
-def apply_edits(segmented: DataFrame, edits: list, join: bool) -> DataFrame:
-    """Rewrites cuts by accepted edits: at most max_edits rows, so the map has a proven bound."""
-    table: dict = {}
-    for e in edits:
-        table.setdefault(e["corpus"], {})[(e["left"], e["right"]) if join else e["word"]] = len(e["left"])
-    shared = segmented.sparkSession.sparkContext.broadcast(table)
-
-    def run(batches):
-        import pandas as pd
-
-        for b in batches:
-            out = []
-            for corpus, text, cuts, fixed in zip(b["corpus"], b["text"], b["cuts"], b["fixed"], strict=True):
-                rules = shared.value.get(corpus)
-                cuts = list(cuts)
-                if rules:
-                    ends = [*cuts, len(text)]
-                    if join:
-                        stay, keep_cuts, a, i = set(fixed), [], 0, 0
-                        while i < len(ends):
-                            e = ends[i]
-                            if i + 1 < len(ends) and e not in stay and (text[a:e], text[e : ends[i + 1]]) in rules:
-                                i += 1
-                                e = ends[i]
-                            keep_cuts.append(e)
-                            a = e
-                            i += 1
-                        cuts = keep_cuts[:-1]
-                    else:
-                        a, more = 0, []
-                        for e in ends:
-                            p = rules.get(text[a:e])
-                            if p is not None:
-                                more.append(a + p)
-                            more.append(e)
-                            a = e
-                        cuts = more[:-1]
-                out.append(cuts)
-            yield b.assign(cuts=pd.Series(out, index=b.index, dtype=object))
-
-    return segmented.mapInPandas(run, segmented.schema)
-
-
-def _dl(lexicon: DataFrame, objective: str) -> dict[str, float]:
-    return {r["corpus"]: r["dl_full" if objective == "full" else "dl_code"] for r in mdl.description_length(lexicon).collect()}
-
-
-def refine_bulk(segmented: DataFrame, kinds: tuple = ("split", "join"), max_rounds: int = 6, max_edits: int = 20_000, min_gain: float = 1e-6, objective: str = "code", any_pair: bool = False) -> tuple[DataFrame, list]:
-    """Refined sequences, and the trace (corpus, stage, step, edits, dl, accepted). The true code length never rises."""
-    now = keep(segmented, "bulk")
-    lex = keep(tokens.lexicon(now), "lexicon")
-    dl = _dl(lex, objective)
-    trace = [(c, "start", 0, 0, d, True) for c, d in dl.items()]
-    for turn in range(1, max_rounds + 1):
-        gained = 0.0
-        for kind in kinds:
-            joining = kind == "join"
-            totals = _totals(lex)
-            candidates = join_candidates(pair_counts(now), lex, any_pair) if joining else split_candidates(lex)
-            edits = choose_edits(_priced(candidates, lex, totals, joining), max_edits).orderBy("corpus", "r").collect()
-            size = max_edits
-            while edits:
-                new = keep(apply_edits(now, edits, joining), "bulk")
-                new_lex = keep(tokens.lexicon(new), "lexicon")
-                new_dl = _dl(new_lex, objective)
-                worse = {c for c, d in new_dl.items() if d > dl[c] + 1e-9}
-                for c in sorted({e["corpus"] for e in edits}):
-                    trace.append((c, kind, turn, sum(e["corpus"] == c for e in edits), new_dl[c], c not in worse))
-                if not worse:
-                    gained += sum(dl[c] - d for c, d in new_dl.items())
-                    forget(now, lex)
-                    now, lex, dl = new, new_lex, new_dl
-                    break
-                forget(new, new_lex)
-                size = max(1, max(sum(e["corpus"] == c for e in edits) for c in worse) // 2)
-                single = {c for c in worse if sum(e["corpus"] == c for e in edits) <= 1}
-                edits = [e for e in edits if e["corpus"] not in single and (e["corpus"] not in worse or e["r"] <= size)]
-        if gained <= min_gain * sum(dl.values()):
-            break
-    forget(lex)
-    return now, trace
-
-
 def cleanup_candidates(lexicon: DataFrame) -> DataFrame:
     """One round's offsets of every type with the change of code length each would bring."""
-    return _priced(split_candidates(lexicon), lexicon, _totals(lexicon), False).select("corpus", "word", "left", "right", "occ", "p", "delta")
+    return priced(split_candidates(lexicon), lexicon, False).select("corpus", "word", "left", "right", "occ", "p", "delta")

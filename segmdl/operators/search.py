@@ -16,6 +16,8 @@ from pyspark.sql import functions as F
 from ..sources.tables import forget, keep
 from . import entropy, mdl, ngrams, tokens
 
+#: Code lengths that differ by less are equal: sums of doubles depend on their order.
+TIE = 1e-6
 #: Distinct scores that come to the driver at most; above, neighbours are merged by dropping low bits.
 MOST_VALUES = 1_000_000
 
@@ -60,13 +62,65 @@ def collect_ranks(hist: DataFrame) -> dict[str, Ranks]:
     return {c: Ranks(values[corpus == c], np.cumsum(n[corpus == c])) for c in dict.fromkeys(corpus)}
 
 
-def code_lengths(scored: DataFrame, probes: list[tuple[str, int, int]], objective: str = "code") -> dict[tuple[str, int], float]:
+def slice_hashes(codes: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """64-bit hashes of codes[start:end], equal for equal slices wherever they stand."""
+    base = 0x9E3779B97F4A7C15
+    up = np.full(len(codes) + 1, base, np.uint64)
+    down = np.full(len(codes) + 1, pow(base, -1, 1 << 64), np.uint64)
+    up[0] = down[0] = 1
+    up, down = np.multiply.accumulate(up), np.multiply.accumulate(down)
+    sums = np.zeros(len(codes) + 1, np.uint64)
+    np.cumsum((codes.astype(np.uint64) + np.uint64(1)) * up[:-1], out=sums[1:])
+    x = (sums[end] - sums[start]) * down[start] + (end - start).astype(np.uint64)
+    x = (x ^ (x >> np.uint64(31))) * np.uint64(0xBF58476D1CE4E5B9)
+    return x ^ (x >> np.uint64(29))
+
+
+def probe_lexicons(scored: DataFrame, probes: list[tuple[str, int, int]]) -> DataFrame:
+    """corpus, probe, word, cnt: the lexicons of several thresholds from one scan of the text. A batch is one array of characters; of its tokens only the
+    different ones leave it, told apart by 64-bit hashes."""
+    by: dict[str, list[tuple[int, int]]] = {}
+    for corpus, probe, beta in probes:
+        by.setdefault(corpus, []).append((probe, beta))
+
+    def run(batches):
+        import pandas as pd
+
+        for batch in batches:
+            for corpus, b in batch.groupby("corpus", sort=False):
+                text = "".join(b["text"])
+                lengths = b["text"].str.len().to_numpy()
+                ends = np.cumsum(lengths)
+                begins = ends - lengths
+                score = np.full(len(text) + 1, np.iinfo(np.int64).min)
+                always = np.zeros(len(text) + 1, bool)
+                always[0] = True
+                always[ends] = True
+                flat = np.concatenate([np.asarray(x, np.int64) for x in b["scores"]])
+                score[np.flatnonzero(~always)] = flat
+                for a, x in zip(begins.tolist(), b["fixed"], strict=True):
+                    if len(x):
+                        always[a + np.asarray(x, np.int64)] = True
+                weights = b["weight"].to_numpy(np.int64)
+                codes = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32)
+                for probe, beta in by.get(corpus, ()):
+                    at = np.flatnonzero(always | (score > beta))
+                    start, end = at[:-1], at[1:]
+                    _, first, inverse = np.unique(slice_hashes(codes, start, end), return_index=True, return_inverse=True)
+                    count = np.bincount(inverse, weights[np.searchsorted(ends, start, side="right")]).astype(np.int64)
+                    words = [text[i:j] for i, j in zip(start[first].tolist(), end[first].tolist(), strict=True)]
+                    yield pd.DataFrame({"corpus": corpus, "probe": np.int32(probe), "word": words, "cnt": count})
+
+    rows = scored.select("corpus", "text", "scores", "fixed", "weight").where(F.col("corpus").isin(sorted(by)))
+    found = rows.mapInPandas(run, "corpus string, probe int, word string, cnt bigint")
+    return found.groupBy("corpus", "probe", "word").agg(F.sum("cnt").alias("cnt"))
+
+
+def code_lengths(scored: DataFrame, probes: list[tuple[str, int, int]], objective: str = "code", char_bits: dict | None = None) -> dict[tuple[str, int], float]:
     """DL of each probe (corpus, number, beta_q); the text is scanned once for all of them."""
-    spark = scored.sparkSession
-    betas = F.broadcast(spark.createDataFrame(probes, "corpus string, probe int, beta_q bigint"))  # a few probes for each corpus
-    s = scored.join(betas, "corpus").select("corpus", "probe", *[c for c in tokens.BASE if c != "corpus"], tokens.cut_where(scored, F.col("beta_q")).alias("cuts"))
-    d = mdl.description_length(tokens.lexicon(s, "probe"), "probe").select("corpus", "probe", "dl_code", "dl_full")
-    return {(r["corpus"], r["probe"]): r["dl_full" if objective == "full" else "dl_code"] for r in d.collect()}
+    d = mdl.description_length(probe_lexicons(scored, probes), "probe")
+    d = d.select("corpus", "probe", mdl.objective_bits(d, objective, char_bits or {}).alias("dl"))
+    return {(r["corpus"], r["probe"]): r["dl"] for r in d.collect()}
 
 
 @dataclass
@@ -88,6 +142,7 @@ class Found:
 def bisect_threshold(scored: DataFrame, probe_median: bool = True, objective: str = "code") -> Found:
     """Halving search over ranks: from the median, one step of a quarter of the list in the direction that last helped, else in the other;
     then half the step, down to nothing. probe_median: the median is a hypothesis too; without it the first probe always wins."""
+    bits = mdl.char_bits_of(scored, objective)
     ranks = collect_ranks(score_histogram(scored))
     found = Found()
     at = {c: r.size // 2 for c, r in ranks.items()}
@@ -98,7 +153,7 @@ def bisect_threshold(scored: DataFrame, probe_median: bool = True, objective: st
         found.beta[c] = r.at(at[c])
     began = time.time()
     if probe_median and ranks:
-        for (c, _), d in code_lengths(scored, [(c, 0, found.beta[c]) for c in ranks], objective).items():
+        for (c, _), d in code_lengths(scored, [(c, 0, found.beta[c]) for c in ranks], objective, bits).items():
             best[c] = d
             found.trace.append((c, "median", 0, found.beta[c], d, True, int((time.time() - began) * 1000)))
     turn = 0
@@ -107,13 +162,13 @@ def bisect_threshold(scored: DataFrame, probe_median: bool = True, objective: st
         began = time.time()
         live = [c for c in ranks if step[c]]
         probes = [(c, k, ranks[c].at(at[c] + s * up[c] * step[c])) for c in live for k, s in ((0, 1), (1, -1))]
-        got = code_lengths(scored, probes, objective)
+        got = code_lengths(scored, probes, objective, bits)
         took = int((time.time() - began) * 1000)
         for c in live:
             for k, s in ((0, 1), (1, -1)):
                 place = min(max(at[c] + s * up[c] * step[c], 0), ranks[c].size - 1)
                 d, beta = got[c, k], ranks[c].at(place)
-                better = d < best[c]
+                better = d < best[c] - TIE
                 found.trace.append((c, "bisect", turn, beta, d, better, took))
                 if better:
                     best[c], at[c], found.beta[c] = d, place, beta
@@ -124,8 +179,9 @@ def bisect_threshold(scored: DataFrame, probe_median: bool = True, objective: st
     return found
 
 
-def kary_threshold(scored: DataFrame, p: int = 8, objective: str = "code") -> Found:
+def kary_threshold(scored: DataFrame, p: int = 24, objective: str = "code") -> Found:
     """Several thresholds a scan: evenly spaced ranks, then those between the best one's neighbours, until none is left between."""
+    bits = mdl.char_bits_of(scored, objective)
     ranks = collect_ranks(score_histogram(scored))
     found = Found(dl=dict.fromkeys(ranks, float("inf")))
     span = {c: (0, r.size - 1) for c, r in ranks.items()}
@@ -137,11 +193,11 @@ def kary_threshold(scored: DataFrame, p: int = 8, objective: str = "code") -> Fo
         tries = {c: sorted({a + (b - a) * k // (p + 1) for k in range(0 if turn == 1 else 1, p + 2 if turn == 1 else p + 1)}) for c, (a, b) in span.items()}
         betas = {c: sorted({ranks[c].at(r) for r in rs}) for c, rs in tries.items()}
         probes = [(c, k, b) for c, bs in betas.items() for k, b in enumerate(bs) if (c, b) not in seen]
-        got = code_lengths(scored, probes, objective) if probes else {}
+        got = code_lengths(scored, probes, objective, bits) if probes else {}
         took = int((time.time() - began) * 1000)
         for c, k, b in probes:
             seen[c, b] = got[c, k]
-            better = got[c, k] < found.dl[c]
+            better = got[c, k] < found.dl[c] - TIE
             found.trace.append((c, "kary", turn, b, got[c, k], better, took))
             if better:
                 found.dl[c], found.beta[c] = got[c, k], b
@@ -159,9 +215,17 @@ def kary_threshold(scored: DataFrame, p: int = 8, objective: str = "code") -> Fo
     return found
 
 
+#: Characters times thresholds that a scan of all thresholds may come to.
+SCAN_MOST = 20_000_000_000
+
+
 def scan_thresholds(scored: DataFrame) -> DataFrame:
-    """corpus, beta_q, dl_code and the rest at every distinct score: the truth that searches approximate (small corpora)."""
-    betas = score_histogram(scored).select(F.col("corpus").alias("c"), F.col("h_q").alias("beta_q"))
+    """corpus, beta_q, dl_code and the rest at every distinct score: the truth that searches approximate. The text is read once for each, so its size is checked."""
+    hist = score_histogram(scored)
+    per = hist.groupBy("corpus").agg((F.count("*") * F.sum("n")).alias("x"))
+    if (per.agg(F.sum("x")).first()[0] or 0) > SCAN_MOST:
+        raise ValueError("too much text for every threshold: search instead")
+    betas = hist.select(F.col("corpus").alias("c"), F.col("h_q").alias("beta_q"))
     s = scored.join(betas, scored["corpus"] == betas["c"])
     s = s.select("corpus", "beta_q", *[c for c in tokens.BASE if c != "corpus"], tokens.cut_where(scored, F.col("beta_q")).alias("cuts"))
     return mdl.description_length(tokens.lexicon(s, "beta_q"), "beta_q")

@@ -12,10 +12,6 @@ from ..sources import corpora
 from ..sources.tables import keep
 from .pipeline import Result, segment_sequences
 
-#: Corpora up to so many characters are refined in the exact order in experiments; larger ones in bulk.
-EXACT_CHARS = 400_000
-
-
 def timed(fn, runs: int = 10) -> float:
     """Mean wall time in milliseconds of an action."""
     total = 0.0
@@ -41,7 +37,7 @@ def measured(parts: list[tuple[str, DataFrame]]) -> DataFrame:
     out = wide.join(dl, ["corpus", "method"]).join(ref, "corpus").withColumn("dl_ratio", F.col("dl_code") / F.col("dl_gold"))
     for c, kind in out.dtypes:
         if kind == "double":
-            out = out.withColumn(c, F.round(c, 4))
+            out = out.withColumn(c, F.round(c, 4 if c in ("dl_code", "dl_gold") else 6))
     return out
 
 
@@ -52,23 +48,23 @@ def with_millis(rows: DataFrame, millis: dict[str, int]) -> DataFrame:
 
 
 def full(sequences: DataFrame, **how) -> Result:
-    """The whole method, exact on corpora of moderate size and in bulk beyond."""
-    size = sequences.groupBy("corpus").agg(F.sum(F.length("text")).alias("n")).agg(F.max("n")).first()[0] or 0
-    return segment_sequences(sequences, **{"find": "kary", "execute": "exact" if size <= EXACT_CHARS else "bulk", "max_rounds": 30 if size <= EXACT_CHARS else 4} | how)
+    """The whole method; exact unless the caller says bulk."""
+    return segment_sequences(sequences, **{"find": "kary"} | how)
 
 
-def dl_by_order(sequences: DataFrame, orders: list[int], mode: str = "single") -> DataFrame:
+def dl_by_order(sequences: DataFrame, orders: list[int], mode: str = "single", find=search.bisect_threshold) -> DataFrame:
     """corpus, n, beta_q, dl: the first stage's code length by order."""
-    rows = [(c, n, int(b), round(float(d), 4)) for c, found in search.choose_order(sequences, orders, mode, search.kary_threshold).items() for n, b, d in found]
+    rows = [(c, n, int(b), round(float(d), 4)) for c, found in search.choose_order(sequences, orders, mode, find).items() for n, b, d in found]
     return sequences.sparkSession.createDataFrame(rows, "corpus string, n int, beta_q bigint, dl double")
 
 
-def phase_one(sequences: DataFrame, n: int, n_max: int, alphas: list[float]) -> DataFrame:
-    """The entropy-rise baseline with its best hand-set threshold, single order, summed orders."""
+def phase_one(sequences: DataFrame, n: int, n_max: int, alphas: list[float]) -> tuple[DataFrame, dict[str, int]]:
+    """The entropy-rise baseline with its best hand-set threshold, single order, summed orders, by the halving search; and the wall time of each in ms."""
     parts, millis = [], {}
     began = time.time()
     table = keep(entropy.branching(ngrams.count_all(sequences, n_max)), "entropy")
-    best = baselines.tune_alpha(sequences, table, n_max, alphas).groupBy("corpus").agg(F.max_by("alpha_q", "f").alias("a")).collect()
+    # Of equal F the lowest threshold.
+    best = baselines.tune_alpha(sequences, table, n_max, alphas).groupBy("corpus").agg(F.max_by("alpha_q", F.struct(F.round("f", 9), -F.col("alpha_q"))).alias("a")).collect()
     rises = keep(baselines.gap_rises(sequences, table, n_max), "rises")
     for r in best:
         own = sequences.where(F.col("corpus") == r["corpus"])
@@ -77,22 +73,24 @@ def phase_one(sequences: DataFrame, n: int, n_max: int, alphas: list[float]) ->
     millis["rise"] = int((time.time() - began) * 1000)
     for name, mode, k in (("single", "single", n), ("sum", "sum", n_max)):
         began = time.time()
-        done = segment_sequences(sequences, n_max=k, mode=mode, find="kary", refine_by=())
+        done = segment_sequences(sequences, n_max=k, mode=mode, find="bisect", refine_by=())
         parts.append((name, done.segmented))
         millis[name] = int((time.time() - began) * 1000)
-    return with_millis(measured(parts), millis)
+    return measured(parts), millis
 
 
 def by_stage(sequences: DataFrame, **how) -> DataFrame:
     done = full(sequences, **how)
-    return measured(list(done.stages.items()))
+    return measured(list(done.stages.items())).withColumn("execute", F.lit(done.execute)).withColumn("converged", F.lit(done.converged))
 
 
 def full_table(sequences: DataFrame, **how) -> DataFrame:
+    """Measures of the whole method with its mode, whether it came to a standstill, and the wall time for all corpora of the table."""
     began = time.time()
     done = full(sequences, **how)
     ms = int((time.time() - began) * 1000)
-    return with_millis(measured([("full", done.segmented)]), {"full": ms})
+    rows = with_millis(measured([("full", done.segmented)]), {"full": ms})
+    return rows.withColumn("execute", F.lit(done.execute)).withColumn("converged", F.lit(done.converged))
 
 
 def random_init(sequences: DataFrame, ratios: tuple = (0.0, 0.25, 0.5, 0.75, 1.0), seed: int = 1, n_max: int = 2) -> DataFrame:
@@ -103,8 +101,8 @@ def random_init(sequences: DataFrame, ratios: tuple = (0.0, 0.25, 0.5, 0.75, 1.0
         start = baselines.no_cuts(sequences) if r == 0 else baselines.all_cuts(sequences) if r == 1 else baselines.random_cuts(sequences, r, seed)
         began = time.time()
         s = start.select("corpus", "seq_id", "cuts").join(scored, ["corpus", "seq_id"]).select(*tokens.BASE, "scores", "cuts")
-        end = keep(refine.refine_exact(s, path="random", seed=seed, max_rounds=10), "refined")
-        parts += [(f"start {r}", start), (f"end {r}", refine.last_stage(end).drop("stage", "dl", "millis", "rounds"))]
+        end = keep(refine.refine_exact(s, path="random", seed=seed), "refined")
+        parts += [(f"start {r}", start), (f"end {r}", refine.last_stage(end).drop("stage", "dl", "millis", "rounds", "evaluations"))]
         millis[f"end {r}"] = int((time.time() - began) * 1000)
     return with_millis(measured(parts), millis)
 
@@ -113,8 +111,8 @@ def random_path(sequences: DataFrame, seeds: tuple = (1, 2, 3), n_max: int = 2)
     """The search path by entropy and at random, from the same first hypothesis."""
     scored = keep(search.score(sequences, "sum", n_max), "scored")
     first = keep(search.apply_thresholds(scored, search.kary_threshold(scored).beta), "first")
-    parts = [("entropy", refine.last_stage(refine.refine_exact(first, max_rounds=10)))]
-    parts += [(f"random {s}", refine.last_stage(refine.refine_exact(first, path="random", seed=s, max_rounds=10))) for s in seeds]
+    parts = [("entropy", refine.last_stage(refine.refine_exact(first)))]
+    parts += [(f"random {s}", refine.last_stage(refine.refine_exact(first, path="random", seed=s))) for s in seeds]
     return measured(parts)
 
 
@@ -173,21 +171,21 @@ def dl_f_correlation(scored: DataFrame) -> DataFrame:
     from pyspark.sql import Window
 
     j = search.scan_thresholds(scored).select("corpus", "beta_q", "dl_code").join(search.threshold_sweep(scored).select("corpus", "beta_q", "f"), ["corpus", "beta_q"])
+    j = j.withColumn("dl_code", F.round("dl_code", 6)).withColumn("f", F.round("f", 9))  # equal ones tie
     r = j.withColumn("a", F.percent_rank().over(Window.partitionBy("corpus").orderBy("dl_code"))).withColumn("b", F.percent_rank().over(Window.partitionBy("corpus").orderBy("f")))
     return r.groupBy("corpus").agg(F.round(F.corr("a", "b"), 6).alias("rank_corr"), F.count("*").alias("thresholds"))
 
 
-def run_times(sequences: DataFrame, n: int, runs: int = 3) -> DataFrame:
-    """stage, mean ms, characters a second: each stage from the text on, statistics included."""
+def run_times(sequences: DataFrame, n: int, runs: int = 10, execute: str = "bulk", mode: str = "sum") -> DataFrame:
+    """stage, mean ms, characters a second: each stage from the text on, statistics included; the last is the whole method with refinement."""
     spark = sequences.sparkSession
     chars = sequences.agg(F.sum(F.length("text"))).first()[0] or 0
     rows = []
-    scored = keep(search.score(sequences, "single", n), "scored")
-    beta = search.kary_threshold(scored).beta
     for name, fn in (
         ("statistics", lambda: entropy.branching(ngrams.count_all(sequences, n)).write.format("noop").mode("overwrite").save()),
-        ("scores", lambda: search.score(sequences, "single", n).write.format("noop").mode("overwrite").save()),
-        ("segmentation", lambda: tokens.lexicon(search.apply_thresholds(search.score(sequences, "single", n), beta)).write.format("noop").mode("overwrite").save()),
+        ("scores", lambda: search.score(sequences, mode, n).write.format("noop").mode("overwrite").save()),
+        ("phase 1", lambda: segment_sequences(sequences, n_max=n, mode=mode, find="kary", refine_by=())),
+        ("whole method", lambda: segment_sequences(sequences, n_max=n, mode=mode, find="kary", execute=execute)),
     ):
         ms = timed(fn, runs)
         rows.append((name, round(ms, 1), round(chars / ms * 1000, 1)))

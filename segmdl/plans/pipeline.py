@@ -8,7 +8,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..operators import entropy, mdl, ngrams, refine, search, tokens
+from ..operators import bulk, entropy, mdl, ngrams, refine, search, tokens
 from ..sources.corpora import from_text
 from ..sources.tables import forget, keep
 from .model import Model
@@ -25,6 +25,8 @@ class Result:
     trace: list = field(default_factory=list)
     millis: dict[str, int] = field(default_factory=dict)
     model: Model | None = None
+    execute: str = "exact"
+    converged: bool = True
 
     @property
     def lexicon(self) -> DataFrame:
@@ -36,12 +38,17 @@ class Result:
 
 
 def segment_sequences(
-    sequences: DataFrame, n_max: int | str = "auto", mode: str = "sum", orders: tuple = (1, 2, 3, 4), find: str = "bisect", refine_by: tuple = ("local", "cleanup"), execute: str = "auto",
-    objective: str = "code", training: DataFrame | None = None, path: str = "entropy", seed: int = 1, start: DataFrame | None = None, max_rounds: int = 30,
+    sequences: DataFrame, n_max: int | str = "auto", mode: str = "sum", orders: tuple = (1, 2, 3, 4), find: str = "bisect", refine_by: tuple = ("local", "cleanup"), execute: str = "exact",
+    objective: str = "code", training: DataFrame | None = None, path: str = "entropy", seed: int = 1, start: DataFrame | None = None, max_rounds: int | None = None, n_bands: int = 3, min_gain: float = 1e-4,
 ) -> Result:
-    """n_max auto: the order with the least code length of the first stage. execute: exact, bulk, or auto by the size of the largest corpus.
-    start: another first hypothesis (segmented), with scores from the text all the same."""
+    """n_max auto: the order with the least code length of the first stage. execute: exact (the sequential order, one corpus a task) or bulk (any size); the caller
+    says which, nothing is chosen by size. start: another first hypothesis (segmented), with scores from the text all the same."""
     began = time.time()
+    if execute not in ("exact", "bulk"):
+        raise ValueError(f"execute is exact or bulk, not {execute!r}")
+    if execute == "bulk" and path != "entropy":
+        raise ValueError("a random path is a path of the exact mode")
+    converged = True
     searcher = {"bisect": search.bisect_threshold, "kary": search.kary_threshold}[find]
     chosen: dict[str, int] = {}
     if n_max == "auto":
@@ -64,24 +71,22 @@ def segment_sequences(
     last = stages["initial"]
     if refine_by:
         began = time.time()
-        largest = sequences.groupBy("corpus").agg(F.sum(F.length("text")).alias("n")).agg(F.max("n")).first()[0] or 0
-        exact = execute == "exact" or (execute == "auto" and largest <= refine.EXACT_MAX_CHARS)
-        if exact:
+        if execute == "exact":
             done = keep(refine.refine_exact(first, refine_by, path, seed, objective, max_rounds=max_rounds), "refined")
             for r in done.groupBy("corpus", "stage").agg(F.max("dl").alias("dl"), F.max("millis").alias("ms"), F.max("rounds").alias("k")).collect():
                 trace.append((r["corpus"], r["stage"], r["k"], found.beta.get(r["corpus"], 0), r["dl"], True, r["ms"]))
+                converged &= max_rounds is None or r["k"] < max_rounds
             for s in refine_by:
                 stages[s] = done.where(F.col("stage") == s).select(*tokens.BASE, "cuts")
         else:
-            now = stages["initial"]
-            for s in refine_by:
-                now, t = refine.refine_bulk(now, max_rounds=max_rounds, objective=objective, any_pair=s == "local")
-                trace += [(c, s, k, found.beta.get(c, 0), d, ok, 0) for c, _, k, _, d, ok in t]
-                stages[s] = now
+            parts, steps, ends = bulk.refine_bulk(first, refine_by, objective, n_bands, min_gain, max_rounds)
+            trace += [(c, kind, k, found.beta.get(c, 0), d, ok, 0) for c, kind, k, _, d, ok in steps]
+            stages |= parts
+            converged = all(ok for _, ok, _ in ends.values())
         millis["refined"] = int((time.time() - began) * 1000)
         last = stages[refine_by[-1]]
     forget(scored)
-    return Result(last, stages, chosen, found, trace, millis, Model(mode, chosen, found.beta, None, None))
+    return Result(last, stages, chosen, found, trace, millis, Model(mode, chosen, found.beta, None, None), execute, converged)
 
 
 def refine_union(frames: list[DataFrame]) -> DataFrame:

@@ -68,6 +68,14 @@ def chain(sequences: DataFrame, chunk: int = 1 << 12) -> DataFrame:
     )
 
 
+def union(frames: list[DataFrame]) -> DataFrame:
+    """Several corpora as one table."""
+    out = frames[0]
+    for f in frames[1:]:
+        out = out.unionByName(f)
+    return out
+
+
 def merge_known(sequences: DataFrame, key: Column) -> DataFrame:
     """Sequences of one key run together with the edges as fixed breaks: known breaks inside a longer text."""
     rows = F.array_sort(F.collect_list(F.struct("seq_id", "text", "gold")))

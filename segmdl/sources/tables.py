@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 
@@ -37,10 +38,13 @@ def save_bucketed(df: DataFrame, name: str, key: str = "word", buckets: int = 64
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The cluster's shared folder; one of our own only where the session names none."""
+    """The cluster's shared folder; one of our own only where the session names none and one machine does all."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
+    master = spark.sparkContext.master
+    if not re.match(r"local(\[|$)", master):
+        raise ValueError(f"set spark.checkpoint.dir to a folder that all executors of {master} share: intermediate tables are written there")
     if not _own:
         _own.append("file://" + tempfile.mkdtemp(prefix="segmdl_"))
     return _own[0]

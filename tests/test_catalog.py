@@ -5,14 +5,25 @@ import pytest
 
 from segmdl import catalog
 
-SLOW = {"w_gold_dl"}
+#: Compared by hand and by `python tests/oracle.py`: minutes each.
+SLOW = {"w_phase1_docs"}
 
 
-@pytest.mark.parametrize("name", sorted(catalog.SQL))
+@pytest.mark.parametrize("name", sorted(set(catalog.SQL) - SLOW))
 def test_equals_sql(spark, duck, sf, name):
     assert oracle.compare(catalog.QUERIES[name](spark, sf), duck, catalog.SQL[name]) is None
 
 
-@pytest.mark.parametrize("name", ["bisect_trace_part", "kary_trace_part", "refine_trace", "hdp_bigram", "npy_bigram"])
-def test_gives_rows(spark, sf, name):
-    assert catalog.QUERIES[name](spark, sf).count() > 0
+@pytest.mark.parametrize("name", ["refine_trace", "w_run_times"])
+def test_gives_rows(spark, tiny, name):
+    assert catalog.QUERIES[name](spark, tiny).count() > 0
+
+
+def test_no_query_reads_a_part_of_its_table():
+    import inspect
+    import re
+
+    from segmdl.catalog import core, corpus_defs, relational, streams, workloads
+
+    text = "".join(inspect.getsource(m) for m in (core, corpus_defs, relational, streams, workloads))
+    assert not re.search(r"(_id|key|_partkey) (<|%) ?\d", text)
