@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import contextlib
+import gc
 import os
 import re
 import sys
@@ -47,21 +48,26 @@ def bounded_batches(spark: SparkSession) -> None:
             spark.conf.set(f"spark.sql.execution.arrow.{name}", str(most))
 
 
+def give_back() -> None:
+    """Memory that this Python process no longer uses goes back to the machine."""
+    import ctypes
+
+    import pyarrow
+
+    process_cache().pop("powers", None)
+    pyarrow.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        return
+
+
 def released(run):
     """A function over Arrow batches that gives its memory back when its partition ends: workers are used again by other stages."""
 
     def wrapped(batches):
         yield from run(batches)
-        import ctypes
-
-        import pyarrow
-
-        process_cache().pop("powers", None)
-        pyarrow.default_memory_pool().release_unused()
-        try:
-            ctypes.CDLL(None).malloc_trim(0)
-        except (OSError, AttributeError):  # another C library
-            return
+        give_back()
 
     return wrapped
 
@@ -78,10 +84,15 @@ class Scratch:
         bounded_batches(spark)
         self.root = f"{shared_dir(spark)}/segmdl-{owner}-{uuid.uuid4().hex}"
         Scratch.roots.append(self.root)
+        self.saved = 0
 
     def save(self, df: DataFrame, name: str, *by: str) -> DataFrame:
         path = f"{self.root}/{name}"
         df.write.mode("overwrite").partitionBy(*by).parquet(path)
+        self.saved += 1
+        if self.saved % 8 == 0:  # plans that only dead frames hold go, here and in the JVM
+            gc.collect()
+            give_back()
         return self.read(name, df.schema)
 
     def read(self, name: str, schema) -> DataFrame:

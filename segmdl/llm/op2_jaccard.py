@@ -26,11 +26,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import Scratch, clean_columns, components, mix, range_bits, released, shingle_set, without_ids, word_count, word_hashes
+from .common import Scratch, clean_columns, components, give_back, mix, range_bits, released, shingle_set, without_ids, word_count, word_hashes
 
 WIDTH, PERCENT = 5, 80
-#: A shingle that more rows have is crowded and comes late in the order; which ones are is kept in 2**SLOT_BITS bits (16 MB).
-CROWD, SLOT_BITS = 8, 27
+#: A shingle that more rows have is crowded and comes late in the order; which ones are is kept in 2**SLOT_BITS bits (8 MB).
+CROWD, SLOT_BITS = 8, 26
 #: Input bytes, as the optimizer estimates them, for each bucket of shingle hashes; a task sorts one bucket at a time.
 BUCKET_BYTES = 8 << 20
 
@@ -95,9 +95,12 @@ def frequent_shingles(docs: DataFrame, width: int, scratch: Scratch) -> np.ndarr
 
     sent = _rows(docs).select("text").mapInArrow(released(blocks), "bucket int, block binary")
     got = sent.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(released(crowded), "bucket int, bits binary").toArrow()
-    out = np.zeros((1 << bucket_bits, 1 << (SLOT_BITS - bucket_bits - 3)), np.uint8)  # 16 MB, whatever the input
-    for bucket, bits in zip(got["bucket"].to_pylist(), got["bits"].to_pylist(), strict=True):
-        out[bucket] = np.frombuffer(bits, np.uint8)
+    width = 1 << (SLOT_BITS - bucket_bits - 3)
+    out = np.zeros((1 << bucket_bits, width), np.uint8)  # 8 MB, whatever the input
+    for batch in got.to_batches():
+        rows = batch.column(1)
+        data = np.frombuffer(rows.buffers()[2], np.uint8)[rows.offset * width : (rows.offset + len(rows)) * width]  # all of one width
+        out[batch.column(0).to_numpy()] = data.reshape(-1, width)
     return out.ravel()
 
 
@@ -241,6 +244,8 @@ def _components(docs: DataFrame, width: int, percent: int, levels: int | None) -
     made, shared_order = signatures(docs, frequent, width, percent)
     sigs = save(made, "signatures")
     shared_order.destroy()
+    del frequent, shared_order, made
+    give_back()
     nonempty = sigs.where("n > 0")
     reps = nonempty.groupBy("k1", "k2", "n").agg(F.min("doc_id").alias("rep"))
     member = save(nonempty.select("doc_id", "n", "k1", "k2").join(reps, ["k1", "k2", "n"]).select("doc_id", "n", "rep"), "members")
