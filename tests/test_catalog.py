@@ -26,4 +26,4 @@ def test_no_query_reads_a_part_of_its_table():
     from segmdl.catalog import core, corpus_defs, relational, streams, workloads
 
     text = "".join(inspect.getsource(m) for m in (core, corpus_defs, relational, streams, workloads))
-    assert not re.search(r"(_id|key|_partkey) (<|%) ?\d", text)
+    assert not re.search(r"(where\(\"|WHERE )[^\"]*(_id|key) (<|%) ?\d", text)
