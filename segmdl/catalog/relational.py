@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
-from ..sources.tables import table
+from ..sources.tables import broadcast_if_small, table
 from .registry import query
 
 D = "documents"
@@ -32,8 +32,10 @@ _JOIN = "SELECT n_name, o_orderpriority, count(*) AS n, sum(l_quantity) AS qty F
 
 
 def _joined(spark, sf, hint):
+    """Orders by the way that hint names; they are broadcast only if they are few, like customers, and else merged."""
     li, o, c, n = (t(spark, sf, x) for x in ("lineitem", "orders", "customer", "nation"))
-    j = li.join(o.hint(hint), li["l_orderkey"] == o["o_orderkey"]).join(c, F.col("o_custkey") == F.col("c_custkey")).join(F.broadcast(n), F.col("c_nationkey") == F.col("n_nationkey"))
+    way = broadcast_if_small if hint == "broadcast" else lambda x: x.hint(hint)
+    j = li.join(way(o), li["l_orderkey"] == o["o_orderkey"]).join(broadcast_if_small(c) if hint == "broadcast" else c, F.col("o_custkey") == F.col("c_custkey")).join(F.broadcast(n), F.col("c_nationkey") == F.col("n_nationkey"))
     return j.groupBy("n_name", "o_orderpriority").agg(F.count("*").alias("n"), F.sum("l_quantity").alias("qty"))
 
 
