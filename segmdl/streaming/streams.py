@@ -75,7 +75,12 @@ def refit(stream: DataFrame, counts_path: str, n: int = 2):
 
 
 def run_to_end(result: DataFrame, name: str, mode: str, checkpoint: str) -> DataFrame:
-    """Everything that is available now into a memory table, for tests and reports."""
+    """Everything that is available now: appended rows as files beside the checkpoint, so that they don't pass through the driver; complete tables of counts in memory."""
+    if mode == "append":
+        out = f"{checkpoint}-rows"
+        q = result.writeStream.format("parquet").queryName(name).outputMode(mode).option("checkpointLocation", checkpoint).option("path", out).trigger(availableNow=True).start()
+        q.awaitTermination()
+        return result.sparkSession.read.schema(result.schema).parquet(out)
     q = result.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
     q.awaitTermination()
     return result.sparkSession.table(name)
